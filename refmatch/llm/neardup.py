@@ -5,13 +5,16 @@ modulo 2^64) is evaluated once and gives two signature entries, its minimum and
 its maximum. Entries are cut into bands; texts that agree in a band share a
 bucket. Texts with the same shingle set are one class and travel once.
 
-Buckets are never expanded into all pairs. Round 0 compares every class of a
-bucket with the bucket's first one; whoever is linked, in any bucket, falls
-into one component. Only buckets that still hold several components go on: in
-round i their next 2^i classes are compared with the later ones of other
-components. So two classes of a bucket end up compared or in one component, and
-a large group costs about one comparison a member. Links are confirmed on whole
-sets of fingerprints, streamed by leader in chunks of bounded size.
+Buckets are never expanded into all pairs. Each class is first compared with
+the heads of its buckets, the classes that meet most others there (of a text
+and its edited copies, as a rule the text itself); links make components. What
+then still lies outside its head's component is compared with all classes under
+that head, in blocks of BLOCK, through differences from the head: with D(x) the
+symmetric difference of x and the head, |x & y| follows exactly from |x|, |y|,
+|D(x)|, |D(y)| and |D(x) & D(y)|, and the D of copies are short and share
+little. So any two classes of a bucket end up compared or in one component, and
+a group costs about one row for each member and block. Links are confirmed on
+whole sets of fingerprints, never on signatures.
 
 Null texts and texts without words have no shingles, are linked with nothing,
 and stay. A null doc_id cannot be named: its row has a null component and
@@ -37,6 +40,8 @@ from .textcore import U64, mix64, segment_sums, shingle_sets, split_words, steps
 BANDS, ROWS = 28, 4
 #: Classes that one leader is compared with in one chunk.
 CHUNK = 256
+#: Classes outside their head's component that are held in memory at once.
+BLOCK = 4096
 SKETCH_STEP = 1 << 19
 
 
@@ -130,6 +135,82 @@ def confirmed(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return map_arrow(rows, run, "a long, b long")
 
 
+class _Held:
+    """Classes outside the head's component, as differences from the head, ready to be compared with any number of others."""
+
+    def __init__(self, head: np.ndarray, rows: list[tuple[int, int, np.ndarray]]):
+        self.head = head
+        self.node = np.array([r[0] for r in rows], dtype=np.int64)
+        self.comp = [r[1] for r in rows]
+        self.size = np.array([len(r[2]) for r in rows], dtype=np.int64)
+        diffs = [np.setxor1d(head, r[2], assume_unique=True) for r in rows]
+        self.d_size = np.array([len(d) for d in diffs], dtype=np.int64)
+        owner = np.repeat(np.arange(len(rows)), self.d_size)
+        values = np.concatenate([*diffs, np.zeros(0, dtype=U64)])
+        order = np.argsort(values, kind="stable")
+        self.owner = owner[order]
+        self.values, first = np.unique(values[order], return_index=True)
+        self.bounds = np.append(first, len(order))
+        self.root: dict[int, int] = {}
+
+    def _find(self, c: int) -> int:
+        while (up := self.root.get(c, c)) != c:
+            c = up
+        return c
+
+    def links(self, node: int, comp: int, values: np.ndarray, num: int, den: int) -> list[int]:
+        """Held classes that agree with this one, without those that a link found before has already joined to it."""
+        d = np.setxor1d(self.head, values, assume_unique=True)
+        at = np.minimum(np.searchsorted(self.values, d), max(len(self.values) - 1, 0))
+        at = at[self.values[at] == d] if len(self.values) else at[:0]
+        n = self.bounds[at + 1] - self.bounds[at]
+        places = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(self.bounds[at], n)
+        both = np.bincount(self.owner[places], minlength=len(self.node))
+        common = (self.size + len(values) - (self.d_size + len(d) - 2 * both)) // 2
+        out = []
+        for i in np.flatnonzero((den * common >= num * (self.size + len(values) - common)) & (self.node != node)).tolist():
+            a, b = self._find(self.comp[i]), self._find(comp)
+            if a != b:
+                self.root[a] = b
+                out.append(int(self.node[i]))
+        return out
+
+
+def left_over(pairs: DataFrame, label: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Links (a, b) between classes b under one head a of pairs that lie in different components."""
+    known = label.select(F.col("node").alias("__node"), F.col("component").alias("__comp"))
+    under = pairs.join(known, F.col("b") == F.col("__node"), "left").select("a", "b", F.coalesce("__comp", "b").alias("comp"))
+    under = under.join(known, F.col("a") == F.col("__node"), "left").select("a", "b", "comp", (F.col("comp") != F.coalesce("__comp", "a")).alias("out"))
+    sized = under.groupBy("a").agg(F.sum(F.col("out").cast("long")).alias("__out"), F.count(F.lit(1)).alias("__all")).filter("__out > 0 and __all > 1")
+    under = under.join(sized.withColumnRenamed("a", "__a"), F.col("a") == F.col("__a")).withColumn("blocks", F.ceil(F.col("__out") / BLOCK).cast("int"))
+    held = under.filter("out").select("a", F.pmod(F.xxhash64("b"), F.col("blocks")).cast("int").alias("chunk"), F.lit(1).alias("role"), "b", "comp")
+    spread = under.select("a", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("chunk"), F.lit(2).alias("role"), "b", "comp")
+    heads = under.select("a", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("chunk")).distinct().select("a", "chunk", F.lit(0).alias("role"), F.col("a").alias("b"), F.col("a").alias("comp"))
+    rows = heads.unionByName(held).unionByName(spread).join(sets, F.col("b") == F.col("node")).select("a", "chunk", "role", "b", "comp", "set")
+    rows = rows.repartition("a", "chunk").sortWithinPartitions("a", "chunk", "role")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, lead, waiting, block = None, np.zeros(0, dtype=U64), [], None
+        for batch in batches:
+            left, right = [], []
+            for a, chunk, role, b, comp, own in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                values = np.frombuffer(own, dtype=U64)
+                if role == 0:
+                    lead = values if at != (a, chunk) else np.union1d(lead, values)
+                    at, waiting, block = (a, chunk), [], None
+                elif role == 1:
+                    waiting.append((b, comp, values))
+                else:
+                    if block is None:
+                        block, waiting = _Held(lead, waiting), []
+                    new = block.links(b, comp, values, num, den)
+                    left += new
+                    right += [b] * len(new)
+            yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
+
+    return map_arrow(rows, run, "a long, b long")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component): smallest node reachable over edges (a, b). Alternates linking larger and smaller neighbours to the least one."""
     edges = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
@@ -154,34 +235,19 @@ def links(docs: DataFrame, sketch: DataFrame, k: int, num: int, den: int) -> Dat
     """(node, component) of the linked classes; nodes are the smallest doc_ids of the classes."""
     classes = sketch.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2", "n_shingles").agg(F.min_by("bands", "doc_id").alias("bands"), F.min("doc_id").alias("node"))
     rows = classes.select("node", F.explode("bands").alias("bucket"))
-    # A row for every bucket of two classes or more, with the bucket's first class.
-    heads = rows.groupBy("bucket").agg(F.min("node").alias("head"), F.max("node").alias("__tail")).filter("head < __tail").select(F.col("bucket").alias("__b"), "head")
-    rows = written(rows.join(heads, F.col("bucket") == F.col("__b")).select("bucket", "node", "head"), "buckets")
+    shared = rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("__size")).filter("__size > 1").select(F.col("bucket").alias("__b"), "__size")
+    rows = written(rows.join(shared, F.col("bucket") == F.col("__b")).select("bucket", "node", "__size"), "buckets")
+    # The class that meets most others comes first: of a text and its edited copies, the text itself.
+    met = rows.groupBy("node").agg(F.sum("__size").alias("met")).withColumnRenamed("node", "__n")
+    rows = rows.join(met, F.col("node") == F.col("__n")).select("bucket", "node", "met")
     active = rows.select(F.col("node").alias("__node")).distinct()
     sets = written(full_sets(docs.select("doc_id", "text").join(active, F.col("doc_id") == F.col("__node"), "left_semi"), k).distinct(), "sets")
-    pairs = rows.filter("node > head").select(F.col("head").alias("a"), F.col("node").alias("b")).distinct()
+    heads = rows.groupBy("bucket").agg(F.max(F.struct("met", (-F.col("node")).alias("back"))).alias("h")).select(F.col("bucket").alias("__b"), (-F.col("h.back")).alias("a"))
+    pairs = written(rows.join(heads, F.col("bucket") == F.col("__b")).filter(F.col("node") != F.col("a")).select("a", F.col("node").alias("b")).distinct(), "pairs")
     edges = written(confirmed(pairs, sets, num, den), "links")
     label = components(edges)
-    tried, lead = None, 1
-    rows = rows.drop("head")
-    while True:
-        rows = rows.join(label, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("comp"))
-        mixed = rows.groupBy("bucket").agg(F.min("comp").alias("__lo"), F.max("comp").alias("__hi")).filter("__lo < __hi").select(F.col("bucket").alias("__b"))
-        rows = rows.join(mixed, F.col("bucket") == F.col("__b"), "left_semi")
-        ranked = written(rows.selectExpr("*", "row_number() over (partition by bucket order by node) as place"), "mixed")
-        leaders = ranked.filter((F.col("place") > lead) & (F.col("place") <= 2 * lead)).select(F.col("bucket").alias("__b"), F.col("node").alias("a"), F.col("comp").alias("__comp"), F.col("place").alias("__place"))
-        if leaders.isEmpty():
-            return label
-        found = ranked.join(leaders, (F.col("bucket") == F.col("__b")) & (F.col("place") > F.col("__place")) & (F.col("comp") != F.col("__comp"))).select("a", F.col("node").alias("b")).distinct()
-        if tried is not None:
-            found = found.join(tried.select(F.col("a").alias("__x"), F.col("b").alias("__y")), (F.col("a") == F.col("__x")) & (F.col("b") == F.col("__y")), "left_anti")
-        found = written(found, "pairs")
-        tried = found if tried is None else tried.unionByName(found)
-        new = written(confirmed(found, sets, num, den), "links")
-        if not new.isEmpty():
-            edges = edges.unionByName(new)
-            label = components(edges)
-        rows, lead = ranked.select("bucket", "node"), 2 * lead
+    more = written(left_over(pairs, label, sets, num, den), "links")
+    return label if more.isEmpty() else components(edges.unionByName(more))
 
 
 def groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, bands: int = BANDS, rows: int = ROWS) -> DataFrame:

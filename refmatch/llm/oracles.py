@@ -54,16 +54,16 @@ def op1() -> str:
 def op2(k: int = 3, num: int = 85, den: int = 100, docs: str = "documents") -> str:
     return f"""
     WITH RECURSIVE words AS (SELECT doc_id, regexp_extract_all({_lowered('text')}, {_q(SPACED)}) AS w FROM {docs}),
-    shingles AS (SELECT DISTINCT doc_id, g FROM (SELECT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < {k} THEN [array_to_string(w, ' ')]
+    shingles AS (SELECT DISTINCT doc_id, g FROM (SELECT doc_id, unnest(CASE WHEN len(w) = 0 THEN []::VARCHAR[] WHEN len(w) < {k} THEN [array_to_string(w, ' ')]
       ELSE list_transform(range(1, len(w) - {k} + 2), lambda i: array_to_string(list_slice(w, i, i + {k - 1}), ' ')) END) AS g FROM words)),
     sizes AS (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id),
     common AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM shingles a JOIN shingles b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
     edges AS (SELECT x, y FROM common JOIN sizes p ON p.doc_id = x JOIN sizes q ON q.doc_id = y WHERE {den} * c >= {num} * (p.n + q.n - c)),
     sym AS (SELECT x, y FROM edges UNION ALL SELECT y, x FROM edges),
-    reach AS (SELECT x AS doc_id, x AS at FROM sym UNION SELECT r.doc_id, b.y FROM reach r JOIN sym b ON b.x = r.at),
-    least AS (SELECT doc_id, min(at) AS c FROM reach GROUP BY doc_id)
+    reach AS (SELECT x AS doc_id, x AS ref FROM sym UNION SELECT r.doc_id, s.y FROM reach r JOIN sym s ON s.x = r.ref),
+    lowest AS (SELECT doc_id, min(ref) AS c FROM reach GROUP BY doc_id)
     SELECT d.doc_id, coalesce(n, 0) AS n_shingles, coalesce(c, d.doc_id) AS component_id, d.doc_id = coalesce(c, d.doc_id) AS kept
-    FROM {docs} d LEFT JOIN sizes s ON s.doc_id = d.doc_id LEFT JOIN least l ON l.doc_id = d.doc_id"""
+    FROM {docs} d LEFT JOIN sizes s ON s.doc_id = d.doc_id LEFT JOIN lowest l ON l.doc_id = d.doc_id"""
 
 
 def op4() -> str:
