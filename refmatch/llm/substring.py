@@ -38,7 +38,7 @@ SIZE = 13
 PART = 3
 #: Text whose super-k-mers are packed together before they are sent.
 FLUSH_BYTES = 4 << 20
-BUCKET_WINDOWS = 4_000_000
+BUCKET_WINDOWS = 2_000_000
 _INTS = np.dtype(np.int64)
 
 
@@ -70,27 +70,22 @@ def window_places(bounds: np.ndarray, size: int) -> np.ndarray:
     return np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(bounds[:-1], n)
 
 
-def super_kmers(texts: list[bytes], size: int, part: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, Callable[[int, int], bytes]]:
+def super_kmers(texts: list[bytes], size: int, part: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, Callable[[int], bytes]]:
     """Text number, first word in it, count of windows and minimiser of each super-k-mer, and a getter of its string."""
     w = split_words(texts)
     at = window_places(w.bounds, size)
     none = np.zeros(0, dtype=np.int64)
     if not len(at):
-        return none, none, none, none.astype(U64), lambda a, n: b""
+        return none, none, none, none.astype(U64), lambda i: b""
     least = _least_of_next(windows(w.hashes(), part), size - part + 1)[at]
     fresh = np.ones(len(at), dtype=bool)
     fresh[1:] = (least[1:] != least[:-1]) | (at[1:] != at[:-1] + 1)
-    # Windows of neighbouring texts are never consecutive: SIZE > 1.
+    # The last window of a text and the first of the next are never consecutive: a window has several words.
     heads = np.flatnonzero(fresh)
     first, count = at[heads], np.diff(np.append(heads, len(at)))
     doc = np.searchsorted(w.bounds, first, side="right") - 1
     data, starts, ends = w.data.tobytes(), w.starts, w.ends
-
-    def string(a: int, n: int) -> bytes:
-        return data[starts[a] : ends[a + n + size - 2]]
-
-    string.first = first  # type: ignore[attr-defined]
-    return doc, first - w.bounds[doc], count, least[heads], string
+    return doc, first - w.bounds[doc], count, least[heads], lambda i: data[starts[first[i]] : ends[first[i] + count[i] + size - 2]]
 
 
 def _map_side(n_buckets: int, size: int, part: int) -> Callable:
@@ -106,7 +101,7 @@ def _map_side(n_buckets: int, size: int, part: int) -> Callable:
                 cuts = np.flatnonzero(np.diff(bucket[order])) + 1
                 names, blocks = [], []
                 for own in np.split(order, cuts):
-                    text = b" ".join([string(a, n) for a, n in zip(string.first[own].tolist(), count[own].tolist(), strict=True)])
+                    text = b" ".join([string(i) for i in own.tolist()])
                     names.append(int(bucket[own[0]]))
                     blocks.append(_pack([ids[doc[own]], marks[doc[own]], place[own], count[own]], text))
                 yield pa.RecordBatch.from_arrays([pa.array(names, pa.int32()), pa.array(blocks, pa.binary())], names=["bucket", "block"])
@@ -118,12 +113,17 @@ class _Windows:
     """Fingerprints and doc_ids of the windows of some blocks."""
 
     def __init__(self, blocks: list[bytes], size: int):
-        parts = [_unpack(b) for b in blocks]
-        self.ids, self.marks, self.place, self.count = (np.concatenate([p[0][i] for p in parts]) for i in range(4))
-        w = split_words([b" ".join(p[1] for p in parts)])
-        bounds = np.concatenate([[0], np.cumsum(self.count + size - 1)])
-        at = window_places(bounds, size)
-        self.one, self.two = (windows(w.hashes(i), size)[at] for i in (0, 1))
+        heads: list[list[np.ndarray]] = []
+        prints: list[list[np.ndarray]] = [[], []]
+        for b in blocks:
+            arrays, text = _unpack(b)
+            heads.append(arrays)
+            w = split_words([text])
+            at = window_places(np.concatenate([[0], np.cumsum(arrays[3] + size - 1)]), size)
+            for i, own in enumerate(prints):
+                own.append(windows(w.hashes(i), size)[at])
+        self.ids, self.marks, self.place, self.count = (np.concatenate([h[i] for h in heads]) for i in range(4))
+        self.one, self.two = (np.concatenate(own) for own in prints)
         self.doc = np.repeat(self.ids, self.count)
 
     def least(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -192,8 +192,8 @@ def _bucket_side(n_parts: int, size: int, most: int) -> Callable:
                     chunks[-1].append(len(block))
                     waiting.append(block)
                     held += len(block)
-                    # About nine compressed bytes a window.
-                    if held > 9 * most:
+                    # About eight compressed bytes a window.
+                    if held > 8 * most:
                         flush()
                         chunks.append([])
             flush()

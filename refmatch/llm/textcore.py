@@ -74,12 +74,18 @@ class Words:
 
     def hashes(self, which: int = 0) -> np.ndarray:
         """A 64-bit fingerprint of each word; which picks one of two independent families."""
-        n = len(self.data)
-        power, inverse = _power_tables(n, which)
-        acc = np.zeros(n + 1, dtype=U64)
-        np.cumsum((self.data.astype(U64) + U64(1)) * power[:n], out=acc[1:])
-        h = (acc[self.ends] - acc[self.starts]) * inverse[self.starts]
-        return mix64(h + (self.ends - self.starts).astype(U64) * U64(0x9FB21C651E98DF25))
+        out = np.empty(len(self.starts), dtype=U64)
+        # Word by word within stretches of bounded length, so that the tables of powers stay small.
+        cuts = np.unique(np.append(np.searchsorted(self.starts, np.arange(0, len(self.data), STEP_BYTES)), len(self.starts)))
+        for i, j in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            first, last = int(self.starts[i]), int(self.ends[j - 1])
+            n = last - first
+            power, inverse = _power_tables(n, which)
+            acc = np.zeros(n + 1, dtype=U64)
+            np.cumsum((self.data[first:last].astype(U64) + U64(1)) * power[:n], out=acc[1:])
+            starts, ends = self.starts[i:j] - first, self.ends[i:j] - first
+            out[i:j] = mix64((acc[ends] - acc[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0x9FB21C651E98DF25))
+        return out
 
 
 def split_words(texts: list[bytes], table: np.ndarray = SPACED, lower: bool = False) -> Words:
