@@ -19,6 +19,7 @@ from refmatch.operators.gram_index import GramIndex, postings, signatures
 from refmatch.operators.replay import replay_lookup
 from refmatch.sources import relations as R
 from refmatch.spec import STRATEGIES, MatchSpec, signature_size
+from refmatch.storage import written
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -53,7 +54,7 @@ def register(name: str, sql: str | None = None) -> Callable:
 
 def inputs_of(ref: DataFrame, profile: str, n: int | None = None, spec: MatchSpec = SPEC, **options: object) -> DataFrame:
     n = n or min(MOST_INPUTS, ref.count() // 2)
-    return D.inject_errors(D.sample_seeds(ref, n), D.PROFILES[profile], spec, **options)
+    return written(D.inject_errors(D.sample_seeds(ref, n), D.PROFILES[profile], spec, **options), "inputs")
 
 
 def _pairs(spark: SparkSession, sf_dir: str, rel: str = "docref", spec: MatchSpec | None = None) -> tuple[DataFrame, MatchSpec]:
@@ -255,7 +256,7 @@ _signature_query("signatures_token_only", h=0)
 _AGREE = """sg AS (SELECT col, token, list(gram ORDER BY coord) AS s FROM asig WHERE coord > 0 GROUP BY col, token),
 ag AS (SELECT p.input_id, i.col, i.pos, i.w, i.token AS a, r.token AS b, list_sum(list_transform(range(1, len(x.s) + 1), lambda k: CASE WHEN x.s[k] = y.s[k] THEN 1 ELSE 0 END)) / len(x.s)::DOUBLE AS agree
   FROM pairs p JOIN iw i ON i.id = p.input_id LEFT JOIN rt r ON r.id = p.tid AND r.col = i.col LEFT JOIN sg x ON x.col = i.col AND x.token = i.token LEFT JOIN sg y ON y.col = r.col AND y.token = r.token)"""
-_ALL_SIG = "at AS (SELECT * FROM it UNION ALL SELECT * FROM rt), " + O.signed("at", "asig", with_token=False)
+_ALL_SIG = "bt AS (SELECT * FROM it UNION ALL SELECT * FROM rt), " + O.signed("bt", "asig", with_token=False)
 
 
 @register("signature_agreement", O.query(*_pair_sql(), _ALL_SIG, _AGREE, "SELECT DISTINCT a, b, round(agree, 6) AS agreement FROM ag WHERE b IS NOT NULL"))
@@ -486,7 +487,7 @@ def prefix_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _ROUTES = f"""valid AS (SELECT input_id, min(r.tid) AS tid FROM inputs i JOIN docref r ON {_SAME} GROUP BY input_id),
-routes AS (SELECT input_id, 'valid' AS route, tid, 1.0 AS similarity FROM valid UNION ALL
+routes AS (SELECT input_id, 'valid' AS route, tid, 1.0::DOUBLE AS similarity FROM valid UNION ALL
   SELECT i.input_id, CASE WHEN similarity >= 0.75 THEN 'corrected' ELSE 'review' END, CASE WHEN similarity >= 0.75 THEN tid END, coalesce(similarity, 0) FROM inputs i LEFT JOIN matches m ON m.input_id = i.input_id WHERE i.input_id NOT IN (SELECT input_id FROM valid))"""
 
 

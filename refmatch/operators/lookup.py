@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from refmatch.functions import similarity as S
+from refmatch.functions.kernel import with_costs
 from refmatch.functions.text import signature_rows
 from refmatch.spec import MatchSpec, adjustment, score_floor_factor
 from refmatch.storage import written
@@ -62,7 +63,7 @@ def scan_lookup(inputs: DataFrame, store: Store, similarity: str = "transform")
         v = store.tuples.select(F.col("id").alias("tid"), F.col("tokens").alias("v"))
         both = v.join(F.broadcast(u))
         if similarity == "transform":
-            return top_k(S.with_similarity(both, spec).select("input_id", "tid", "similarity"), spec)
+            return top_k(with_costs(both, spec).select("input_id", "tid", "similarity"), spec)
         value = S.edit_tokens(F.col("u"), F.col("v"))
     else:
         names = list(spec.columns)
@@ -115,7 +116,7 @@ def verified(pairs: DataFrame, u: DataFrame, store: Store) -> DataFrame:
     """(input_id, tid, similarity): exact similarity of candidate pairs."""
     v = store.tuples.select(F.col("id").alias("__tid"), F.col("tokens").alias("v"))
     both = pairs.select("input_id", "tid").repartition(spread(pairs), "tid").join(v, F.col("tid") == F.col("__tid")).join(u.select(F.col("input_id").alias("__in"), "u", "w_u"), F.col("input_id") == F.col("__in"))
-    return S.with_similarity(both, store.spec).select("input_id", "tid", "similarity")
+    return with_costs(both, store.spec).select("input_id", "tid", "similarity")
 
 
 def score_lookup(inputs: DataFrame, store: Store, admission: bool = True) -> DataFrame:
