@@ -616,3 +616,6 @@ for _c in (0.0, 0.25, 0.5, 1.0):
     _ablation(f"cins_ablation_{int(_c * 100)}", "docref", "D2", {"c_ins": _c})
 for _q in (3, 5):
     _ablation(f"q_ablation_{_q}", "docref", "D2", {"q": _q}, sql=O.query(*O.score_lookup("docref", q=_q), _ACC))
+
+
+from refmatch import workloads as _workloads  # noqa: E402, F401  registers its queries here
