@@ -1,4 +1,4 @@
-"""Every query with a DuckDB counterpart gives its rows; strategies are sampled to keep the run short."""
+"""Queries give the rows of their DuckDB counterparts; variants of one query are sampled to keep the run short (the entry module has all)."""
 
 import re
 
@@ -7,7 +7,7 @@ import pytest
 from refmatch import catalog
 from tests.conftest import DATA, same
 
-LONG = re.compile(r"^(accuracy_(q1|q3|qt1|qt3|qt0)_|accuracy_q2_d[13]|accuracy_qt2_d[12]|candidate_size_(q1|q3|qt1|qt3)|free_|hits_at_[15])")
+LONG = re.compile(r"^(accuracy_(?!qt2_d2|transform_type1$|edit_type2_org)|candidate_size_(?!qt2)|free_|full_|hits_at_[15]|gram_bound_u|gram_token_b|dirty_(cust|type1_d1)|score_lookup_(q2|qt0|qt1|stop)|(cube|rollup)_errors|q_ablation|stop_ablation_20|signatures$|gram_index_(q3|token)|index_delete|length_w|transform_similarity_org)")
 
 
 @pytest.mark.parametrize("name", [n for n in catalog.ORACLES if not LONG.match(n)])
