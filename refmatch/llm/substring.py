@@ -43,16 +43,19 @@ _INTS = np.dtype(np.int64)
 
 
 def _pack(arrays: list[np.ndarray], text: bytes = b"") -> bytes:
-    """Arrays of int64 of one length, and text, compressed."""
+    """Arrays of int64 of one length, and text, compressed. The first array goes as differences, all by planes of bytes: ids in order take little room so."""
     head = struct.pack("<qq", len(arrays), len(arrays[0]))
-    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(np.ascontiguousarray(a, dtype=_INTS).tobytes() for a in arrays) + text)
+    arrays = [np.diff(arrays[0], prepend=0), *arrays[1:]]
+    planes = [np.ascontiguousarray(a, dtype=_INTS).view(np.uint8).reshape(-1, 8).T.tobytes() for a in arrays]
+    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(planes) + text)
 
 
 def _unpack(block: bytes) -> tuple[list[np.ndarray], bytes]:
     raw = zstandard.ZstdDecompressor().decompress(block)
     k, n = struct.unpack_from("<qq", raw)
-    values = np.frombuffer(raw, dtype=_INTS, count=k * n, offset=16).reshape(k, n)
-    return list(values), raw[16 + 8 * k * n :]
+    planes = np.frombuffer(raw, dtype=np.uint8, count=8 * k * n, offset=16).reshape(k, 8, n)
+    values = [np.ascontiguousarray(p.T).view(_INTS).ravel() for p in planes]
+    return [np.cumsum(values[0]), *values[1:]], raw[16 + 8 * k * n :]
 
 
 def _least_of_next(x: np.ndarray, width: int) -> np.ndarray:
@@ -192,8 +195,8 @@ def _bucket_side(n_parts: int, size: int, most: int) -> Callable:
                     chunks[-1].append(len(block))
                     waiting.append(block)
                     held += len(block)
-                    # About eight compressed bytes a window.
-                    if held > 8 * most:
+                    # About seven compressed bytes a window.
+                    if held > 7 * most:
                         flush()
                         chunks.append([])
             flush()
@@ -252,7 +255,7 @@ def remove_repeats(docs: DataFrame, size: int = SIZE, part: int = PART, n_bucket
     """doc_id, n_words, n_removed and kept (the words that stay, joined by one space) of every row of docs."""
     spark = docs.sparkSession
     n = n_buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    named = docs.select("doc_id", F.xxhash64("text").alias("mark"), "text")
+    named = docs.select("doc_id", F.xxhash64("text").bitwiseAND(0x7FFFFFFF).alias("mark"), "text")
     blocks = map_arrow(named.filter("doc_id is not null and text is not null"), _map_side(n, size, part), "bucket int, block binary")
     gone = map_arrow(blocks.repartitionById(n, F.col("bucket")), _bucket_side(n, size, bucket_windows), "part int, block binary")
     to = F.coalesce(F.pmod(F.col("doc_id").bitwiseXOR(F.col("mark")), F.lit(n)), F.pmod(F.col("mark"), F.lit(n))).cast("int")
