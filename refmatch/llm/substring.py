@@ -47,7 +47,7 @@ def _pack(arrays: list[np.ndarray], text: bytes = b"") -> bytes:
     head = struct.pack("<qq", len(arrays), len(arrays[0]))
     arrays = [np.diff(arrays[0], prepend=0), *arrays[1:]]
     planes = [np.ascontiguousarray(a, dtype=_INTS).view(np.uint8).reshape(-1, 8).T.tobytes() for a in arrays]
-    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(planes) + text)
+    return zstandard.ZstdCompressor(level=6).compress(head + b"".join(planes) + text)
 
 
 def _unpack(block: bytes) -> tuple[list[np.ndarray], bytes]:
