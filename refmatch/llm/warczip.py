@@ -20,6 +20,7 @@ response only if a named one exists.
 from __future__ import annotations
 
 import json
+import re
 import struct
 import uuid
 import zlib
@@ -51,7 +52,8 @@ def _open(uri: str) -> tuple[fs.FileSystem, str]:
 
 def warc_record(kind: str, uri: str, page_id: int | None, payload: bytes, size: int, digest: str, refers_to: int | None) -> bytes:
     """One WARC record as a gzip member. A revisit has no payload, but its size and digest."""
-    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'{page_id}|{uri}|{digest}')}>", "WARC-Date: 2000-01-01T00:00:00Z", f"WARC-Target-URI: {uri}", f"WARC-Payload-Digest: sha256:{digest}", f"X-Payload-Length: {size}"]
+    safe = re.sub(r"[\x00-\x20\x7f]", lambda m: f"%{ord(m[0]):02X}", uri)  # a header is one line; the index has the URL as it is
+    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'{page_id}|{uri}|{digest}')}>", "WARC-Date: 2000-01-01T00:00:00Z", f"WARC-Target-URI: {safe}", f"WARC-Payload-Digest: sha256:{digest}", f"X-Payload-Length: {size}"]
     if page_id is not None:
         lines.append(f"X-Page-Id: {page_id}")
     if kind == "revisit":
@@ -210,7 +212,7 @@ def read_packages(packages: DataFrame) -> DataFrame:
                             a = line["offset"] - first
                             fields, payload = parse_record(block[a : a + line["length"]])
                             page, refers = fields.get("X-Page-Id"), fields.get("X-Refers-To-Page-Id")
-                            out.append((int(page) if page else None, fields["WARC-Target-URI"], fields["WARC-Type"], fields["WARC-Payload-Digest"].removeprefix("sha256:"), int(fields["X-Payload-Length"]), int(refers) if refers else None, payload))
+                            out.append((int(page) if page else None, line["url"], fields["WARC-Type"], fields["WARC-Payload-Digest"].removeprefix("sha256:"), int(fields["X-Payload-Length"]), int(refers) if refers else None, payload))
                         yield rows(out)
                         out, i = [], j
 

@@ -267,7 +267,7 @@ def test_substrings_brute_force(spark, most):
 
 def test_packages_round_trip(spark, tmp_path):
     big, small = "x" * 200, "y"
-    rows = [(5, "http://a/5", big), (2, "http://a/2", big), (9, None, big), (1, "http://a/1", small), (3, "u", small), (4, "u", None), (6, "u", "é" * 60), (None, "u", big), (2, "http://a/2", big)]
+    rows = [(5, "http://a/5", big), (2, "http://a/2", big), (9, None, big), (1, "http://a/1", small), (3, "u\r\nX: 1", small), (4, None, None), (6, "u", "é" * 60), (None, "u", big), (2, "http://a/2", big)]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string")
     got = warczip.round_trip(pages).collect()
     assert len(got) == len(rows)
@@ -276,6 +276,7 @@ def test_packages_round_trip(spark, tmp_path):
             assert (g["kind"], g["refers_to"], g["size"]) == ("revisit", 2, 200)
         else:
             assert g["kind"] == "response" and bytes(g["payload"]).decode() == {2: big, 1: small, 3: small, 4: "", 6: "é" * 60}[g["page_id"]]
+    assert {g["url"] for g in got if g["page_id"] in (3, 4)} == {"u\r\nX: 1", None}
     made = warczip.write_packages(warczip.with_kinds(pages), f"file://{tmp_path}/packages", package_bytes=300).collect()
     assert sum(m["n_records"] for m in made) == len(rows)
     for m in made:
