@@ -606,14 +606,14 @@ def _ablation(name: str, rel: str, profile: str, changes: dict, only: int | None
 
 
 for _b in (64, 256, 1024):
-    _ablation(f"bucket_ablation_{_b}", "docref", "D2", {}, mode="bounded", buckets=_b)
+    _ablation(f"bucket_ablation_{_b}", "docref", "D2", {}, mode="bounded", buckets=_b, sql=O.query(*O.score_lookup("docref", buckets=_b), _ACC))
 for _s in (20, 100):
     _ablation(f"stop_ablation_{_s}", "docref", "D2", {"stop_gram": _s}, sql=O.query(*O.score_lookup("docref", stop=_s), _ACC))
-_ablation("colweight_ablation", "docref", "D2", {"column_weights": COLUMN_WEIGHTS})
+_ablation("colweight_ablation", "docref", "D2", {"column_weights": COLUMN_WEIGHTS}, sql=O.query(*O.score_lookup("docref", column_weights=COLUMN_WEIGHTS), _ACC))
 for _t in (None, "avg", "min", "max", 0.1):
-    _ablation(f"trans_ablation_{'off' if _t is None else str(_t).replace('.', '')}", "orgref", "D1", {"transposition": _t}, only=6)
+    _ablation(f"trans_ablation_{'off' if _t is None else str(_t).replace('.', '')}", "orgref", "D1", {"transposition": _t}, only=6, sql=O.query(*O.score_lookup("orgref", "D1", only=6, transposition=_t), _ACC))
 for _c in (0.0, 0.25, 0.5, 1.0):
-    _ablation(f"cins_ablation_{int(_c * 100)}", "docref", "D2", {"c_ins": _c})
+    _ablation(f"cins_ablation_{int(_c * 100)}", "docref", "D2", {"c_ins": _c}, sql=O.query(*O.score_lookup("docref", c_ins=_c), _ACC))
 for _q in (3, 5):
     _ablation(f"q_ablation_{_q}", "docref", "D2", {"q": _q}, sql=O.query(*O.score_lookup("docref", q=_q), _ACC))
 

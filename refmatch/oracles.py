@@ -32,16 +32,26 @@ def tokens(rel: str, name: str, key: str = "tid", cols: int = 4) -> str:
       (SELECT id, col, token, min(p) AS p FROM (SELECT id, col, unnest(t) AS token, unnest(range(1, len(t) + 1)) AS p FROM ({raw})) GROUP BY id, col, token))"""
 
 
-def vocab(rel: str, toks: str = "rt", weight: str = "idf", column_weights: tuple[float, ...] | None = None) -> str:
+def _cell(toks: str, buckets: int) -> str:
+    return f"(('0x' || substr(md5({toks}.col || ':' || {toks}.token), 1, 8))::BIGINT % {buckets})::VARCHAR"
+
+
+def vocab(rel: str, toks: str = "rt", weight: str = "idf", column_weights: tuple[float, ...] | None = None, buckets: int = 0) -> str:
+    """vocab and defaults; with buckets, vocab has a bucket's number for the token."""
     value = {"idf": f"ln((SELECT count(*) FROM {rel}) / count(*))", "unit": "1.0", "length": "length(token)::DOUBLE"}[weight]
     if column_weights:
         value = f"{value} * ([{', '.join(map(str, column_weights))}])[col]"
-    return f"""vocab AS (SELECT col, token, count(*) AS freq, {value} AS weight FROM {toks} GROUP BY col, token),
+    words = f"vocab AS (SELECT col, token, count(*) AS freq, {value} AS weight FROM {toks} GROUP BY col, token)"
+    if buckets:
+        n = f"(SELECT count(*) FROM {rel})"
+        words = f"vocab AS (SELECT col, cell AS token, least(count(*), {n}) AS freq, ln({n} / least(count(*), {n})) AS weight FROM (SELECT col, {_cell(toks, buckets)} AS cell FROM {toks}) GROUP BY col, cell)"
+    return f"""{words},
     defaults AS (SELECT col, count(*) AS n_distinct, avg(weight) AS mean_weight FROM vocab GROUP BY col)"""
 
 
-def weighed(toks: str, name: str) -> str:
-    return f"{name} AS (SELECT t.*, coalesce(v.weight, d.mean_weight, 0)::DOUBLE AS w FROM {toks} t LEFT JOIN vocab v ON v.col = t.col AND v.token = t.token LEFT JOIN defaults d ON d.col = t.col)"
+def weighed(toks: str, name: str, buckets: int = 0) -> str:
+    key = _cell("t", buckets) if buckets else "t.token"
+    return f"{name} AS (SELECT t.*, coalesce(v.weight, d.mean_weight, 0)::DOUBLE AS w FROM {toks} t LEFT JOIN vocab v ON v.col = t.col AND v.token = {key} LEFT JOIN defaults d ON d.col = t.col)"
 
 
 def base(rel: str, cols: int = 4, **options: object) -> str:
@@ -100,14 +110,14 @@ def half(rel: str, most: int = 1655) -> str:
     return f"(SELECT least({most}, count(*) // 2) FROM {rel})"
 
 
-def prepared(cols: int = 4) -> str:
+def prepared(cols: int = 4, buckets: int = 0) -> str:
     """it, iw: tokens of inputs and with weights; rw of the reference; wu."""
-    return ", ".join([tokens("inputs", "it", "input_id", cols), weighed("it", "iw"), weighed("rt", "rw"), "wu AS (SELECT input_id, coalesce(sum(w), 0) AS w_u FROM inputs LEFT JOIN iw ON iw.id = input_id GROUP BY input_id)"])
+    return ", ".join([tokens("inputs", "it", "input_id", cols), weighed("it", "iw", buckets), weighed("rt", "rw", buckets), "wu AS (SELECT input_id, coalesce(sum(w), 0) AS w_u FROM inputs LEFT JOIN iw ON iw.id = input_id GROUP BY input_id)"])
 
 
-def costs(pairs: str, cols: int = 4, c_ins: float = 0.5, transposition: str | None = None) -> str:
+def costs(pairs: str, cols: int = 4, c_ins: float = 0.5, transposition: str | float | None = None) -> str:
     """tc (input_id, tid, cost) of pairs by a recursive table over the rows of each column's programme."""
-    swap = {"avg": "(a[i].w + a[i + 1].w) / 2", "min": "least(a[i].w, a[i + 1].w)", "max": "greatest(a[i].w, a[i + 1].w)"}.get(transposition or "", "0")
+    swap = {"avg": "(a[i].w + a[i + 1].w) / 2", "min": "least(a[i].w, a[i + 1].w)", "max": "greatest(a[i].w, a[i + 1].w)"}.get(transposition, str(transposition))
     cell = "least(r[j + 1] + x.w, r[j] + levenshtein(x.token, b[j].token) / greatest(length(x.token), length(b[j].token))::DOUBLE * x.w"
     if transposition:
         cell += f", CASE WHEN i > 0 AND j > 1 AND x.token = b[j - 1].token AND a[i].token = b[j].token THEN r0[j - 1] + {swap} ELSE 1e300 END"
@@ -162,5 +172,6 @@ def query(*parts: str) -> str:
     return "WITH RECURSIVE " + ",\n".join(parts[:-1]) + "\n" + parts[-1]
 
 
-def score_lookup(rel: str, profile: str = "D2", n: str | None = None, k: int | None = 1, c: float = 0.0, stop: int | None = 10_000, most: int = 1655, **sig: object) -> list[str]:
-    return [base(rel), dirty(rel, profile, n or half(rel, most)), prepared(), index(stop, **sig), probes(**sig), SCORES, costs("scores"), top(k, c)]
+def score_lookup(rel: str, profile: str = "D2", n: str | None = None, k: int | None = 1, c: float = 0.0, stop: int | None = 10_000, most: int = 1655, only: int | None = None, column_weights: tuple[float, ...] | None = None, buckets: int = 0, c_ins: float = 0.5, transposition: str | float | None = None, **sig: object) -> list[str]:
+    words = base(rel, column_weights=column_weights, buckets=buckets)
+    return [words, dirty(rel, profile, n or half(rel, most), only=only), prepared(buckets=buckets), index(stop, **sig), probes(**sig), SCORES, costs("scores", c_ins=c_ins, transposition=transposition), top(k, c)]
