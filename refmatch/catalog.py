@@ -370,14 +370,14 @@ def index_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
 _MATCHES = "SELECT input_id, rnk, tid, round(similarity, 6) AS similarity FROM matches"
 
 
-def _lookup_query(name: str, rel: str = "docref", profile: str = "D2", **changes: object) -> None:
+def _lookup_query(name: str, rel: str = "docref", profile: str = "D2", n: int | None = None, **changes: object) -> None:
     sig = {k: v for k, v in changes.items() if k in ("h", "with_token", "q")}
     k, c = changes.get("k", 1), changes.get("c", 0.0)
 
-    @register(name, O.query(*O.score_lookup(rel, profile, k=k, c=c, stop=changes.get("stop_gram", RELATIONS[rel][1].stop_gram), **sig), _MATCHES))
+    @register(name, O.query(*O.score_lookup(rel, profile, str(n) if n else None, k=k, c=c, stop=changes.get("stop_gram", RELATIONS[rel][1].stop_gram), **sig), _MATCHES))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         ref, spec = RELATIONS[rel][0](spark, sf_dir), RELATIONS[rel][1].but(**changes)
-        return L.score_lookup(inputs_of(ref, profile, spec=spec), L.Store.build(ref, spec))
+        return L.score_lookup(inputs_of(ref, profile, n, spec), L.Store.build(ref, spec))
 
 
 _lookup_query("score_lookup_q2", with_token=False)
@@ -386,6 +386,8 @@ _lookup_query("score_lookup_qt0", h=0)
 _lookup_query("score_lookup_qt1_d1", profile="D1", h=1)
 _lookup_query("score_lookup_org_k3", rel="orgref", profile="D3", k=3)
 _lookup_query("score_lookup_stop", stop_gram=100)
+_lookup_query("score_lookup_cust", rel="custref", n=FEW_INPUTS, stop_gram=500)
+_lookup_query("score_lookup_part_k3", rel="partref", n=FEW_INPUTS, k=3, stop_gram=100)
 
 
 @register("probes", O.query(*O.score_lookup("docref")[:5], "SELECT input_id, col, token, coord, gram, rnk, round(w, 6) AS w FROM probes"))
@@ -402,6 +404,39 @@ def candidate_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return L.candidate_scores(L.probes(store.inputs(inputs_of(ref, "D2")), SPEC), store.index, SPEC).select("input_id", "tid", "score", "first_rnk")
 
 
+@register("fetch_stop_trace", O.query(*O.score_lookup("docref", "S0", str(FEW_INPUTS))[:5],
+  """seen AS (SELECT input_id, rnk, sum(w) OVER (PARTITION BY input_id ORDER BY rnk) AS w_seen, sum(w) OVER (PARTITION BY input_id) AS w_all FROM probes),
+  hit AS (SELECT p.input_id, p.rnk, p.w, unnest(tids) AS tid FROM probes p JOIN idx i ON i.gram = p.gram AND i.coord = p.coord AND i.col = p.col WHERE tids IS NOT NULL),
+  upto AS (SELECT s.input_id, s.rnk, tid, sum(w) AS score FROM seen s JOIN hit h ON h.input_id = s.input_id AND h.rnk <= s.rnk GROUP BY ALL),
+  led AS (SELECT *, row_number() OVER (PARTITION BY input_id, rnk ORDER BY round(score, 9) DESC, tid) AS rk FROM upto),
+  two AS (SELECT input_id, rnk, max(score) FILTER (rk = 1) AS s_k, coalesce(max(score) FILTER (rk = 2), 0) AS s_next FROM led WHERE rk <= 2 GROUP BY ALL)""",
+  "SELECT t.input_id, t.rnk, round(s_k, 6) AS s_k, round(s_next, 6) AS s_next, round(w_seen, 6) AS w_seen, s_k / w_seen * w_all > s_next + w_all - w_seen + 1e-12 AS fetch FROM two t JOIN seen s ON s.input_id = t.input_id AND s.rnk = t.rnk"))
+def fetch_stop_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the fetching test sees after each probe."""
+    ref = R.docref(spark, sf_dir)
+    store = L.Store.build(ref, SPEC)
+    p = written(L.probes(store.inputs(inputs_of(ref, "S0", FEW_INPUTS)), SPEC), "probes")
+    return L.probe_trace(p, store.index).drop("w_all")
+
+
+@register("rank_agreement")
+def rank_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How often the bound with tokens puts the same candidate first as the bound from grams alone, and as the similarity."""
+    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=0.4)
+    store = L.Store.build(ref, spec)
+    u = store.inputs(inputs_of(ref, "S0", FEW_INPUTS))
+    near = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec).select("input_id", "tid")
+    v = store.tuples.select(F.col("id").alias("__tid"), F.col("tokens").alias("v"))
+    both = near.join(v, F.col("tid") == F.col("__tid")).join(u.select(F.col("input_id").alias("__in"), "u", "w_u"), F.col("input_id") == F.col("__in"))
+    gram = S.gram_bound(F.col("u"), F.col("v"), F.col("w_u"), spec.but(with_token=False))
+    token = S.gram_token_bound(F.col("u"), F.col("v"), F.col("w_u"), spec)
+    rows = S.with_similarity(both, spec).select("input_id", "tid", gram.alias("g"), token.alias("t"), "similarity")
+    first = lambda c: F.max_by("tid", F.struct(F.round(c, 9), -F.col("tid")))
+    best = rows.groupBy("input_id").agg(first("g").alias("g"), first("t").alias("t"), first("similarity").alias("s"))
+    share = lambda a, b: F.avg((F.col(a) == F.col(b)).cast("int"))
+    return best.agg(F.count(F.lit(1)).alias("n"), share("g", "t").alias("gram_as_token"), share("g", "s").alias("gram_as_exact"), share("t", "s").alias("token_as_exact"))
+
+
 _FLOOR = 0.6
 
 

@@ -248,3 +248,34 @@ def clean(inputs: DataFrame, store: Store, load_threshold: float) -> DataFrame:
     corrected = F.coalesce(F.col("similarity") >= load_threshold, F.lit(False))
     routed = rest.select("input_id").join(best, F.col("input_id") == F.col("__in"), "left").select("input_id", F.when(corrected, "corrected").otherwise("review").alias("route"), F.when(corrected, F.col("tid")).alias("tid"), F.coalesce("similarity", F.lit(0.0)).alias("similarity"))
     return routed.unionByName(valid.select("input_id", F.lit("valid").alias("route"), "tid", F.lit(1.0).alias("similarity")))
+
+
+def clean_repeats(inputs: DataFrame, store: Store, load_threshold: float) -> DataFrame:
+    """clean for feeds that bring the same tuple again and again: each distinct tuple is looked up once, its route goes to every record that has it."""
+    names = list(store.spec.columns)
+    heads = written(inputs.groupBy(*names).agg(F.min("input_id").alias("input_id")), "heads")
+    routed = clean(heads, store, load_threshold)
+    named = heads.select(F.col("input_id").alias("__head"), *(F.col(c).alias(f"__{c}") for c in names))
+    known = named.join(routed, F.col("__head") == F.col("input_id")).drop("input_id")
+    same = F.lit(True)
+    for c in names:
+        same = same & F.col(c).eqNullSafe(F.col(f"__{c}"))
+    return inputs.join(known, same).select("input_id", "route", "tid", "similarity")
+
+
+def probe_trace(p: DataFrame, index: GramIndex) -> DataFrame:
+    """input_id, rnk, s_k, s_next, w_seen, w_all, fetch: what the fetching test sees after each probe (k = 1), all inputs at once.
+
+    A tuple's score after probe r is the sum over its hits up to r; probes of an
+    input are few, so a tuple's hits are one short array.
+    """
+    seen = p.select(F.col("input_id").alias("__in"), F.col("rnk").alias("__rnk"), (F.col("w_before") + F.col("w")).alias("w_seen"), (F.col("w_before") + F.col("w") + F.col("w_after")).alias("w_all"))
+    last = p.groupBy("input_id").agg(F.max("rnk").alias("last"))
+    by_tuple = hits(p, index).groupBy("input_id", "tid").agg(F.collect_list(F.struct("rnk", "w")).alias("h"), F.min("rnk").alias("first")).join(last, "input_id")
+    steps = by_tuple.select("input_id", "tid", "h", F.explode(F.sequence("first", "last")).alias("rnk"))
+    score = F.aggregate("h", F.lit(0.0), lambda s, x: s + F.when(x["rnk"] <= F.col("rnk"), x["w"]).otherwise(0.0))
+    two = Window.partitionBy("input_id", "rnk").orderBy(F.round("score", 9).desc(), "tid")
+    ranked = steps.select("input_id", "tid", "rnk", score.alias("score")).withColumn("rk", F.row_number().over(two)).filter("rk <= 2")
+    lead = ranked.groupBy("input_id", "rnk").agg(F.max(F.when(F.col("rk") == 1, F.col("score"))).alias("s_k"), F.coalesce(F.max(F.when(F.col("rk") == 2, F.col("score"))), F.lit(0.0)).alias("s_next"))
+    both = lead.join(seen, (F.col("input_id") == F.col("__in")) & (F.col("rnk") == F.col("__rnk")))
+    return both.select("input_id", "rnk", "s_k", "s_next", "w_seen", "w_all", fetch_test(F.col("s_k"), F.col("s_next"), F.col("w_seen"), F.col("w_all")).alias("fetch"))

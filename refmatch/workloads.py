@@ -233,6 +233,47 @@ def feed_exact_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
     return f.join(valid, F.col("input_id") == F.col("__v"), "left").groupBy(F.year("ts").alias("y"), F.month("ts").alias("m")).agg(F.count(F.lit(1)).alias("n"), F.count("__v").alias("valid"))
 
 
+#: Candidates of the feed must reach half of the record's weight; its weak tokens are stop grams at larger sizes.
+_FEED_SPEC = R.CUST_SPEC.but(c=0.5, stop_gram=500)
+_FEED_ROUTES = [*_FEED, O.tokens("custref", "rt"), O.vocab("custref"), O.prepared(), O.index(500), O.probes(), O.SCORES,
+    "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 0.5 - 1e-9)", O.costs("kept"), O.top(1, 0.5), C._ROUTES.replace("docref", "custref"),
+    "routed AS (SELECT f.*, route FROM feed f JOIN routes r ON r.input_id = f.input_id)"]
+
+
+def _routed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    f, ref = written(dirty_feed(spark, sf_dir), "feed"), R.custref(spark, sf_dir)
+    routes = L.clean_repeats(f, L.Store.build(ref, _FEED_SPEC), 0.75).select(F.col("input_id").alias("__in"), "route")
+    return f.join(routes, F.col("input_id") == F.col("__in"))
+
+
+@register("feed_routes_daily", O.query(*_FEED_ROUTES, "SELECT year(ts)::BIGINT AS y, month(ts)::BIGINT AS m, day(ts)::BIGINT AS d, route, count(*) AS n FROM routed GROUP BY ALL"))
+def feed_routes_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Records of each day by route."""
+    return _routed(spark, sf_dir).groupBy(F.year("ts").alias("y"), F.month("ts").alias("m"), F.dayofmonth("ts").alias("d"), "route").agg(F.count(F.lit(1)).alias("n"))
+
+
+@register("rollup_routes", O.query(*_FEED_ROUTES, "SELECT year(ts)::BIGINT AS y, route, count(*) AS n, count(DISTINCT input_id) AS users FROM routed GROUP BY ROLLUP (y, route)"))
+def rollup_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Records and users by year and route, with subtotals."""
+    return _routed(spark, sf_dir).rollup(F.year("ts").alias("y"), "route").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("user_id").alias("users"))
+
+
+@register("feed_sessions", O.query(*_FEED, "b AS (SELECT o_custkey, ts, coalesce(ts > lag(ts) OVER w + INTERVAL 30 DAY, true)::INT AS fresh FROM (SELECT input_id AS o_custkey, ts FROM feed) WINDOW w AS (PARTITION BY o_custkey ORDER BY ts))",
+  "s AS (SELECT *, sum(fresh) OVER (PARTITION BY o_custkey ORDER BY ts ROWS UNBOUNDED PRECEDING) AS no FROM b)", "SELECT o_custkey AS user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY o_custkey, no"))
+def feed_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Runs of a user's records with no gap above 30 days."""
+    s = dirty_feed(spark, sf_dir).groupBy("user_id", F.session_window("ts", "30 days").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return s.select("user_id", F.col("w.start").alias("start"), "n")
+
+
+@register("stream_routes", O.query(*_FEED_ROUTES, "SELECT route, count(*) AS n, count(DISTINCT order_id) AS records FROM routed GROUP BY route"))
+def stream_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The feed cleaned by a stream over files, batch by batch: the routes are those of one batch."""
+    store, out = L.Store.build(R.custref(spark, sf_dir), _FEED_SPEC).saved(), f"{work_folder(spark)}/routes-{uuid.uuid4().hex[:8]}"
+    S.route_stream(_stream(spark, sf_dir), store, out, f"{out}-state").awaitTermination()
+    return spark.read.parquet(out).groupBy("route").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("input_id").alias("records"))
+
+
 def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = f"{work_folder(spark)}/feed-{uuid.uuid4().hex[:8]}"
     dirty_feed(spark, sf_dir).repartition(8, F.date_trunc("month", "ts")).write.parquet(path)
