@@ -481,7 +481,7 @@ def scan_lookup_edit(spark: SparkSession, sf_dir: str) -> DataFrame:
     return L.scan_lookup(inputs_of(ref, "S0", FEW_INPUTS), L.Store.build(ref, spec, index=False), "edit_string")
 
 
-@register("early_stop_lookup")
+@register("early_stop_lookup", O.query(*O.score_lookup("docref"), O.early_stop(O.DOUBLING), _MATCHES.replace("matches", "answers")))
 def early_stop_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
     ref = R.docref(spark, sf_dir)
     return L.early_stop_lookup(inputs_of(ref, "D2"), L.Store.build(ref, SPEC).saved())
@@ -494,7 +494,8 @@ def early_stop_safe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return L.early_stop_lookup(inputs_of(ref, "D2"), L.Store.build(ref, spec).saved())
 
 
-@register("replay_counters")
+@register("replay_counters", O.query(*O.score_lookup("docref"), O.early_stop(O.EVERY_PROBE), """SELECT c.input_id, a.tid, round(similarity, 6) AS similarity, lookups, tids_processed, tids_admitted, fetched, early AS stopped_early
+  FROM counted c LEFT JOIN answers a ON a.input_id = c.input_id WHERE lookups > 0"""))
 def replay_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
     ref = R.docref(spark, sf_dir)
     return replay_lookup(inputs_of(ref, "D2"), L.Store.build(ref, SPEC).saved())
@@ -618,7 +619,10 @@ def _size_query(name: str, changes: dict) -> None:
 
 
 def _early_query(name: str, profile: str, changes: dict) -> None:
-    @register(name)
+    mean = lambda cond, x: f"round(avg({x}) FILTER ({cond}), 6) AS"
+    measures = f"SELECT count(*) AS n, round(avg(early::INT), 6) AS early_fraction, {mean('early', 'fetched')} fetched_early, {mean('NOT early', 'fetched')} fetched_late, {mean('true', 'tids_processed')} tids_processed, {mean('true', 'lookups')} lookups FROM counted"
+
+    @register(name, O.query(*O.score_lookup("docref", profile, **changes), O.early_stop(O.DOUBLING), measures))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         ref, spec = R.docref(spark, sf_dir), SPEC.but(**changes)
         return E.early_stop_measures(inputs_of(ref, profile), L.Store.build(ref, spec).saved())

@@ -175,3 +175,29 @@ def query(*parts: str) -> str:
 def score_lookup(rel: str, profile: str = "D2", n: str | None = None, k: int | None = 1, c: float = 0.0, stop: int | None = 10_000, most: int = 1655, only: int | None = None, column_weights: tuple[float, ...] | None = None, buckets: int = 0, c_ins: float = 0.5, transposition: str | float | None = None, **sig: object) -> list[str]:
     words = base(rel, column_weights=column_weights, buckets=buckets)
     return [words, dirty(rel, profile, n or half(rel, most), only=only), prepared(buckets=buckets), index(stop, **sig), probes(**sig), SCORES, costs("scores", c_ins=c_ins, transposition=transposition), top(k, c)]
+
+
+def early_stop(points: str) -> str:
+    """ends (input_id, ended, early, leader, leader_sim), touched and tried: where each input's probing ends (k = 1, printed bound).
+
+    points: table of the probe ranks (input_id, b) after which the tests are made. scores, sims and matches stand before.
+    """
+    return f"""points AS ({points}), np AS (SELECT input_id, max(rnk) AS n FROM probes GROUP BY input_id),
+    hit AS (SELECT p.input_id, p.rnk, p.w, unnest(tids) AS tid FROM probes p JOIN idx i ON i.gram = p.gram AND i.coord = p.coord AND i.col = p.col WHERE tids IS NOT NULL),
+    weight AS (SELECT t.input_id, b, sum(w) FILTER (rnk <= b) AS w_seen, sum(w) AS w_all FROM points t JOIN probes p ON p.input_id = t.input_id GROUP BY ALL),
+    upto AS (SELECT t.input_id, b, tid, sum(w) AS score FROM points t JOIN hit h ON h.input_id = t.input_id AND h.rnk <= b GROUP BY ALL),
+    led AS (SELECT *, row_number() OVER (PARTITION BY input_id, b ORDER BY round(score, 9) DESC, tid) AS rk FROM upto),
+    two AS (SELECT input_id, b, max(tid) FILTER (rk = 1) AS leader, max(score) FILTER (rk = 1) AS s_k, coalesce(max(score) FILTER (rk = 2), 0) AS s_next FROM led WHERE rk <= 2 GROUP BY ALL),
+    tried AS (SELECT t.input_id, t.b, leader, s.similarity AS leader_sim, s.similarity >= (s_next + w_all - w_seen) / w_u - 1e-9 AS proved
+      FROM two t JOIN weight w ON w.input_id = t.input_id AND w.b = t.b JOIN wu ON wu.input_id = t.input_id JOIN sims s ON s.input_id = t.input_id AND s.tid = leader WHERE s_k / w_seen * w_all > s_next + (w_all - w_seen) + 1e-12),
+    closed AS (SELECT input_id, min(b) AS b FROM tried WHERE proved GROUP BY input_id),
+    ends AS (SELECT i.input_id, coalesce(c.b, n, 0) AS ended, c.b IS NOT NULL AS early, leader, leader_sim FROM inputs i LEFT JOIN np ON np.input_id = i.input_id LEFT JOIN closed c ON c.input_id = i.input_id LEFT JOIN tried t ON t.input_id = c.input_id AND t.b = c.b),
+    touched AS (SELECT e.input_id, count(tid) AS tids_processed, count(DISTINCT tid) AS tids_admitted FROM ends e LEFT JOIN hit h ON h.input_id = e.input_id AND rnk <= ended GROUP BY e.input_id),
+    counted AS (SELECT e.*, least(ended, coalesce(n, 0)) AS lookups, tids_processed, tids_admitted, (SELECT count(*) FROM tried t WHERE t.input_id = e.input_id AND (NOT early OR t.b <= ended)) + CASE WHEN early THEN 0 ELSE tids_admitted END AS fetched
+      FROM ends e JOIN touched t ON t.input_id = e.input_id LEFT JOIN np ON np.input_id = e.input_id),
+    answers AS (SELECT e.input_id, 1 AS rnk, coalesce(leader, tid) AS tid, round(coalesce(leader_sim, similarity), 9) AS similarity FROM ends e LEFT JOIN matches m ON m.input_id = e.input_id WHERE coalesce(leader, tid) IS NOT NULL)"""
+
+
+#: Tests after every probe but the last of an input; tests after 1, 2, 4, ... probes, short of the longest list of the batch.
+EVERY_PROBE = "SELECT p.input_id, rnk AS b FROM probes p JOIN (SELECT input_id, max(rnk) AS n FROM probes GROUP BY input_id) x ON x.input_id = p.input_id WHERE rnk < n"
+DOUBLING = "SELECT input_id, b FROM (SELECT DISTINCT input_id FROM probes), (SELECT unnest([(1 << x)::BIGINT for x in range(0, 16)]) AS b) WHERE b < (SELECT max(rnk) FROM probes)"
