@@ -188,7 +188,10 @@ def build_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@register("recall_against_scan")
+_RECALL = " UNION ALL ".join(f"SELECT '{name}' AS method, count(*) AS n, round(avg(coalesce(m.tid = b.tid, false)::INT), 6) AS same_set, round(avg(coalesce(abs(m.similarity - b.similarity) < 1e-6, false)::INT), 6) AS same_value FROM best b LEFT JOIN {t} m ON m.input_id = b.input_id AND m.rnk = b.rnk" for name, t in (("score", "matches"), ("early_stop", "answers")))
+
+
+@register("recall_against_scan", O.query(*C._SCAN, O.costs("pairs"), O.top().replace("matches AS", "best AS"), O.index(), O.probes(), O.SCORES, "scored AS (SELECT s.* FROM sims s JOIN scores c ON c.input_id = s.input_id AND c.tid = s.tid)", O.top(sims="scored"), O.early_stop(O.DOUBLING), _RECALL))
 def recall_against_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How often the scored and the early stopping lookup give the scan's answer."""
     ref = R.docref(spark, sf_dir)

@@ -88,6 +88,14 @@ def test_routes_as_a_stream_equal_the_batch(spark, store, tmp_path):
         assert S.run_to_memory(S.windowed_counts(stream, kind), f"w_{kind}", "append").count() >= 0
 
 
+def test_repeats_get_the_route_of_their_tuple(spark, store):
+    """Repeated tuples, with nulls too, are routed like each on its own; an empty feed gives no rows."""
+    f = C.inputs_of(R.docref(spark, DATA), "D3", 12).drop("seed_tid", "kinds").withColumn("a2", F.when(F.col("input_id") % 2 == 0, F.col("a2")))
+    again = f.unionByName(f.withColumn("input_id", F.col("input_id") + 1_000_000))
+    assert rows(L.clean_repeats(again, store, 0.75), "input_id", "route", "tid") == rows(L.clean(again, store, 0.75), "input_id", "route", "tid")
+    assert L.clean_repeats(f.filter("false"), store, 0.75).count() == 0
+
+
 def test_planner():
     assert choose_method(Sizes(3, 10**6, False)) == "scan" and choose_method(Sizes(10**4, 10**6, True)) == "early_stop" and choose_method(Sizes(10**4, 10**6, True), 0.8) == "score"
     assert choose_join(10) == "broadcast" and choose_join(10**9) == "shuffle"
