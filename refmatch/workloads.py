@@ -16,6 +16,7 @@ from refmatch.operators import lookup as L
 from refmatch.operators.gram_index import GramIndex
 from refmatch.plans.planner import lookup
 from refmatch.sources import relations as R
+from refmatch.spec import STRATEGIES
 from refmatch.storage import work_folder, written
 from refmatch.streaming import feed as S
 
@@ -176,11 +177,16 @@ def format_round_trips(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@register("build_cost")
+def _index_named(name: str, changes: dict) -> str:
+    sql = O.index(**changes)
+    for t in ("rsig", "post", "idx"):
+        sql = sql.replace(f"{t} ", f"{t}_{name} ")
+    return sql
+
+
+@register("build_cost", O.query(O.base("docref"), *(_index_named(n, c) for n, c in STRATEGIES), " UNION ALL ".join(f"SELECT '{n}' AS strategy, count(*) AS entries, sum(freq)::BIGINT AS n_postings, sum((tids IS NULL)::BIGINT)::BIGINT AS stop_grams FROM idx_{n}" for n, _ in STRATEGIES)))
 def build_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Entries, postings and stop grams of each strategy's index."""
-    from refmatch.spec import STRATEGIES
-
     ref, out = written(R.docref(spark, sf_dir), "docref"), None
     for name, changes in STRATEGIES:
         part = GramIndex.build(ref, SPEC.but(**changes)).rows.agg(F.count(F.lit(1)).alias("entries"), F.sum("freq").alias("n_postings"), F.sum(F.col("tids").isNull().cast("long")).alias("stop_grams")).select(F.lit(name).alias("strategy"), "entries", "n_postings", "stop_grams")
