@@ -536,11 +536,15 @@ def clean_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("self_duplicates", O.query(O.base("docref"), O.index(100), "inputs AS (SELECT tid AS input_id, a1, a2, a3, a4 FROM docref)", O.prepared(), O.probes(), O.SCORES,
   "near AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE s.input_id <> s.tid AND score >= 0.6 * w_u - 1e-9)", O.costs("near"), "SELECT input_id, tid, round(similarity, 6) AS similarity FROM sims WHERE round(similarity, 9) >= 0.8"))
 def self_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Tuples of the relation that are much alike: the relation looked up in itself, by score 0.6 and similarity 0.8."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=0.6, stop_gram=100)
+    """Tuples of the relation that are much alike: the relation looked up in itself, by score 0.6 and similarity 0.8, common words and all."""
+    return near_pairs(R.docref(spark, sf_dir))
+
+
+def near_pairs(ref: DataFrame) -> DataFrame:
+    spec = SPEC.but(c=0.6, stop_gram=None)
     store = L.Store.build(ref, spec)
     u = store.inputs(ref.withColumnRenamed("tid", "input_id"))
-    near = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec).filter("input_id <> tid")
+    near = L.floor_candidates(L.probes(u, spec), store.index, spec).filter("input_id <> tid")
     return L.verified(near, u, store).withColumn("similarity", F.round("similarity", 9)).filter(F.col("similarity") >= 0.8)
 
 

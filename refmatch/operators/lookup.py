@@ -106,6 +106,29 @@ def candidates(scores: DataFrame, spec: MatchSpec) -> DataFrame:
     return scores.filter(F.col("score") >= F.col("w_u") * score_floor_factor(spec) - 1e-9)
 
 
+def floor_candidates(p: DataFrame, index: GramIndex, spec: MatchSpec) -> DataFrame:
+    """candidates (input_id, tid, score) of an index without stop grams, the same as by candidate_scores, with fewer lists gathered.
+
+    Probes that weigh less than the floor together cannot bring a tuple to it.
+    So of each input the probes with the longest lists find no tuples while
+    their sum stays below the floor; what the others find gets their weight
+    afterwards, from the tuple's own keys.
+    """
+    keys = written(index.rows.select(*KEY, "freq", "tids", F.monotonically_increasing_id().alias("key")), "keys")
+    known = p.join(keys.select(*KEY, "freq", "key"), KEY).select("input_id", "w", "w_u", "freq", "key")
+    longest = Window.partitionBy("input_id").orderBy(F.col("freq").desc(), "key").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    floor = F.col("w_u") * score_floor_factor(spec)
+    known = written(known.withColumn("finds", F.sum("w").over(longest) >= floor - 1e-6), "found")
+    met = known.filter("finds").join(keys.select(F.col("key").alias("__key"), "tids"), F.col("key") == F.col("__key")).select("input_id", "w", "w_u", F.explode("tids").alias("tid"))
+    met = met.groupBy("input_id", "tid").agg(F.sum("w").alias("w"), F.first("w_u").alias("w_u"))
+    rest = known.filter("not finds").groupBy("input_id").agg(F.collect_list(F.struct("key", "w")).alias("rest"), F.sum("w").alias("w_rest")).withColumnRenamed("input_id", "__in")
+    met = met.join(rest, F.col("input_id") == F.col("__in"), "left").filter(F.col("w") + F.coalesce("w_rest", F.lit(0.0)) >= floor - 1e-6)
+    own = keys.join(known.filter("not finds").select("key").distinct(), "key", "left_semi").select("key", F.explode("tids").alias("__tid")).groupBy("__tid").agg(F.collect_list("key").alias("own"))
+    both = met.join(own, F.col("tid") == F.col("__tid"), "left")
+    added = F.aggregate(F.coalesce("rest", F.expr("cast(array() as array<struct<key:bigint,w:double>>)")), F.lit(0.0), lambda s, r: s + F.when(F.array_contains(F.coalesce("own", F.expr("cast(array() as array<bigint>)")), r["key"]), r["w"]).otherwise(0.0))
+    return candidates(both.select("input_id", "tid", (F.col("w") + added).alias("score"), "w_u"), spec)
+
+
 def spread(df: DataFrame) -> int:
     """Partitions for steps that cost much for each byte, which adaptive planning would pack too tightly."""
     spark = df.sparkSession
@@ -121,9 +144,12 @@ def verified(pairs: DataFrame, u: DataFrame, store: Store) -> DataFrame:
 
 def score_lookup(inputs: DataFrame, store: Store, admission: bool = True) -> DataFrame:
     """All probes are looked up, candidates above the floor verified, the best kept."""
-    u = store.inputs(inputs)
-    scores = candidates(candidate_scores(probes(u, store.spec), store.index, store.spec, admission), store.spec)
-    return top_k(verified(scores, u, store), store.spec)
+    spec, u = store.spec, store.inputs(inputs)
+    if spec.stop_gram is None and score_floor_factor(spec) > 0:
+        scores = floor_candidates(probes(u, spec), store.index, spec)
+    else:
+        scores = candidates(candidate_scores(probes(u, spec), store.index, spec, admission), spec)
+    return top_k(verified(scores, u, store), spec)
 
 
 def fetch_test(s_k: Column, s_next: Column, w_seen: Column, w_all: Column) -> Column:

@@ -116,3 +116,18 @@ def test_data_source(spark):
     feed_source.register(spark)
     df = spark.read.format("dirty_tuples").option("rows", 20).load()
     assert df.count() == 20 and df.select("input_id").distinct().count() == 20
+
+
+def test_near_pairs_of_common_words(spark):
+    """Copies that share only words and grams of far more than 100 tuples are linked, as by all lists gathered and by the scan."""
+    words = ["alpha", "bravo", "charlie", "delta"]
+    ref = spark.createDataFrame([(i, f"{words[i % 4]} common", words[i // 4 % 4], "web", f"{i % 2:05d}") for i in range(480)] + [(1000 + i, f"rare{i} x{i}", f"y{i}", f"z{i}", f"{i + 7:05d}") for i in range(40)], "tid long, a1 string, a2 string, a3 string, a4 string").cache()
+    got = {(r["input_id"], r["tid"]): r["similarity"] for r in C.near_pairs(ref).collect()}
+    spec = MatchSpec(c=0.6, stop_gram=None)
+    store = L.Store.build(ref, spec)
+    u = store.inputs(ref.withColumnRenamed("tid", "input_id"))
+    a = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec)
+    assert rows(L.floor_candidates(L.probes(u, spec), store.index, spec), "input_id", "tid") == rows(a, "input_id", "tid")
+    scan = L.scan_lookup(ref.withColumnRenamed("tid", "input_id"), L.Store.build(ref, spec.but(c=0.8, k=None), index=False))
+    want = scan.join(a.select(F.col("input_id").alias("i"), F.col("tid").alias("t")), (F.col("input_id") == F.col("i")) & (F.col("tid") == F.col("t"))).filter("input_id <> tid")
+    assert len(got) > 480 * 14 and got == {(r["input_id"], r["tid"]): r["similarity"] for r in want.collect()}
