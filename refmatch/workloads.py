@@ -242,8 +242,8 @@ def feed_exact_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
     return f.join(valid, F.col("input_id") == F.col("__v"), "left").groupBy(F.year("ts").alias("y"), F.month("ts").alias("m")).agg(F.count(F.lit(1)).alias("n"), F.count("__v").alias("valid"))
 
 
-#: Candidates of the feed must reach half of the record's weight; its weak tokens are stop grams at larger sizes.
-_FEED_SPEC = R.CUST_SPEC.but(c=0.5, stop_gram=500)
+#: Candidates of the feed must reach half of the record's weight. No token is a stop gram, so a route does not hang on the relation's size.
+_FEED_SPEC = R.CUST_SPEC.but(c=0.5, stop_gram=None)
 _FEED_ROUTES = [*_FEED, O.tokens("custref", "rt"), O.vocab("custref"), O.prepared(), O.index(500), O.probes(), O.SCORES,
     "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 0.5 - 1e-9)", O.costs("kept"), O.top(1, 0.5), C._ROUTES.replace("docref", "custref"),
     "routed AS (SELECT f.*, route FROM feed f JOIN routes r ON r.input_id = f.input_id)"]

@@ -131,3 +131,14 @@ def test_near_pairs_of_common_words(spark):
     scan = L.scan_lookup(ref.withColumnRenamed("tid", "input_id"), L.Store.build(ref, spec.but(c=0.8, k=None), index=False))
     want = scan.join(a.select(F.col("input_id").alias("i"), F.col("tid").alias("t")), (F.col("input_id") == F.col("i")) & (F.col("tid") == F.col("t"))).filter("input_id <> tid")
     assert len(got) > 480 * 14 and got == {(r["input_id"], r["tid"]): r["similarity"] for r in want.collect()}
+
+
+def test_feed_routes_do_not_hang_on_size(spark):
+    """A misspelt name is corrected among 15,000 customers, whose nations, regions and segments have 600 and more each, as among 150."""
+    from refmatch.workloads import _FEED_SPEC
+
+    ref = spark.range(15_000).selectExpr("id AS tid", "concat('Customer#', lpad(id, 9, '0')) AS a1", "concat('NATION_', id % 25) AS a2", "concat('REGION', id % 5) AS a3", "concat('SEGMENT', id div 25 % 5) AS a4")
+    feed = ref.filter("tid in (7, 58, 141)").selectExpr("tid AS input_id", "replace(a1, 'Customer', 'Custmer') AS a1", "a2", "a3", "a4")
+    for n in (150, 15_000):
+        got = {r["input_id"]: r["route"] for r in L.clean_repeats(feed, L.Store.build(ref.filter(f"tid < {n}"), _FEED_SPEC), 0.75).collect()}
+        assert got == dict.fromkeys((7, 58, 141), "corrected"), n
