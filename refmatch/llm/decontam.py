@@ -8,8 +8,9 @@ then looked up by binary search, all of them at once; the range of places
 found gives the verbatim occurrences, and occurrences that follow one another
 in document and item are joined to the longest matches.
 
-The items travel in blocks of BLOCK_BYTES; with more than one block the hits of
-a document are united afterwards. Null texts and texts without words hit
+The items travel in blocks of BLOCK_BYTES; with more than one block each row
+first gets a number of its own in a written table, and its hits are united by
+it, so rows stay apart however much their columns agree. Null texts and texts without words hit
 nothing; equal items count each by its own id, rows of one item id as one item;
 a null item id is written as the empty string.
 """
@@ -25,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shared import map_rows
+from .shared import map_rows, written
 from .textcore import ALNUM, split_words, steps, text_bytes
 
 WINDOW = 10
@@ -164,11 +165,7 @@ def items_matches(items: TestItems, place: np.ndarray, number: np.ndarray) -> li
 
 
 def find(docs: DataFrame, benchmark: DataFrame, keep: list[str], matches: bool = False, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """Columns keep of docs with n_words, hit_spans (united word ranges), items (ids, sorted as strings), and on wish matches.
-
-    keep should name one row where the items make more than one block: rows that
-    agree in all of keep are then taken together by (keep, n_words).
-    """
+    """Columns keep of each row of docs with n_words, hit_spans (united word ranges), items (ids, sorted as strings), and on wish matches."""
     named = docs.select(*keep, F.col("text").alias("__text"))
     blocks, ids, texts, size = [], [], [], 0
     for r in benchmark.select("item_id", "text").toLocalIterator():
@@ -180,10 +177,11 @@ def find(docs: DataFrame, benchmark: DataFrame, keep: list[str], matches: bool =
             ids, texts, size = [], [], 0
     if ids or not blocks:
         blocks.append(TestItems(ids, texts, window))
-    parts = [_scan_block(named, keep, b, matches) for b in blocks]
-    if len(parts) == 1:
-        return parts[0]
-    both = reduce(DataFrame.unionByName, parts).groupBy(*keep, "n_words")
+    if len(blocks) == 1:
+        return _scan_block(named, keep, blocks[0], matches)
+    # The number is written with the row: worked out again for each block, it could name another one.
+    named = written(named.withColumn("__row", F.monotonically_increasing_id()), "numbered")
+    both = reduce(DataFrame.unionByName, (_scan_block(named, ["__row"], b, matches) for b in blocks)).groupBy("__row", "n_words")
     lists = {c: F.flatten(F.collect_list(c)).alias(c) for c in ("hit_spans", "items", *(["matches"] if matches else []))}
     out = both.agg(*lists.values())
     start = F.expr("named_struct('out', cast(array() as array<struct<start:bigint,end:bigint>>), 'at', cast(null as struct<start:bigint,end:bigint>))")
@@ -194,7 +192,8 @@ def find(docs: DataFrame, benchmark: DataFrame, keep: list[str], matches: bool =
         return F.struct(F.when(meets | acc["at"].isNull(), acc["out"]).otherwise(F.concat(acc["out"], F.array(acc["at"]))).alias("out"), F.when(meets, both_).otherwise(s).alias("at"))
 
     merged = F.aggregate(F.array_sort("hit_spans"), start, join, lambda a: F.when(a["at"].isNull(), a["out"]).otherwise(F.concat(a["out"], F.array(a["at"]))))
-    return out.withColumns({"hit_spans": merged, "items": F.array_sort(F.array_distinct("items"))})
+    out = out.withColumns({"hit_spans": merged, "items": F.array_sort(F.array_distinct("items"))})
+    return named.select(*keep, "__row").join(out, "__row").select(*keep, "n_words", *lists)
 
 
 def hit_words() -> Column:
@@ -206,11 +205,11 @@ def digest(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return out.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
-def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+def clean(docs: DataFrame, benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """docs without the rows that hold a window of an item; all columns stay."""
     names = docs.columns
     plain = docs.select(*(F.col(c).alias(f"__c{i}") for i, c in enumerate(names)), F.col("text"))
-    out = find(plain, benchmark, [f"__c{i}" for i in range(len(names))])
+    out = find(plain, benchmark, [f"__c{i}" for i in range(len(names))], block_bytes=block_bytes)
     return out.filter(F.size("hit_spans") == 0).select(*(F.col(f"__c{i}").alias(c) for i, c in enumerate(names)))
 
 

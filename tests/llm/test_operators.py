@@ -216,6 +216,16 @@ def test_decontamination_brute_force(spark):
     assert max(m["n"] for m in got[60]["matches"]) == 25 and decontam.clean(docs, items).count() == sum(not x["items"] for x in got.values())
 
 
+def test_decontamination_keeps_rows_apart(spark):
+    """Repeated rows, rows of one id and null ids give a row each, whether the items make one block or several."""
+    items = spark.createDataFrame([(1, "a b c"), (2, "d e f"), (3, "x y z")], "item_id long, text string")
+    docs = table(spark, ["a b c q", "a b c q", "d e f q", "q q q q", "q r s t", "q r s t", None, None], [1, 1, 1, 1, None, None, None, None])
+    one, many = (Counter(map(repr, decontam.find(docs, items, ["doc_id"], block_bytes=b).collect())) for b in (1 << 20, 1))
+    assert one == many and sum(many.values()) == docs.count()
+    kept = [Counter((r["doc_id"], r["text"]) for r in decontam.clean(docs, items, block_bytes=b).collect()) for b in (1 << 20, 1)]
+    assert kept[0] == kept[1] == Counter({(1, "q q q q"): 1, (None, "q r s t"): 2, (None, None): 2})
+
+
 def test_quality_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     out = quality.digest(docs, labels).join(labels, "doc_id").filter("held_out").toPandas()
