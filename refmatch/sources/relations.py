@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from refmatch.spec import MatchSpec
@@ -10,7 +10,7 @@ from refmatch.spec import MatchSpec
 DOC_SPEC = MatchSpec()
 CUST_SPEC = MatchSpec(stop_gram=500)
 SUPP_SPEC = MatchSpec(columns=("a1", "a2", "a3"))
-PASS_SPEC = MatchSpec(columns=("a1",))
+PASS_SPEC = MatchSpec(columns=("a1",), stop_gram=None)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -77,10 +77,22 @@ def pageref(spark: SparkSession, sf_dir: str) -> DataFrame:
     return p.select(F.col("page_id").alias("tid"), F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("a1"), F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("a2"), F.regexp_extract("url", "^[a-z]+://[^/]+([^?#]*)", 1).alias("a3"))
 
 
+def word_windows(text: Column, size: int = 8) -> Column:
+    """Every run of size words of the whole text, lower-case, letters and digits of any script; a shorter text is one run."""
+    t = F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{M}\p{N}]+"), lambda x: x != "")
+    # The words as a lambda's variable: as an expression they would be split anew for each run.
+    runs = F.transform(F.array(t), lambda w: F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - size + 1, F.lit(1))), lambda i: F.concat_ws(" ", F.slice(w, i, size))))
+    return F.array_distinct(F.filter(F.flatten(runs), lambda x: x != ""))
+
+
+def windows(texts: DataFrame, name: str) -> DataFrame:
+    """(name, a1): the distinct word windows of the texts, each named by its fingerprint."""
+    return texts.select(F.explode(word_windows(F.col("text"))).alias("a1")).distinct().select(F.xxhash64("a1").alias(name), "a1")
+
+
 def passref(spark: SparkSession, sf_dir: str) -> DataFrame:
-    b = table(spark, sf_dir, "benchmark").filter(~F.col("text").rlike("[^\\x00-\\x7F]"))
-    t = F.filter(F.split(F.lower("text"), "[^a-z0-9]+"), lambda x: x != "")
-    return b.select(F.col("item_id").alias("tid"), F.concat_ws(" ", F.slice(t, 1, 8)).alias("a1"))
+    """Windows of all benchmark items."""
+    return windows(table(spark, sf_dir, "benchmark"), "tid")
 
 
 #: Rows of the toy relation and inputs, as data.

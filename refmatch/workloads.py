@@ -151,11 +151,13 @@ def supp_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("near_passages")
 def near_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Lines of documents looked up among the benchmark's passages: similarity in tenths."""
-    ref, spec = R.passref(spark, sf_dir), R.PASS_SPEC.but(c=0.3)
-    lines = R.table(spark, sf_dir, "documents").filter("lang = 'en'").select(F.explode(F.split("text", "\n")).alias("line")).filter("length(line) > 20").distinct()
-    t = F.filter(F.split(F.lower("line"), "[^a-z0-9]+"), lambda x: x != "")
-    inputs = written(lines.select(F.xxhash64("line").alias("input_id"), F.concat_ws(" ", F.slice(t, 1, 8)).alias("a1")), "lines")
+    """Word windows of all documents looked up among those of all benchmark items: similarity in tenths."""
+    return passage_tenths(R.table(spark, sf_dir, "documents"), R.passref(spark, sf_dir))
+
+
+def passage_tenths(docs: DataFrame, ref: DataFrame) -> DataFrame:
+    spec = R.PASS_SPEC.but(c=0.3)
+    inputs = written(R.windows(docs, "input_id"), "windows")
     m = L.score_lookup(inputs, L.Store.build(ref, spec))
     return m.groupBy((F.floor(F.col("similarity") * 10) / 10).alias("tenth")).agg(F.count(F.lit(1)).alias("n"))
 

@@ -142,3 +142,14 @@ def test_feed_routes_do_not_hang_on_size(spark):
     for n in (150, 15_000):
         got = {r["input_id"]: r["route"] for r in L.clean_repeats(feed, L.Store.build(ref.filter(f"tid < {n}"), _FEED_SPEC), 0.75).collect()}
         assert got == dict.fromkeys((7, 58, 141), "corrected"), n
+
+
+def test_passages_anywhere_in_any_document(spark):
+    """A passage is found inside a line, past its first words, across lines, in other languages and scripts, and in short texts."""
+    from refmatch.workloads import passage_tenths
+
+    words = [f"benchword{i}" for i in range(12)]
+    items = spark.createDataFrame([(1, " ".join(words)), (2, "caf\u00e9 na\u00efve stra\u00dfe \u00fcber"), (3, None)], "item_id long, text string")
+    texts = [("en", "some lead of other text " + " ".join(words[2:10]) + " and a tail"), (None, "Caf\u00c9 na\u00efve, Stra\u00dfe \u00fcber!"), ("de", "vorher\n" + " ".join(words[4:8]) + "\n" + " ".join(words[8:12])), ("en", None)]
+    got = {r["tenth"]: r["n"] for r in passage_tenths(spark.createDataFrame(texts, "lang string, text string"), R.windows(items, "tid")).collect()}
+    assert got[1.0] == 3
