@@ -182,7 +182,8 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
     Each round looks up the next slice of probes of the inputs that are still
     open and adds to their scores. Leaders that pass the fetching test are
     compared exactly, and if the stopping test holds the input is closed; what is
-    still open at the end is verified like a plain scored lookup. Gives matches,
+    still open at the end (with k = None every input) is verified like a plain
+    scored lookup. Gives matches,
     or with counters one row an input (lookups, tids_processed, fetched,
     stopped_early).
     """
@@ -201,6 +202,8 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         scores = written(new.groupBy("input_id", "tid").agg(F.sum("w").alias("w"), F.sum("g").alias("g")), "scores")
         if b >= longest:
             break
+        if spec.k is None:
+            continue  # all matches are asked for: no leader proves that there are no others
         order = Window.partitionBy("input_id").orderBy(F.round("w", 9).desc(), "tid")
         ranked = scores.withColumn("rk", F.row_number().over(order))
         lead = ranked.groupBy("input_id").agg(F.max(F.when(F.col("rk") == k, F.col("w"))).alias("s_k"), F.coalesce(F.max(F.when(F.col("rk") == k + 1, F.col("w"))), F.lit(0.0)).alias("s_next"), F.coalesce(F.max(F.when(F.col("rk") > k, F.col("g"))), F.lit(0.0)).alias("g_next"))

@@ -153,3 +153,12 @@ def test_passages_anywhere_in_any_document(spark):
     texts = [("en", "some lead of other text " + " ".join(words[2:10]) + " and a tail"), (None, "Caf\u00c9 na\u00efve, Stra\u00dfe \u00fcber!"), ("de", "vorher\n" + " ".join(words[4:8]) + "\n" + " ".join(words[8:12])), ("en", None)]
     got = {r["tenth"]: r["n"] for r in passage_tenths(spark.createDataFrame(texts, "lang string, text string"), R.windows(items, "tid")).collect()}
     assert got[1.0] == 3
+
+
+def test_all_matches_are_not_stopped_early(spark, inputs):
+    """With k = None the planner's choice gives what the scored lookup gives."""
+    from refmatch.plans.planner import lookup
+
+    all_store = L.Store.build(R.docref(spark, DATA), MatchSpec(k=None, c=0.3)).saved()
+    got, want = (rows(f(inputs, all_store), "input_id", "rnk", "tid", "similarity") for f in (lookup, L.score_lookup))
+    assert got == want and max(r[1] for r in got) > 1
