@@ -268,7 +268,18 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 def distinct_docs(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """docs without all but one document of each group; all columns stay. Rows that repeat a doc_id leave one row."""
-    gone = groups(docs, k, num, den).filter(~F.col("kept")).select(F.col("doc_id").alias("__gone")).distinct()
-    left = docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
-    return left.filter("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(left.filter("doc_id is null"))
+    """docs without all but one document of each group; all columns stay.
+
+    Rows of one doc_id with different texts are judged each by its own text;
+    rows that agree in doc_id and text leave one row, those without doc_id stay.
+    """
+    named = docs.filter("doc_id is not null")
+    if named.groupBy("doc_id").agg(F.count(F.lit(1)).alias("__n")).filter("__n > 1").isEmpty():
+        gone = groups(docs, k, num, den).filter(~F.col("kept")).select(F.col("doc_id").alias("__gone"))
+        return docs.join(gone, F.col("doc_id") == F.col("__gone"), "left_anti")
+    # Numbers in the order of doc_id stand for the rows, so that the least doc_id of a group stays here too.
+    rows = named.dropDuplicates(["doc_id", "text"]).unionByName(docs.filter("doc_id is null"))
+    rows = written(rows.orderBy("doc_id", "text").withColumn("__row", F.monotonically_increasing_id()), "numbered")
+    own = F.when(F.col("doc_id").isNotNull(), F.col("__row")).alias("doc_id")
+    gone = groups(rows.select(own, "text"), k, num, den).filter(~F.col("kept")).select(F.col("doc_id").alias("__gone"))
+    return rows.join(gone, F.col("__row") == F.col("__gone"), "left_anti").select(*docs.columns)

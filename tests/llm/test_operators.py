@@ -112,6 +112,16 @@ def test_near_dedup_brute_force(spark):
     assert sorted(kept.select("doc_id").toPandas().doc_id.fillna(-1).tolist()) == [-1, 1, 5]
 
 
+def test_distinct_docs_judges_texts_of_one_id_apart(spark):
+    """Of rows that share a doc_id, only those whose own text is a copy go."""
+    r = random.Random(5)
+    a, b, c = (" ".join(f"{p}{r.randrange(1000)}" for _ in range(60)) for p in "abc")
+    docs = table(spark, [a, b, a + " end", c, c, b, None, a, "", None], [1, 2, 2, 2, 2, 3, 4, None, 4, 4])
+    got = Counter((x["doc_id"], x["text"]) for x in neardup.distinct_docs(docs).collect())
+    assert got == Counter([(1, a), (2, b), (2, c), (4, None), (4, ""), (None, a)])
+    assert neardup.distinct_docs(docs).columns == docs.columns
+
+
 def test_min_max_signature_estimates_similarity():
     r = np.random.default_rng(1)
     a = np.unique(r.integers(0, 2**63, 400, dtype=np.uint64))
