@@ -5,7 +5,9 @@ counts of the characters in it are updated by the one that enters and the one
 that leaves, and with them the sum of c*log2(c), kept in whole millionths so
 that every engine decides alike. A window counts as hot when its entropy
 reaches the threshold of the candidate's character class; candidates on the
-allow-list, and those that touch a pattern's span, are suppressed.
+allow-list, and those that touch a pattern's span, are suppressed. That is the
+scan of op1, as its SQL states it; redact instead cuts a pattern's spans and the
+allow-list's words out of the text first, and judges what remains.
 
 Null and empty texts have no spans. Rows are judged one by one: repeated rows,
 null ids and other columns change nothing.
@@ -14,6 +16,7 @@ null ids and other columns change nothing.
 from __future__ import annotations
 
 import math
+import re
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -45,6 +48,10 @@ ALLOWED = (
 )
 
 
+#: The words of ALLOWED that stand anywhere in a candidate.
+ALLOWED_WORDS = tuple(w for p in ALLOWED if not p.startswith("^") for w in p.split("|"))
+
+
 def millionths(c: int) -> int:
     """c*log2(c) in whole millionths."""
     return round(c * math.log2(c) * 1e6) if c > 1 else 0
@@ -119,14 +126,31 @@ def _kind(spans: Column, number: int) -> Column:
     return F.transform(spans, lambda s: F.struct(s["start"].alias("start"), F.lit(number).alias("kind"), s["end"].alias("end")))
 
 
-def scan(docs: DataFrame, text: str = "text", name: str = "secret_spans") -> DataFrame:
+def blanked(text: Column, base: Column) -> Column:
+    """text with the spans of base and the allow-list's words as blanks, as long as before."""
+
+    def step(acc: Column, s: Column) -> Column:
+        at = F.greatest(acc["at"], s["start"])
+        end = F.greatest(at, s["end"])
+        return F.struct(end.alias("at"), F.concat(acc["out"], text.substr(acc["at"] + 1, at - acc["at"]), F.repeat(F.lit(" "), end - at)).alias("out"))
+
+    done = F.aggregate(base, F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step)
+    out = F.when(F.size(base) > 0, F.concat(done["out"], text.substr(done["at"] + 1, F.length(text)))).otherwise(text)
+    for words in ALLOWED_WORDS:
+        size = len(re.sub(r"\[(.).\]", r"\1", words))
+        out = F.regexp_replace(out, words, " " * size)
+    return out
+
+
+def scan(docs: DataFrame, text: str = "text", name: str = "secret_spans", cut: bool = False) -> DataFrame:
     """All rows and columns of docs with a column of spans: array of (start, kind number, end), sorted.
 
-    Kind numbers follow KINDS.
+    Kind numbers follow KINDS. With cut, candidates are what is left of the text
+    without the patterns' spans and the allow-list's words.
     """
     t = "__scan_text"
     df = docs.withColumn(t, F.coalesce(F.col(text), F.lit("")))
-    for key, pattern in (("assign", ASSIGN), ("access", ACCESS), ("hex", HEX), ("cand", CANDIDATE)):
+    for key, pattern in (("assign", ASSIGN), ("access", ACCESS), ("hex", HEX)):
         df = df.withColumn(f"__{key}_hits", F.regexp_extract_all(F.col(t), F.lit(pattern), F.lit(0)))
     value = F.regexp_extract_all(F.col(t), F.lit(ASSIGN), F.lit(2))
     long_enough = F.when(F.size("__assign_hits") > 0, F.transform(value, lambda v: F.length(v) >= LEAST_VALUE))
@@ -134,14 +158,19 @@ def scan(docs: DataFrame, text: str = "text", name: str = "secret_spans") -> Dat
     assign = F.filter(F.zip_with(assign, F.coalesce(long_enough, F.expr("cast(array() as array<boolean>)")), lambda s, ok: F.when(ok, s)), lambda s: s.isNotNull())
     base = F.array_sort(F.concat(_kind(assign, 0), _kind(spans_of(F.col(t), ACCESS, F.col("__access_hits")), 1), _kind(spans_of(F.col(t), HEX, F.col("__hex_hits")), 2)))
     df = df.withColumn("__base", base)
+    rest = t
+    if cut:
+        rest = "__scan_rest"
+        df = df.withColumn(rest, blanked(F.col(t), F.col("__base")))
+    df = df.withColumn("__cand_hits", F.regexp_extract_all(F.col(rest), F.lit(CANDIDATE), F.lit(0)))
     worth = F.exists(F.col("__cand_hits"), lambda c: c.rlike("[0-9]"))
     none = F.expr("cast(array() as array<struct<start:int,end:int,hit:string>>)")
-    df = df.withColumn("__cand", F.when(worth, F.filter(spans_of(F.col(t), CANDIDATE, F.col("__cand_hits")), lambda s: s["hit"].rlike("[0-9]"))).otherwise(none))
+    df = df.withColumn("__cand", F.when(worth, F.filter(spans_of(F.col(rest), CANDIDATE, F.col("__cand_hits")), lambda s: s["hit"].rlike("[0-9]"))).otherwise(none))
     clear = F.filter(F.col("__cand"), lambda c: ~F.exists(F.col("__base"), lambda b: (b["start"] < c["end"]) & (c["start"] < b["end"])))
     hot = F.filter(F.transform(clear, lambda c: F.struct(c["start"].alias("at"), hot_span(c["hit"]).alias("h"))), lambda c: c["h"]["first"].isNotNull())
     added = F.transform(hot, lambda c: F.struct((c["at"] + c["h"]["first"]).alias("start"), F.lit(3).alias("kind"), (c["at"] + c["h"]["last"]).alias("end")))
     df = df.withColumn(name, F.array_sort(F.concat(F.col("__base"), added)))
-    return df.drop(t, "__assign_hits", "__access_hits", "__hex_hits", "__cand_hits", "__base", "__cand")
+    return df.drop(t, "__scan_rest", "__assign_hits", "__access_hits", "__hex_hits", "__cand_hits", "__base", "__cand")
 
 
 def joined(spans: Column) -> Column:
@@ -160,7 +189,7 @@ def digest(docs: DataFrame) -> DataFrame:
 
 def redact(docs: DataFrame, text: str = "text", mark: str = "[REDACTED]") -> DataFrame:
     """docs with every span (overlapping ones joined) replaced by mark; a null text stays null, a text without spans is untouched."""
-    df = scan(docs, text, "__spans")
+    df = scan(docs, text, "__spans", cut=True)
 
     def step(acc: Column, s: Column) -> Column:
         fresh = s["start"] >= acc["at"]

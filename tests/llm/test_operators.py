@@ -78,6 +78,15 @@ def test_secrets_brute_force(spark):
     assert clean[5] is None and clean[4] == texts[4] and key not in clean[3] and clean[3].startswith("see [REDACTED] and ")
 
 
+def test_redaction_leaves_no_secret_beside_a_pattern_or_word(spark):
+    """A key joined to an access key id, or in a path beside an allowed word, is replaced; the words stay."""
+    key = "aB3xK9mQ2vR7tY5wZ1nPc4D8eF6gH0jL"
+    texts = [f"AKIA{'Z' * 16}/{key} end", f"AKIA{'Z' * 16}_{key}", f"\u00e9 config/example/{key}", f"{key}/0123456789", "docs/example/plain/0123456789", f"config/{key}"]
+    got = {r["doc_id"]: r["text"] for r in secrets.redact(table(spark, texts)).collect()}
+    assert all(key not in t for t in got.values()) and "AKIA" not in got[0] + got[1]
+    assert got[0].endswith(" end") and got[2].startswith("\u00e9 config/example") and got[3].endswith("0123456789") and got[4] == texts[4]
+
+
 def test_near_dedup_brute_force(spark):
     r = random.Random(3)
     base = [r.choice("abcdefgh") * r.randint(1, 6) for _ in range(200)]
