@@ -7,6 +7,13 @@ reader takes the end of the file, parses the end record and the ZIP64 ones, the
 central directory with its ZIP64 extras and the members' local headers, and
 then reads the index and each record by its byte range.
 
+A record goes to the open package as soon as it is made, and the reader gives
+payloads on in slices of PAYLOAD_BYTES, so that a task holds one slice of texts
+and one payload, however large a package or well compressed a page is. Which
+record a payload gets is decided on its digest, page_id and a salt alone; pages
+meet that decision dealt by digest and salt, so the copies of one page are
+spread over up to SALTS tasks.
+
 Packages lie in a shared folder and are opened through Arrow's file systems
 (local and shared mounts, HDFS, object stores). Each is written under a name of
 its own attempt and then moved, so a repeated task leaves one whole file.
@@ -25,6 +32,7 @@ import struct
 import uuid
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyarrow import fs
@@ -34,13 +42,18 @@ from pyspark.sql import functions as F
 from refmatch.shipping import map_arrow
 
 from .shared import new_path, written
+from .textcore import steps
 
 LEAST_SHARED = 100
 #: Bytes of records after which a package is closed and another begun.
 PACKAGE_BYTES = 64 << 20
+#: Records of a package at most: its index is held in memory until the archive before it is complete.
+PACKAGE_RECORDS = 1 << 16
 ARCHIVE, INDEX = "archive/data.warc.gz", "indexes/index.cdx"
-#: Bytes of records that the reader asks for at once.
-RANGE_BYTES = 4 << 20
+#: Bytes that the reader asks for at once, and bytes of payload that it gives at once, whatever they were compressed to.
+RANGE_BYTES, PAYLOAD_BYTES = 4 << 20, 8 << 20
+#: Parts that a digest's rows are dealt to, so that no group of equal payloads makes one task.
+SALTS = 1024
 
 
 def _open(uri: str) -> tuple[fs.FileSystem, str]:
@@ -65,66 +78,91 @@ def warc_record(kind: str, uri: str, page_id: int | None, payload: bytes, size:
     return pack.compress("\r\n".join(lines).encode() + b"\r\n\r\n" + body + b"\r\n\r\n") + pack.flush()
 
 
+@dataclass
 class PackageWriter:
-    """A ZIP file of stored members whose sizes are known only at their end: headers always carry ZIP64 fields."""
+    """A ZIP file of stored members that are written piece by piece: sizes and sums follow each member, and stand in the directory. All fields are ZIP64 ones."""
 
-    def __init__(self, stream):  # noqa: ANN001
-        self.out, self.at, self.members = stream, 0, []
+    out: pa.NativeFile
+    at: int = 0
+    members: list[tuple[bytes, int, int, int]] = field(default_factory=list)
 
     def _put(self, data: bytes) -> None:
         self.out.write(data)
         self.at += len(data)
 
-    def member(self, name: str, chunks: list[bytes]) -> None:
-        crc, size = 0, sum(map(len, chunks))
-        for c in chunks:
-            crc = zlib.crc32(c, crc)
-        head, raw = self.at, name.encode()
-        extra = struct.pack("<HHQQ", 1, 16, size, size)
-        self._put(struct.pack("<IHHHHHIIIHH", 0x04034B50, 45, 0x800, 0, 0, 0x21, crc, 0xFFFFFFFF, 0xFFFFFFFF, len(raw), len(extra)) + raw + extra)
-        for c in chunks:
-            self._put(c)
-        self.members.append((raw, crc, size, head))
+    def begin(self, name: str) -> None:
+        raw = name.encode()
+        extra = struct.pack("<HHQQ", 1, 16, 0, 0)
+        self.members.append((raw, 0, 0, self.at))
+        # Bit 3 says that a descriptor behind the data has what is not known yet.
+        self._put(struct.pack("<IHHHHHIIIHH", 0x04034B50, 45, 0x808, 0, 0, 0x21, 0, 0xFFFFFFFF, 0xFFFFFFFF, len(raw), len(extra)) + raw + extra)
+
+    def add(self, data: bytes) -> None:
+        raw, crc, size, head = self.members[-1]
+        self._put(data)
+        self.members[-1] = (raw, zlib.crc32(data, crc), size + len(data), head)
+
+    def end(self) -> None:
+        _, crc, size, _ = self.members[-1]
+        self._put(struct.pack("<IIQQ", 0x08074B50, crc, size, size))
 
     def close(self) -> None:
         start = self.at
         for raw, crc, size, head in self.members:
             extra = struct.pack("<HHQQQ", 1, 24, size, size, head)
-            self._put(struct.pack("<IHHHHHHIIIHHHHHII", 0x02014B50, 45, 45, 0x800, 0, 0, 0x21, crc, 0xFFFFFFFF, 0xFFFFFFFF, len(raw), len(extra), 0, 0, 0, 0, 0xFFFFFFFF) + raw + extra)
+            self._put(struct.pack("<IHHHHHHIIIHHHHHII", 0x02014B50, 45, 45, 0x808, 0, 0, 0x21, crc, 0xFFFFFFFF, 0xFFFFFFFF, len(raw), len(extra), 0, 0, 0, 0, 0xFFFFFFFF) + raw + extra)
         end, n = self.at, len(self.members)
         self._put(struct.pack("<IQHHIIQQQQ", 0x06064B50, 44, 45, 45, 0, 0, n, n, end - start, start))
         self._put(struct.pack("<IIQI", 0x07064B50, 0, end, 1))
         self._put(struct.pack("<IHHHHIIH", 0x06054B50, 0, 0, 0xFFFF, 0xFFFF, 0xFFFFFFFF, 0xFFFFFFFF, 0))
 
 
-def write_packages(pages: DataFrame, folder: str, package_bytes: int = PACKAGE_BYTES) -> DataFrame:
+class _Package:
+    """A package that is being written under a name of its own attempt."""
+
+    def __init__(self, folder: str):
+        self.folder = folder
+        self.system, path = _open(folder)
+        self.system.create_dir(path, recursive=True)
+        self.path = f"{path}/{uuid.uuid4().hex}"
+        self.stream = self.system.open_output_stream(f"{self.path}.part")
+        self.zip, self.index, self.size = PackageWriter(self.stream), [], 0
+        self.zip.begin(ARCHIVE)
+
+    def add(self, record: bytes, line: dict) -> None:
+        self.index.append(json.dumps(line | {"offset": self.size, "length": len(record)}))
+        self.zip.add(record)
+        self.size += len(record)
+
+    def close(self) -> pa.RecordBatch:
+        self.zip.end()
+        self.zip.begin(INDEX)
+        for i in range(0, len(self.index), 4096):
+            self.zip.add(("\n" if i else "").encode() + "\n".join(self.index[i : i + 4096]).encode())
+        self.zip.end()
+        self.zip.close()
+        self.stream.close()
+        self.system.move(f"{self.path}.part", f"{self.path}.zip")
+        name = f"{self.folder}/{self.path.rpartition('/')[2]}.zip"
+        return pa.RecordBatch.from_arrays([pa.array([name]), pa.array([len(self.index)], pa.int64())], names=["package", "n_records"])
+
+
+def write_packages(pages: DataFrame, folder: str, package_bytes: int = PACKAGE_BYTES, package_records: int = PACKAGE_RECORDS) -> DataFrame:
     """Writes page_id, url, html, size, digest, kind, refers_to into packages under folder; rows (package, n_records)."""
 
-    def close(records: list[bytes], index: list[str]) -> pa.RecordBatch:
-        system, path = _open(folder)
-        system.create_dir(path, recursive=True)
-        name = f"{path}/{uuid.uuid4().hex}"
-        with system.open_output_stream(f"{name}.part") as stream:
-            zip_ = PackageWriter(stream)
-            zip_.member(ARCHIVE, records)
-            zip_.member(INDEX, ["\n".join(index).encode()])
-            zip_.close()
-        system.move(f"{name}.part", f"{name}.zip")
-        return pa.RecordBatch.from_arrays([pa.array([f"{folder}/{name.rpartition('/')[2]}.zip"]), pa.array([len(records)], pa.int64())], names=["package", "n_records"])
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        records, index, at = [], [], 0
+        open_: _Package | None = None
         for batch in batches:
-            for page_id, url, html, size, digest, kind, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                one = warc_record(kind, url or "", page_id, (html or "").encode(), size, digest, refers)
-                index.append(json.dumps({"url": url, "offset": at, "length": len(one), "digest": f"sha256:{digest}", "page_id": page_id}))
-                records.append(one)
-                at += len(one)
-                if at >= package_bytes:
-                    yield close(records, index)
-                    records, index, at = [], [], 0
-        if records:
-            yield close(records, index)
+            for part in steps(batch, "html"):
+                for page_id, url, html, size, digest, kind, refers in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                    open_ = open_ or _Package(folder)
+                    record = warc_record(kind, url or "", page_id, (html or "").encode(), size, digest, refers)
+                    open_.add(record, {"url": url, "digest": f"sha256:{digest}", "page_id": page_id, "size": size if kind == "response" else 0})
+                    if open_.size >= package_bytes or len(open_.index) >= package_records:
+                        yield open_.close()
+                        open_ = None
+        if open_:
+            yield open_.close()
 
     return map_arrow(pages.select("page_id", "url", "html", "size", "digest", "kind", "refers_to"), run, "package string, n_records long")
 
@@ -200,11 +238,12 @@ def read_packages(packages: DataFrame) -> DataFrame:
                     at, size = found[INDEX]
                     source.seek(at)
                     index = [json.loads(line) for line in source.read(size).decode().split("\n")]
-                    base, out, i = found[ARCHIVE][0], [], 0
+                    base, i = found[ARCHIVE][0], 0
                     while i < len(index):
-                        # Neighbouring records of one range are asked for together.
-                        j, first = i + 1, index[i]["offset"]
-                        while j < len(index) and index[j]["offset"] + index[j]["length"] - first <= RANGE_BYTES:
+                        # Neighbouring records are asked for together, as far as their bytes and their payloads keep within bounds.
+                        j, first, payloads, out = i + 1, index[i]["offset"], index[i]["size"], []
+                        while j < len(index) and index[j]["offset"] + index[j]["length"] - first <= RANGE_BYTES and payloads + index[j]["size"] <= PAYLOAD_BYTES:
+                            payloads += index[j]["size"]
                             j += 1
                         source.seek(base + first)
                         block = source.read(index[j - 1]["offset"] + index[j - 1]["length"] - first)
@@ -214,17 +253,25 @@ def read_packages(packages: DataFrame) -> DataFrame:
                             page, refers = fields.get("X-Page-Id"), fields.get("X-Refers-To-Page-Id")
                             out.append((int(page) if page else None, line["url"], fields["WARC-Type"], fields["WARC-Payload-Digest"].removeprefix("sha256:"), int(fields["X-Payload-Length"]), int(refers) if refers else None, payload))
                         yield rows(out)
-                        out, i = [], j
+                        i = j
 
     return map_arrow(packages.select("package"), run, "page_id long, url string, kind string, digest string, size long, refers_to long, payload binary")
 
 
 def with_kinds(pages: DataFrame) -> DataFrame:
-    """page_id, url, html with size, digest, kind and refers_to. Only digests that several rows share take part in the join."""
+    """page_id, url, html with size, digest, kind and refers_to.
+
+    Counts and least ids are gathered by digest and salt, then by digest; the
+    outcome goes back to the parts that have rows, so that no step before the
+    join with the pages moves a text, and none has all rows of one payload.
+    """
     html = F.coalesce("html", F.lit(""))
-    rows = pages.select("page_id", "url", html.alias("html"), F.octet_length(html).cast("long").alias("size"), F.sha2(html, 256).alias("digest"))
-    shared = rows.filter(F.col("size") >= LEAST_SHARED).groupBy("digest").agg(F.count(F.lit(1)).alias("__n"), F.min("page_id").alias("__first")).filter("__n > 1 and __first is not null").select(F.col("digest").alias("__digest"), "__first")
-    out = rows.join(shared, F.col("digest") == F.col("__digest"), "left")
+    salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")
+    rows = pages.select("page_id", "url", html.alias("html"), F.octet_length(html).cast("long").alias("size"), F.sha2(html, 256).alias("digest"), salt.alias("salt"))
+    parts = rows.filter(F.col("size") >= LEAST_SHARED).groupBy("digest", "salt").agg(F.count(F.lit(1)).alias("__n"), F.min("page_id").alias("__least"))
+    shared = parts.groupBy("digest").agg(F.sum("__n").alias("__n"), F.min("__least").alias("__first")).filter("__n > 1 and __first is not null").select(F.col("digest").alias("__d"), "__first")
+    known = parts.join(shared, F.col("digest") == F.col("__d")).select(F.col("digest").alias("__digest"), F.col("salt").alias("__salt"), "__first")
+    out = rows.join(known, (F.col("digest") == F.col("__digest")) & (F.col("salt") == F.col("__salt")), "left")
     revisit = F.coalesce(~F.col("page_id").eqNullSafe(F.col("__first")), F.lit(False)) & F.col("__first").isNotNull()
     return out.select("page_id", "url", F.when(revisit, "").otherwise(F.col("html")).alias("html"), "size", "digest", F.when(revisit, "revisit").otherwise("response").alias("kind"), F.when(revisit, F.col("__first")).alias("refers_to"))
 

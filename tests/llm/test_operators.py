@@ -382,3 +382,12 @@ def test_pipeline_stages(spark):
             taken = {r["doc_id"]: r["taken"] / max(r["size"], 1) for r in mixing.digest(before).collect()}
             drawn = Counter(r["doc_id"] for r in at.select("doc_id").collect())
             assert all(drawn.get(i, 0) == t for i, t in taken.items() if t)
+
+
+def test_packages_of_many_copies_and_a_page_that_packs_well(spark):
+    copy, long = "<html>" + "c" * 150, "ab" * 2_000_000
+    pages = spark.createDataFrame([*((i, f"http://h/{i}", copy) for i in range(3000)), (9000, "u", long), (9001, "u", long + "!")], "page_id long, url string, html string")
+    got = {g["page_id"]: g for g in warczip.digest(pages).collect()}
+    assert len(got) == 3002
+    assert Counter(g["refers_to"] for i, g in got.items() if 0 < i < 3000) == {0: 2999} and got[0]["record_type"] == "response"
+    assert [got[i]["payload_digest"] for i in (9000, 9001)] == [hashlib.sha256(t.encode()).hexdigest() for t in (long, long + "!")]
