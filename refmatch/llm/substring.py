@@ -4,14 +4,17 @@ A window is SIZE consecutive words. Its minimiser is the least fingerprint of
 the PART-word pieces in it; consecutive windows with one minimiser travel as
 one string (a super-k-mer) to the minimiser's bucket, packed with others into a
 compressed block, so that equal windows meet and text is shipped about three
-times instead of SIZE times. A bucket sorts the 128-bit fingerprints of its
-windows and notes the least doc_id of each; windows that a smaller doc_id has
-are sent back, packed, to the document's partition, where the words that they
-cover go.
-
-A bucket of more than BUCKET_WINDOWS windows (a passage that a large part of the
-documents has) is worked on in two passes over a spooled file, keeping one
-entry for each distinct window.
+times instead of SIZE times. A bucket sorts its windows by a fingerprint and
+compares those that agree in it word for word, every word under a code that no
+other word has, so windows are equal if and only if their words are. Windows
+that a smaller doc_id has are sent back, packed, to the document's partition,
+where the words that they cover go.
+
+Partitions and buckets are as many as the size of the input asks for. A bucket
+is worked on in chunks of BUCKET_WINDOWS windows as they arrive; between chunks
+it holds one entry for each distinct window, with the places of the least
+doc_id so far, which go if a smaller one turns up. So a passage that a large
+part of the documents has costs its bucket time for each of them, but no memory.
 
 Null texts have no words. Rows with a null doc_id have no place in the order of
 ids: they keep all their words and take none from others. Equal rows stay as
@@ -20,8 +23,8 @@ they are; rows of one doc_id with different texts are judged apart.
 
 from __future__ import annotations
 
+import math
 import struct
-import tempfile
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -32,13 +35,15 @@ from pyspark.sql import functions as F
 
 from refmatch.shipping import map_arrow
 
-from .textcore import U64, split_words, steps, text_bytes, windows
+from .textcore import U64, Words, mix64, split_words, steps, text_bytes, windows
 
 SIZE = 13
 PART = 3
 #: Text whose super-k-mers are packed together before they are sent.
 FLUSH_BYTES = 4 << 20
 BUCKET_WINDOWS = 2_000_000
+#: Bytes of input, as the plan estimates them, that a partition and a bucket are meant for.
+PART_BYTES, BUCKET_BYTES = 128 << 20, 16 << 20
 _INTS = np.dtype(np.int64)
 
 
@@ -112,115 +117,140 @@ def _map_side(n_buckets: int, size: int, part: int) -> Callable:
     return run
 
 
-class _Windows:
-    """Fingerprints and doc_ids of the windows of some blocks."""
-
-    def __init__(self, blocks: list[bytes], size: int):
-        heads: list[list[np.ndarray]] = []
-        prints: list[list[np.ndarray]] = [[], []]
-        for b in blocks:
-            arrays, text = _unpack(b)
-            heads.append(arrays)
-            w = split_words([text])
-            at = window_places(np.concatenate([[0], np.cumsum(arrays[3] + size - 1)]), size)
-            for i, own in enumerate(prints):
-                own.append(windows(w.hashes(i), size)[at])
-        self.ids, self.marks, self.place, self.count = (np.concatenate([h[i] for h in heads]) for i in range(4))
-        self.one, self.two = (np.concatenate(own) for own in prints)
-        self.doc = np.repeat(self.ids, self.count)
-
-    def least(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Distinct windows by (one, two), their least doc_ids, and each window's number among them."""
-        order = np.argsort(self.one)
-        a, b = self.one[order], self.two[order]
-        fresh = np.ones(len(a), dtype=bool)
-        fresh[1:] = a[1:] != a[:-1]
-        if ((b[1:] != b[:-1]) & ~fresh[1:]).any():
-            order = np.lexsort((self.two, self.one))
-            a, b = self.one[order], self.two[order]
-            fresh[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+def word_codes(w: Words, numbers: dict[bytes, int]) -> np.ndarray:
+    """A number for each word that no other word has: short words by their bytes and length, longer ones as numbers gives them out."""
+    size = w.ends - w.starts
+    raw = w.padded()
+    wide = np.ndarray((len(w.data),), dtype="<u8", buffer=raw, strides=(1,))
+    small = np.minimum(size, 7).astype(U64)
+    out = (wide[w.starts] & ((U64(1) << (small * U64(8))) - U64(1))) | (small << U64(56))
+    long = np.flatnonzero(size > 7)
+    out[long] = [numbers.setdefault(raw[a:b], len(numbers)) for a, b in zip(w.starts[long].tolist(), w.ends[long].tolist(), strict=True)]
+    out[long] |= U64(0xFF << 56)
+    return out
+
+
+def _sorted(fp: np.ndarray, word: Callable[[int, np.ndarray], np.ndarray], size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Order that brings equal windows together, and where in it another window begins. word(k, rows) gives the k-th words of windows."""
+    order = np.argsort(fp, kind="stable")
+    for keys in (None, range(size)):
+        if keys is not None:  # unlike windows under one fingerprint: by the words themselves
+            order = np.lexsort((*(word(k, np.arange(len(fp))) for k in keys), fp))
+        fresh = np.ones(len(fp), dtype=bool)
+        fresh[1:] = fp[order[1:]] != fp[order[:-1]]
+        alike = np.flatnonzero(~fresh)
+        unlike = np.zeros(len(alike), dtype=bool)
+        for k in range(size):
+            unlike |= word(k, order[alike]) != word(k, order[alike - 1])
+        if not unlike.any():
+            break
+        fresh[alike[unlike]] = True
+    return order, fresh
+
+
+class _Chunk:
+    """Windows of some blocks: fingerprint, words, doc_id, mark of the text and first word of each."""
+
+    def __init__(self, blocks: list[bytes], size: int, numbers: dict[bytes, int]):
+        heads, texts = zip(*map(_unpack, blocks), strict=True)
+        ids, marks, place, count = (np.concatenate([h[i] for h in heads]) for i in range(4))
+        w = split_words(list(texts))
+        self.size, self.codes = size, word_codes(w, numbers)
+        self.at = window_places(np.concatenate([[0], np.cumsum(count + size - 1)]), size)
+        self.fp = windows(mix64(self.codes), size)[self.at]
+        self.doc, self.mark = np.repeat(ids, count), np.repeat(marks, count)
+        self.place = np.arange(len(self.at)) + np.repeat(place - (np.cumsum(count) - count), count)
+
+    def word(self, k: int, rows: np.ndarray) -> np.ndarray:
+        return self.codes[self.at[rows] + k]
+
+    def distinct(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """A window of each kind, the least doc_id of the kind, and each window's kind."""
+        order, fresh = _sorted(self.fp, self.word, self.size)
         heads = np.flatnonzero(fresh)
-        number = np.empty(len(a), dtype=np.int64)
+        kind = np.empty(len(order), dtype=np.int64)
+        kind[order] = np.cumsum(fresh) - 1
+        return order[heads], np.minimum.reduceat(self.doc[order], heads), kind
+
+
+class _Seen:
+    """Distinct windows of the chunks so far, the least doc_id of each, and where that document has it."""
+
+    def __init__(self, size: int):
+        self.size, none = size, np.zeros(0, dtype=np.int64)
+        self.fp, self.codes, self.least = none.astype(U64), np.zeros((size, 0), dtype=U64), none
+        self.kind, self.mark, self.place = none, none, none
+
+    def add(self, c: _Chunk) -> list[tuple[np.ndarray, ...]]:
+        """Takes in a chunk; gives (doc_id, mark, place) of the windows that are now known to go."""
+        head, least, kind = c.distinct()
+        old = len(self.fp)
+        fp = np.concatenate([self.fp, c.fp[head]])
+        codes = np.concatenate([self.codes, np.stack([c.word(k, head) for k in range(self.size)])], axis=1)
+        order, fresh = _sorted(fp, lambda k, rows: codes[k, rows], self.size)
+        number = np.empty(len(order), dtype=np.int64)
         number[order] = np.cumsum(fresh) - 1
-        return a[heads], b[heads], np.minimum.reduceat(self.doc[order], heads), number
-
-    def gone(self, least_doc: np.ndarray, size: int, n_parts: int) -> Iterator[tuple[int, bytes]]:
-        """Packed word ranges covered by windows that a smaller doc_id has, by partition of the document."""
-        hit = least_doc < self.doc
-        if not hit.any():
-            return
-        owner = np.repeat(np.arange(len(self.count)), self.count)
-        inner = np.arange(len(hit)) - np.repeat(np.cumsum(self.count) - self.count, self.count)
-        at = np.flatnonzero(hit)
-        fresh = np.ones(len(at), dtype=bool)
-        fresh[1:] = (owner[at[1:]] != owner[at[:-1]]) | (at[1:] != at[:-1] + 1)
-        heads = np.flatnonzero(fresh)
-        lens = np.diff(np.append(heads, len(at))) + size - 1
-        own = owner[at[heads]]
-        start = self.place[own] + inner[at[heads]]
-        part = (self.ids[own] ^ self.marks[own]) % n_parts
-        order = np.argsort(part, kind="stable")
-        for rows in np.split(order, np.flatnonzero(np.diff(part[order])) + 1):
-            yield int(part[rows[0]]), _pack([self.ids[own[rows]], self.marks[own[rows]], start[rows], start[rows] + lens[rows]])
-
-
-def _merge(tables: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    one, two, doc = (np.concatenate([t[i] for t in tables]) for i in range(3))
-    order = np.lexsort((two, one))
-    one, two, doc = one[order], two[order], doc[order]
-    heads = np.flatnonzero(np.concatenate([[True], (one[1:] != one[:-1]) | (two[1:] != two[:-1])]))
-    return one[heads], two[heads], np.minimum.reduceat(doc, heads)
+        first = np.flatnonzero(fresh)
+        best = np.minimum.reduceat(np.concatenate([self.least, least])[order], first)
+        had = number[self.kind]  # of the places that are held
+        beaten = best[had] < self.least[self.kind]
+        now = number[old + kind]
+        goes = best[now] < c.doc
+        out = [(self.least[self.kind[beaten]], self.mark[beaten], self.place[beaten]), (c.doc[goes], c.mark[goes], c.place[goes])]
+        self.kind = np.concatenate([had[~beaten], now[~goes]])
+        self.mark, self.place = np.concatenate([self.mark[~beaten], c.mark[~goes]]), np.concatenate([self.place[~beaten], c.place[~goes]])
+        self.fp, self.codes, self.least = fp[order[first]], codes[:, order[first]], best
+        return out
+
+
+def _packed(doc: np.ndarray, mark: np.ndarray, place: np.ndarray, size: int, n_parts: int) -> Iterator[tuple[int, bytes]]:
+    """Word ranges that these windows cover, packed by partition of the document."""
+    if not len(doc):
+        return
+    fresh = np.ones(len(doc), dtype=bool)
+    fresh[1:] = (doc[1:] != doc[:-1]) | (mark[1:] != mark[:-1]) | (place[1:] != place[:-1] + 1)
+    heads = np.flatnonzero(fresh)
+    lens = np.diff(np.append(heads, len(doc))) + size - 1
+    doc, mark, place = doc[heads], mark[heads], place[heads]
+    part = (doc ^ mark) % n_parts
+    order = np.argsort(part, kind="stable")
+    for rows in np.split(order, np.flatnonzero(np.diff(part[order])) + 1):
+        yield int(part[rows[0]]), _pack([doc[rows], mark[rows], place[rows], place[rows] + lens[rows]])
 
 
 def _bucket_side(n_parts: int, size: int, most: int) -> Callable:
+    """Blocks come with those of a bucket together."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        with tempfile.TemporaryFile() as spool:
-            lens, table, waiting, held = [], None, [], 0
-            last: tuple | None = None
-
-            def flush() -> None:
-                nonlocal table, waiting, held, last
-                if waiting:
-                    w = _Windows(waiting, size)
-                    one, two, doc, number = w.least()
-                    last = (w, doc[number])
-                    table = (one, two, doc) if table is None else _merge([table, (one, two, doc)])
-                    lens.append(len(waiting))
-                    waiting, held = [], 0
-
-            chunks: list[list[int]] = [[]]
-            for batch in batches:
-                for block in batch.column(1).to_pylist():
-                    spool.write(block)
-                    chunks[-1].append(len(block))
-                    waiting.append(block)
-                    held += len(block)
-                    # About seven compressed bytes a window.
-                    if held > 7 * most:
-                        flush()
-                        chunks.append([])
-            flush()
-            if table is None:
-                return
-            if len(lens) == 1:
-                done = [last]
-            else:
-                spool.seek(0)
-                last = None
-
-                def again() -> Iterator[tuple]:
-                    for chunk in chunks:
-                        if chunk:
-                            w = _Windows([spool.read(n) for n in chunk], size)
-                            at = np.searchsorted(table[0], w.one)
-                            while (wrong := np.flatnonzero(table[1][at] != w.two)).size:
-                                at[wrong] += 1
-                            yield w, table[2][at]
-
-                done = again()
-            for w, doc in done:
-                for part, block in w.gone(doc, size, n_parts):
-                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([block], pa.binary())], names=["part", "block"])
+        at: int | None = None
+        waiting: list[bytes] = []
+        held, numbers, seen = 0, {}, None
+
+        def gone(last: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal waiting, held, seen
+            if waiting:
+                chunk, waiting, held = _Chunk(waiting, size, numbers), [], 0
+                if last and seen is None:
+                    _, least, kind = chunk.distinct()
+                    goes = least[kind] < chunk.doc
+                    found = [(chunk.doc[goes], chunk.mark[goes], chunk.place[goes])]
+                else:
+                    seen = seen or _Seen(size)
+                    found = seen.add(chunk)
+                for rows in found:
+                    for part, block in _packed(*rows, size, n_parts):
+                        yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([block], pa.binary())], names=["part", "block"])
+
+        for batch in batches:
+            for bucket, block in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if bucket != at:
+                    yield from gone(True)
+                    at, numbers, seen = bucket, {}, None
+                elif held > 7 * most:  # about seven compressed bytes a window
+                    yield from gone(False)
+                waiting.append(block)
+                held += len(block)
+        yield from gone(True)
 
     return run
 
@@ -251,13 +281,22 @@ def _kept_side(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64()), pa.array(out[3], pa.string())], names=["doc_id", "n_words", "n_removed", "kept"])
 
 
+def _input_bytes(docs: DataFrame) -> int:
+    """Size of the tables that docs are read from; 0 for those of unknown size, as rows of the driver have."""
+    leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = (int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
+    return sum(n for n in sizes if n < 1 << 60)
+
+
 def remove_repeats(docs: DataFrame, size: int = SIZE, part: int = PART, n_buckets: int | None = None, bucket_windows: int = BUCKET_WINDOWS) -> DataFrame:
     """doc_id, n_words, n_removed and kept (the words that stay, joined by one space) of every row of docs."""
-    spark = docs.sparkSession
-    n = n_buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
     named = docs.select("doc_id", F.xxhash64("text").bitwiseAND(0x7FFFFFFF).alias("mark"), "text")
-    blocks = map_arrow(named.filter("doc_id is not null and text is not null"), _map_side(n, size, part), "bucket int, block binary")
-    gone = map_arrow(blocks.repartitionById(n, F.col("bucket")), _bucket_side(n, size, bucket_windows), "part int, block binary")
+    total = _input_bytes(docs.select("doc_id", "text"))
+    n = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(math.ceil(total / PART_BYTES), 1 << 20))
+    buckets = n_buckets or n * min(max(1, math.ceil(total / n / BUCKET_BYTES)), 1 << 10)
+    blocks = map_arrow(named.filter("doc_id is not null and text is not null"), _map_side(buckets, size, part), "bucket int, block binary")
+    dealt = blocks.repartitionById(n, F.pmod(F.col("bucket"), F.lit(n)))
+    gone = map_arrow(dealt if buckets <= n else dealt.sortWithinPartitions("bucket"), _bucket_side(n, size, bucket_windows), "part int, block binary")
     to = F.coalesce(F.pmod(F.col("doc_id").bitwiseXOR(F.col("mark")), F.lit(n)), F.pmod(F.col("mark"), F.lit(n))).cast("int")
     rows = named.select(to.alias("part"), F.lit(1).alias("role"), "doc_id", "mark", F.coalesce("text", F.lit("")).alias("text"), F.lit(None).cast("binary").alias("block"))
     ranges = gone.select("part", F.lit(0).alias("role"), F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("long").alias("mark"), F.lit("").alias("text"), "block")

@@ -7,6 +7,7 @@ splitting equals code-point splitting.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -17,8 +18,11 @@ import pyarrow.compute as pc
 U64 = np.uint64
 #: Bytes of text that one step works on; a longer text makes a step of its own.
 STEP_BYTES = 1 << 20
-_BASES = (0x9E3779B97F4A7C15 | 1, 0xD6E8FEB86659FD93 | 1)
-_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+#: Seeds of the families of word fingerprints.
+_SEEDS = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
+#: Words above this length are hashed one by one, so that one of them does not make many rounds for all.
+LONG_WORD = 256
+_HEADS = np.array([(1 << (8 * n)) - 1 for n in range(9)], dtype=U64)
 
 
 def _lut(word: np.ndarray) -> np.ndarray:
@@ -43,19 +47,6 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _power_tables(n: int, which: int) -> tuple[np.ndarray, np.ndarray]:
-    have = _powers.get(which)
-    if have is None or len(have[0]) < n:
-        n = max(n, STEP_BYTES + (1 << 17))
-        out = []
-        for base in (_BASES[which], pow(_BASES[which], -1, 1 << 64)):
-            steps = np.full(n, base, dtype=U64)
-            steps[0] = 1
-            out.append(np.multiply.accumulate(steps))
-        have = _powers[which] = (out[0], out[1])
-    return have
-
-
 @dataclass
 class Words:
     """Words of a block of texts: byte spans in data; bounds[d]:bounds[d+1] are those of text d."""
@@ -73,20 +64,31 @@ class Words:
         return np.repeat(np.arange(len(self.bounds) - 1), self.counts)
 
     def hashes(self, which: int = 0) -> np.ndarray:
-        """A 64-bit fingerprint of each word; which picks one of two independent families."""
-        out = np.empty(len(self.starts), dtype=U64)
-        # Word by word within stretches of bounded length, so that the tables of powers stay small.
-        cuts = np.unique(np.append(np.searchsorted(self.starts, np.arange(0, len(self.data), STEP_BYTES)), len(self.starts)))
-        for i, j in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
-            first, last = int(self.starts[i]), int(self.ends[j - 1])
-            n = last - first
-            power, inverse = _power_tables(n, which)
-            acc = np.zeros(n + 1, dtype=U64)
-            np.cumsum((self.data[first:last].astype(U64) + U64(1)) * power[:n], out=acc[1:])
-            starts, ends = self.starts[i:j] - first, self.ends[i:j] - first
-            out[i:j] = mix64((acc[ends] - acc[starts]) * inverse[starts] + (ends - starts).astype(U64) * U64(0x9FB21C651E98DF25))
+        """A 64-bit fingerprint of each word; which picks one of two families.
+
+        A word is taken in eight bytes at a time, each mixed into what came
+        before by a bijection that is not linear: words of up to eight bytes
+        and one length never collide, others only by chance.
+        """
+        size = self.ends - self.starts
+        out = mix64(U64(_SEEDS[which]) + size.astype(U64) * U64(0x9FB21C651E98DF25))
+        # Eight bytes from every place on; the texts are followed by as many zeros.
+        wide = np.ndarray((len(self.data),), dtype="<u8", buffer=self.padded(), strides=(1,))
+        left = np.flatnonzero(size <= LONG_WORD)
+        for at in range(0, LONG_WORD, 8):
+            left = left[size[left] > at]
+            if not len(left):
+                break
+            taken = wide[self.starts[left] + at] & _HEADS[np.minimum(size[left] - at, 8)]
+            out[left] = mix64((out[left] ^ taken) + U64(0xA24BAED4963EE407))
+        for i in np.flatnonzero(size > LONG_WORD).tolist():
+            own = hashlib.blake2b(self.data[self.starts[i] : self.ends[i]].tobytes(), digest_size=8, salt=bytes([which]))
+            out[i] = int.from_bytes(own.digest(), "little")
         return out
 
+    def padded(self) -> bytes:
+        return self.data.tobytes() + bytes(8)
+
 
 def split_words(texts: list[bytes], table: np.ndarray = SPACED, lower: bool = False) -> Words:
     data = np.frombuffer(b" ".join([b"", *texts, b""]), dtype=np.uint8)
@@ -122,7 +124,8 @@ def steps(batch: pa.RecordBatch, text: str = "text", size: int = STEP_BYTES) ->
         at = to
 
 
-_COEF = np.array([pow(0xA24BAED4963EE407, 2 * i + 1, 1 << 64) for i in range(64)], dtype=U64)
+#: Factors of a window's words: unlike one another, not powers of one number, whose sums vanish on some sequences of words.
+_COEF = mix64(np.arange(1, 65, dtype=U64) * U64(0xA24BAED4963EE407)) | U64(1)
 
 
 def windows(hashes: np.ndarray, k: int, salt: int = 0) -> np.ndarray:

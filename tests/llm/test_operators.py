@@ -14,7 +14,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from refmatch.llm import decontam, langid, mixing, neardup, quality, search, secrets, substring, tokens, warczip
+from refmatch.llm import decontam, langid, mixing, neardup, quality, search, secrets, substring, textcore, tokens, warczip
 from refmatch.llm.queries import ORACLES, QUERIES
 from tests.conftest import DATA, same
 
@@ -280,7 +280,7 @@ def test_substrings_brute_force(spark, most):
         n = r.randint(5, 60)
         texts.append("  ".join(own[:at] + shared[:n] + own[at:]))
     texts += [texts[3], "short one", None, "z " * 40]
-    got = by_id(substring.remove_repeats(table(spark, texts), bucket_windows=most))
+    got = by_id(substring.remove_repeats(table(spark, texts).repartition(6), bucket_windows=most, n_buckets=None if most > 50 else 20))
     first, split = {}, [SPACED.findall(t or "") for t in texts]
     for i, w in enumerate(split):
         for p in range(len(w) - 12):
@@ -391,3 +391,36 @@ def test_packages_of_many_copies_and_a_page_that_packs_well(spark):
     assert len(got) == 3002
     assert Counter(g["refers_to"] for i, g in got.items() if 0 < i < 3000) == {0: 2999} and got[0]["record_type"] == "response"
     assert [got[i]["payload_digest"] for i in (9000, 9001)] == [hashlib.sha256(t.encode()).hexdigest() for t in (long, long + "!")]
+
+
+def flipped(n):
+    """Two words of n letters that every polynomial modulo a power of two takes for one, if n is a large power of two."""
+    word = "a"
+    while len(word) < n:
+        word += word.translate({97: 98, 98: 97})
+    return word, word.translate({97: 98, 98: 97})
+
+
+@pytest.mark.parametrize("n", [4, 64, 1024, 4096, 8192])
+def test_words_of_a_pattern_are_told_apart(spark, n):
+    a, b = flipped(n)
+    w = textcore.split_words([a.encode(), b.encode()])
+    assert all(len(set(w.hashes(i).tolist())) == 2 for i in (0, 1)) and len(set(substring.word_codes(w, {}).tolist())) == 2
+    docs = table(spark, [" ".join([a] * 13), " ".join([b] * 13)])
+    assert [r["n_removed"] for r in substring.remove_repeats(docs).collect()] == [0, 0]
+    if n in (64, 4096):
+        assert all(r["kept"] for r in neardup.digest(docs).collect())
+        items = spark.createDataFrame([(1, " ".join([a] * 12))], "item_id long, text string")
+        assert {r["doc_id"]: r["contaminated"] for r in decontam.digest(docs, items).collect()} == {0: True, 1: False}
+        hits = search.search(docs, docs.filter("doc_id = 0").select(F.col("doc_id").alias("query_id"), "text")).collect()
+        assert [r["doc_id"] for r in hits] == [0]
+
+
+def test_windows_under_one_fingerprint_are_compared_by_words(monkeypatch):
+    monkeypatch.setattr(substring, "windows", lambda codes, k: np.zeros(len(codes) - k + 1, dtype=np.uint64))
+    text = "a b c a b c a b d".split()
+    ids = np.zeros(1, dtype=np.int64)
+    chunk = substring._Chunk([substring._pack([ids, ids, ids, ids + 7], " ".join(text).encode())], 3, {})
+    _, _, kind = chunk.distinct()
+    three = [tuple(text[i : i + 3]) for i in range(7)]
+    assert [[x == y for y in kind] for x in kind] == [[x == y for y in three] for x in three]
