@@ -9,7 +9,7 @@ Buckets are never expanded into all pairs. Each class is first compared with
 the heads of its buckets, the classes that meet most others there (of a text
 and its edited copies, as a rule the text itself); links make components. What
 then still lies outside its head's component is compared with all classes under
-that head, in blocks of BLOCK, through differences from the head: with D(x) the
+that head, a block of them with a piece of those at a time, through differences from the head: with D(x) the
 symmetric difference of x and the head, |x & y| follows exactly from |x|, |y|,
 |D(x)|, |D(y)| and |D(x) & D(y)|, and the D of copies are short and share
 little. So any two classes of a bucket end up compared or in one component, and
@@ -40,8 +40,8 @@ from .textcore import U64, mix64, segment_sums, shingle_sets, split_words, steps
 BANDS, ROWS = 28, 4
 #: Classes that one leader is compared with in one chunk.
 CHUNK = 256
-#: Classes outside their head's component that are held in memory at once.
-BLOCK = 4096
+#: Classes outside their head's component that are held in memory at once, at least; more in groups of over BLOCK ** 2 / 64 classes.
+BLOCK = 512
 SKETCH_STEP = 1 << 19
 
 
@@ -182,10 +182,15 @@ def left_over(pairs: DataFrame, label: DataFrame, sets: DataFrame, num: int, den
     under = pairs.join(known, F.col("b") == F.col("__node"), "left").select("a", "b", F.coalesce("__comp", "b").alias("comp"))
     under = under.join(known, F.col("a") == F.col("__node"), "left").select("a", "b", "comp", (F.col("comp") != F.coalesce("__comp", "a")).alias("out"))
     sized = under.groupBy("a").agg(F.sum(F.col("out").cast("long")).alias("__out"), F.count(F.lit(1)).alias("__all")).filter("__out > 0 and __all > 1")
-    under = under.join(sized.withColumnRenamed("a", "__a"), F.col("a") == F.col("__a")).withColumn("blocks", F.ceil(F.col("__out") / BLOCK).cast("int"))
-    held = under.filter("out").select("a", F.pmod(F.xxhash64("b"), F.col("blocks")).cast("int").alias("chunk"), F.lit(1).alias("role"), "b", "comp")
-    spread = under.select("a", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("chunk"), F.lit(2).alias("role"), "b", "comp")
-    heads = under.select("a", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("chunk")).distinct().select("a", "chunk", F.lit(0).alias("role"), F.col("a").alias("b"), F.col("a").alias("comp"))
+    # Held classes in blocks and all classes in pieces of like size: a task has one of each, and no family of copies is one task.
+    size = F.greatest(F.lit(BLOCK), F.ceil(8 * F.sqrt("__all")))
+    sized = sized.select(F.col("a").alias("__a"), F.ceil(F.col("__out") / size).cast("int").alias("blocks"), F.ceil(F.col("__all") / size).cast("int").alias("pieces"))
+    under = written(under.join(sized, F.col("a") == F.col("__a")).select("a", "b", "comp", "out", "blocks", "pieces"), "under")
+    dealt = lambda n, salt: F.pmod(F.xxhash64("b", F.lit(salt)), F.col(n)).cast("int")
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    held = under.filter("out").select("a", "b", "comp", "pieces", dealt("blocks", 1).alias("own"), each("pieces").alias("other")).select("a", (F.col("own") * F.col("pieces") + F.col("other")).alias("chunk"), F.lit(1).alias("role"), "b", "comp")
+    spread = under.select("a", "b", "comp", "pieces", dealt("pieces", 2).alias("own"), each("blocks").alias("other")).select("a", (F.col("other") * F.col("pieces") + F.col("own")).alias("chunk"), F.lit(2).alias("role"), "b", "comp")
+    heads = sized.select(F.col("__a").alias("a"), F.explode(F.sequence(F.lit(0), F.col("blocks") * F.col("pieces") - 1)).alias("chunk"), F.lit(0).alias("role"), F.col("__a").alias("b"), F.col("__a").alias("comp"))
     rows = heads.unionByName(held).unionByName(spread).join(sets, F.col("b") == F.col("node")).select("a", "chunk", "role", "b", "comp", "set")
     rows = rows.repartition("a", "chunk").sortWithinPartitions("a", "chunk", "role")
 
