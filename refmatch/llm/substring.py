@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from refmatch.shipping import map_arrow
 
-from .textcore import U64, Words, mix64, split_words, steps, text_bytes, windows
+from .textcore import STEP_BYTES, U64, Words, mix64, split_words, steps, text_bytes, windows
 
 SIZE = 13
 PART = 3
@@ -43,7 +43,7 @@ PART = 3
 FLUSH_BYTES = 4 << 20
 BUCKET_WINDOWS = 2_000_000
 #: Bytes of input, as the plan estimates them, that a partition and a bucket are meant for.
-PART_BYTES, BUCKET_BYTES = 128 << 20, 16 << 20
+PART_BYTES, BUCKET_BYTES = 128 << 20, 4 << 20
 _INTS = np.dtype(np.int64)
 
 
@@ -152,14 +152,26 @@ class _Chunk:
     """Windows of some blocks: fingerprint, words, doc_id, mark of the text and first word of each."""
 
     def __init__(self, blocks: list[bytes], size: int, numbers: dict[bytes, int]):
-        heads, texts = zip(*map(_unpack, blocks), strict=True)
+        self.size, self.n_words, made = size, 0, []
+        heads, texts, held = [], [], 0
+        for i, block in enumerate(blocks):
+            arrays, text = _unpack(block)
+            heads.append(arrays)
+            texts.append(text)
+            held += len(text)
+            # Some blocks at a time: words take far more room than the codes and windows that stay.
+            if held > STEP_BYTES or i == len(blocks) - 1:
+                made.append(self._read(heads, texts, numbers))
+                heads, texts, held = [], [], 0
+        self.codes, self.at, self.fp, self.doc, self.mark, self.place = map(np.concatenate, zip(*made, strict=True))
+
+    def _read(self, heads: list[list[np.ndarray]], texts: list[bytes], numbers: dict[bytes, int]) -> tuple[np.ndarray, ...]:
         ids, marks, place, count = (np.concatenate([h[i] for h in heads]) for i in range(4))
-        w = split_words(list(texts))
-        self.size, self.codes = size, word_codes(w, numbers)
-        self.at = window_places(np.concatenate([[0], np.cumsum(count + size - 1)]), size)
-        self.fp = windows(mix64(self.codes), size)[self.at]
-        self.doc, self.mark = np.repeat(ids, count), np.repeat(marks, count)
-        self.place = np.arange(len(self.at)) + np.repeat(place - (np.cumsum(count) - count), count)
+        codes = word_codes(split_words(texts), numbers)
+        at = window_places(np.concatenate([[0], np.cumsum(count + self.size - 1)]), self.size)
+        inner = np.arange(len(at)) + np.repeat(place - (np.cumsum(count) - count), count)
+        first, self.n_words = self.n_words, self.n_words + len(codes)
+        return codes, at + first, windows(mix64(codes), self.size)[at], np.repeat(ids, count), np.repeat(marks, count), inner
 
     def word(self, k: int, rows: np.ndarray) -> np.ndarray:
         return self.codes[self.at[rows] + k]
@@ -178,15 +190,21 @@ class _Seen:
 
     def __init__(self, size: int):
         self.size, none = size, np.zeros(0, dtype=np.int64)
-        self.fp, self.codes, self.least = none.astype(U64), np.zeros((size, 0), dtype=U64), none
+        self.fp, self.codes, self.least = none.astype(U64), np.zeros((size, 0), dtype=np.uint32), none
         self.kind, self.mark, self.place = none, none, none
+        self.numbers: dict[int, int] = {}
 
     def add(self, c: _Chunk) -> list[tuple[np.ndarray, ...]]:
         """Takes in a chunk; gives (doc_id, mark, place) of the windows that are now known to go."""
         head, least, kind = c.distinct()
+        own, which = np.unique(c.codes, return_inverse=True)  # numbers in a row take half the room of codes
+        words = np.array([self.numbers.setdefault(x, len(self.numbers)) for x in own.tolist()], dtype=np.uint32)[which.ravel()]
         old = len(self.fp)
         fp = np.concatenate([self.fp, c.fp[head]])
-        codes = np.concatenate([self.codes, np.stack([c.word(k, head) for k in range(self.size)])], axis=1)
+        codes = np.empty((self.size, len(fp)), dtype=np.uint32)
+        codes[:, :old] = self.codes
+        for k in range(self.size):
+            codes[k, old:] = words[c.at[head] + k]
         order, fresh = _sorted(fp, lambda k, rows: codes[k, rows], self.size)
         number = np.empty(len(order), dtype=np.int64)
         number[order] = np.cumsum(fresh) - 1
