@@ -276,7 +276,7 @@ def _bound_query(name: str, term: str, fn: Callable) -> None:
 
 _bound_query("gram_bound_pairs", "least(1, 0.5 * agree + 0.75)", S.gram_bound)
 _bound_query("gram_bound_uncapped", "0.5 * agree + 0.75", lambda u, v, w, s: S.gram_bound(u, v, w, s, capped=False))
-_bound_query("gram_token_bound_pairs", "0.5 * agree + CASE WHEN a = b THEN 0.5 ELSE 0 END", S.gram_token_bound)
+_bound_query("gram_token_bound_pairs", "0.5 * (0.5 * agree + CASE WHEN a = b THEN 0.5 ELSE 0 END) + 0.75", S.gram_token_bound)
 _bound_query("token_edit_bound_pairs", "1 - levenshtein(a, b) / greatest(length(a), length(b))::DOUBLE", S.token_edit_bound)
 _bound_query("gram_jaccard_bound_pairs", f"0.5 * len(list_intersect({_GRAMS('a')}, {_GRAMS('b')})) / len(list_distinct(({_GRAMS('a')}) || ({_GRAMS('b')})))::DOUBLE + 0.75", S.gram_jaccard_bound)
 
@@ -364,6 +364,27 @@ def index_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
     return index.rows.withColumn("tids", F.concat_ws(",", F.col("tids").cast("array<string>")))
 
 
+#: Lists above this length are left out of the index that is changed.
+_CHANGED_STOP = 50
+
+
+@register("index_append_stop", _index_sql(_CHANGED_STOP))
+def index_append_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An index with stop grams, saved and read again, to which the other part of the relation is appended: as if built whole."""
+    ref = R.docref(spark, sf_dir)
+    odd = F.substring("a4", 5, 1).isin("1", "3", "5", "7", "9")
+    index = GramIndex.build(ref.filter(~odd), SPEC.but(stop_gram=_CHANGED_STOP)).saved().append(ref.filter(odd)).saved()
+    return index.rows.withColumn("tids", F.when(F.col("tids").isNotNull(), F.concat_ws(",", F.col("tids").cast("array<string>"))))
+
+
+@register("index_delete_stop", O.query(O.REL["docref"].replace("docref AS", "allref AS"), "docref AS (SELECT * FROM allref WHERE a3 <> 'src0')", O.tokens("docref", "rt"), O.vocab("docref"), O.index(_CHANGED_STOP), "SELECT gram, coord, col, freq, array_to_string(tids, ',') AS tids FROM idx"))
+def index_delete_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tuples go from an index with stop grams: keys that fall to the threshold get their lists back."""
+    ref = R.docref(spark, sf_dir)
+    index = GramIndex.build(ref, SPEC.but(stop_gram=_CHANGED_STOP)).saved().delete(ref.filter("a3 = 'src0'")).saved()
+    return index.rows.withColumn("tids", F.when(F.col("tids").isNotNull(), F.concat_ws(",", F.col("tids").cast("array<string>"))))
+
+
 # --- lookups ----------------------------------------------------------------------------
 
 
@@ -443,7 +464,7 @@ _FLOOR = 0.6
 @register("candidates_floor", O.query(*O.score_lookup("docref")[:6], f"SELECT s.input_id, tid, round(score, 6) AS score FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * {_FLOOR} - 1e-9"))
 def candidates_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """With admission: tuples first met too late are never taken up, and the same candidates come out."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR)
+    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
     store = L.Store.build(ref, spec)
     return L.candidates(L.candidate_scores(L.probes(store.inputs(inputs_of(ref, "D2")), spec), store.index, spec, admission=True), spec).select("input_id", "tid", "score")
 
@@ -452,7 +473,7 @@ def candidates_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
   a AS (SELECT s.*, ahead >= w_u * {_FLOOR} - 1e-9 AS admitted FROM scores s JOIN pt ON pt.input_id = s.input_id AND pt.rnk = first_rnk JOIN wu ON wu.input_id = s.input_id)""",
   "SELECT count(*) AS touched, sum(admitted::BIGINT)::BIGINT AS admitted FROM a"))
 def admission(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR)
+    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
     store = L.Store.build(ref, spec)
     p = L.probes(store.inputs(inputs_of(ref, "D2")), spec)
     count = lambda on: L.candidate_scores(p, store.index, spec, on).agg(F.count(F.lit(1)).alias("n"))
@@ -533,7 +554,7 @@ def clean_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return L.clean(inputs_of(ref, "D3"), L.Store.build(ref, SPEC), 0.75)
 
 
-@register("self_duplicates", O.query(O.base("docref"), O.index(100), "inputs AS (SELECT tid AS input_id, a1, a2, a3, a4 FROM docref)", O.prepared(), O.probes(), O.SCORES,
+@register("self_duplicates", O.query(O.base("docref"), O.index(None), "inputs AS (SELECT tid AS input_id, a1, a2, a3, a4 FROM docref)", O.prepared(), O.probes(), O.SCORES,
   "near AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE s.input_id <> s.tid AND score >= 0.6 * w_u - 1e-9)", O.costs("near"), "SELECT input_id, tid, round(similarity, 6) AS similarity FROM sims WHERE round(similarity, 9) >= 0.8"))
 def self_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tuples of the relation that are much alike: the relation looked up in itself, by score 0.6 and similarity 0.8, common words and all."""
@@ -541,7 +562,7 @@ def self_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def near_pairs(ref: DataFrame) -> DataFrame:
-    spec = SPEC.but(c=0.6, stop_gram=None)
+    spec = SPEC.but(c=0.6, stop_gram=None, adjust="none")  # candidates are defined by their score here
     store = L.Store.build(ref, spec)
     u = store.inputs(ref.withColumnRenamed("tid", "input_id"))
     near = L.floor_candidates(L.probes(u, spec), store.index, spec).filter("input_id <> tid")
@@ -634,9 +655,8 @@ def _early_query(name: str, profile: str, changes: dict) -> None:
 
 for _name, _changes in STRATEGIES:
     _size_query(f"candidate_size_{_name}", _changes)
-for _profile in ("D1", "D2", "D3"):
-    _early_query(f"early_fraction_qt2_{_profile.lower()}", _profile, {"h": 2})
-_early_query("early_fraction_q2_d2", "D2", {"with_token": False})
+    for _profile in ("D1", "D2", "D3"):
+        _early_query(f"early_fraction_{_name}_{_profile.lower()}", _profile, _changes)
 
 
 def _ablation(name: str, rel: str, profile: str, changes: dict, only: int | None = None, mode: str = "exact", buckets: int = 0, sql: str | None = None) -> None:

@@ -142,8 +142,13 @@ def gram_bound(u: Column, v: Column, w_u: Column, spec: MatchSpec, capped: bool
 
 
 def gram_token_bound(u: Column, v: Column, w_u: Column, spec: MatchSpec) -> Column:
-    """Half for an equal token, half for signature agreement."""
-    return _best_partner(u, v, w_u, spec, lambda t, r: F.when(t["token"] == r["token"], 0.5).otherwise(0.0) + 0.5 * agreement(signature(t["token"], spec), signature(r["token"], spec)))
+    """Like gram_bound, with half for an equal token and half for signature agreement in the agreement's place."""
+
+    def factor(t: Column, r: Column) -> Column:
+        both = F.when(t["token"] == r["token"], 0.5).otherwise(0.0) + 0.5 * agreement(signature(t["token"], spec), signature(r["token"], spec))
+        return F.lit(2.0 / spec.q) * both + (1 - 1 / spec.q)
+
+    return _best_partner(u, v, w_u, spec, factor)
 
 
 def token_edit_bound(u: Column, v: Column, w_u: Column, spec: MatchSpec) -> Column:

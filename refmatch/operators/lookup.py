@@ -35,7 +35,7 @@ class Store:
     def saved(self) -> Store:
         """The same with weights, tuples and index as tables, for many lookups."""
         w = TokenWeights(written(self.weights.vocab, "vocab"), self.spec, self.weights.mode, self.weights.buckets)
-        index = self.index and GramIndex(written(self.index.rows, "index"), self.spec)
+        index = self.index and self.index.saved()
         return Store(self.ref, w, written(self.tuples.repartition(spread(self.tuples), "id"), "tuples"), self.spec, index)
 
     def inputs(self, inputs: DataFrame) -> DataFrame:

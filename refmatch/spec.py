@@ -13,6 +13,9 @@ class MatchSpec:
     h gram coordinates and, with with_token, the token itself form a signature.
     k = None asks for all matches of similarity c or more. bound is 'printed'
     (the published outsider bound, a tendency) or 'safe' (one that holds).
+    adjust: what a floor on scores allows for edit similarity that grams miss
+    ('affine' as published, 'safe' twice that); 'none' takes c for the floor of
+    the score itself, which loses matches whose misspelt tokens share no gram.
     """
 
     columns: tuple[str, ...] = ("a1", "a2", "a3", "a4")
@@ -29,7 +32,7 @@ class MatchSpec:
     column_weights: tuple[float, ...] | None = None
     transposition: str | float | None = None
     bound: str = "printed"
-    adjust: str = "none"
+    adjust: str = "affine"
     hash_family: str = "md5"
     seed: int = 0
 

@@ -156,13 +156,13 @@ def near_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def passage_tenths(docs: DataFrame, ref: DataFrame) -> DataFrame:
-    spec = R.PASS_SPEC.but(c=0.3)
+    spec = R.PASS_SPEC.but(c=0.3, adjust="none")  # candidates share three tenths of the weight
     inputs = written(R.windows(docs, "input_id"), "windows")
     m = L.score_lookup(inputs, L.Store.build(ref, spec))
     return m.groupBy((F.floor(F.col("similarity") * 10) / 10).alias("tenth")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("lookup_auto", O.query(*O.score_lookup("docref")[:6], "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 0.8 - 1e-9)", O.costs("kept"), O.top(1, 0.8), C._MATCHES))
+@register("lookup_auto", O.query(*O.score_lookup("docref")[:6], "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 2 * (0.8 - 0.75) - 1e-9)", O.costs("kept"), O.top(1, 0.8), C._MATCHES))
 def lookup_auto(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The planner's choice at a floor of 0.8: the plain scored lookup."""
     ref, spec = R.docref(spark, sf_dir), SPEC.but(c=0.8)
@@ -211,6 +211,22 @@ def recall_against_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def _recall_at(c: float) -> None:
+    lost = "SELECT count(*) AS n, round(avg(coalesce(m.tid = b.tid, false)::INT), 6) AS same_set, round(avg(coalesce(abs(m.similarity - b.similarity) < 1e-6, false)::INT), 6) AS same_value FROM best b LEFT JOIN matches m ON m.input_id = b.input_id AND m.rnk = b.rnk"
+    kept = f"kept AS (SELECT x.* FROM sims x JOIN scores s ON s.input_id = x.input_id AND s.tid = x.tid JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * greatest(0, 2 * ({c} - 0.75)) - 1e-9)"
+
+    @register(f"recall_c{round(c * 100)}", O.query(*C._SCAN, O.costs("pairs"), O.top(1, c).replace("matches AS", "best AS"), O.index(), O.probes(), O.SCORES, kept, O.top(1, c, "kept"), lost))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """How many of the scan's matches of similarity c or more the scored lookup finds under the adjusted floor."""
+        ref, spec = R.docref(spark, sf_dir), SPEC.but(c=c)
+        inputs, store = C.inputs_of(ref, "S0", C.FEW_INPUTS), L.Store.build(ref, spec).saved()
+        return E.recall(L.score_lookup(inputs, store), L.scan_lookup(inputs, store))
+
+
+for _c in (0.5, 0.75, 0.8):
+    _recall_at(_c)
+
+
 def _hits_at(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
     ref, spec = R.docref(spark, sf_dir), SPEC.but(k=k)
     inputs = C.inputs_of(ref, "D2")
@@ -246,7 +262,7 @@ def feed_exact_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 #: Candidates of the feed must reach half of the record's weight. No token is a stop gram, so a route does not hang on the relation's size.
 _FEED_SPEC = R.CUST_SPEC.but(c=0.5, stop_gram=None)
-_FEED_ROUTES = [*_FEED, O.tokens("custref", "rt"), O.vocab("custref"), O.prepared(), O.index(500), O.probes(), O.SCORES,
+_FEED_ROUTES = [*_FEED, O.tokens("custref", "rt"), O.vocab("custref"), O.prepared(), O.index(None), O.probes(), O.SCORES,
     "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 0.5 - 1e-9)", O.costs("kept"), O.top(1, 0.5), C._ROUTES.replace("docref", "custref"),
     "routed AS (SELECT f.*, route FROM feed f JOIN routes r ON r.input_id = f.input_id)"]
 
