@@ -19,12 +19,25 @@ from refmatch.operators.gram_index import GramIndex, postings, signatures
 from refmatch.operators.replay import replay_lookup
 from refmatch.sources import relations as R
 from refmatch.spec import STRATEGIES, MatchSpec, signature_size
-from refmatch.storage import written
+from refmatch.storage import spread, written
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 SPEC = R.DOC_SPEC
-RELATIONS = {"docref": (R.docref, R.DOC_SPEC), "custref": (R.custref, R.CUST_SPEC), "partref": (R.partref, R.DOC_SPEC), "orgref": (R.orgref, R.DOC_SPEC)}
+
+
+def _written(make: Callable, name: str) -> Callable[[SparkSession, str], DataFrame]:
+    """The relation as a table: a query derives it once, however many of its steps read it."""
+
+    def read(spark: SparkSession, sf_dir: str) -> DataFrame:
+        df = make(spark, sf_dir)
+        return written(df.repartition(spread(df), "tid"), name)
+
+    return read
+
+
+docref = _written(R.docref, "docref")
+RELATIONS = {"docref": (docref, R.DOC_SPEC), "custref": (_written(R.custref, "custref"), R.CUST_SPEC), "partref": (_written(R.partref, "partref"), R.DOC_SPEC), "orgref": (_written(R.orgref, "orgref"), R.DOC_SPEC)}
 #: Inputs of the runs over strategies, and of the comparison of similarities.
 MOST_INPUTS, FEW_INPUTS = 1655, 100
 
@@ -54,7 +67,8 @@ def register(name: str, sql: str | None = None) -> Callable:
 
 def inputs_of(ref: DataFrame, profile: str, n: int | None = None, spec: MatchSpec = SPEC, **options: object) -> DataFrame:
     n = n or min(MOST_INPUTS, ref.count() // 2)
-    return written(D.inject_errors(D.sample_seeds(ref, n), D.PROFILES[profile], spec, **options), "inputs")
+    seeds = D.sample_seeds(ref, n)
+    return written(D.inject_errors(seeds.repartition(spread(seeds), "tid"), D.PROFILES[profile], spec, **options), "inputs")
 
 
 def _pairs(spark: SparkSession, sf_dir: str, rel: str = "docref", spec: MatchSpec | None = None) -> tuple[DataFrame, MatchSpec]:
@@ -79,37 +93,37 @@ def _pair_sql(rel: str = "docref") -> list[str]:
 
 @register("tokens", O.query(O.REL["docref"], O.tokens("docref", "rt"), "SELECT id, col, pos, token FROM rt"))
 def tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return X.token_table(R.docref(spark, sf_dir), SPEC)
+    return X.token_table(docref(spark, sf_dir), SPEC)
 
 
 @register("token_freq", O.query(O.base("docref"), "SELECT col, token, freq FROM vocab"))
 def token_freq(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.token_frequencies(X.token_table(R.docref(spark, sf_dir), SPEC))
+    return W.token_frequencies(X.token_table(docref(spark, sf_dir), SPEC))
 
 
 @register("idf_weights", O.query(O.base("docref"), "SELECT col, token, freq, round(weight, 6) AS weight FROM vocab"))
 def idf_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC).vocab
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC).vocab
 
 
 @register("length_weights", O.query(O.base("docref", weight="length"), "SELECT col, token, freq, weight FROM vocab"))
 def length_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC.but(weights="length")).vocab
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC.but(weights="length")).vocab
 
 
 @register("column_defaults", O.query(O.base("docref"), "SELECT col, n_distinct, round(mean_weight, 6) AS mean_weight FROM defaults"))
 def column_defaults(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC).defaults
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC).defaults
 
 
 @register("column_defaults_occurrence", O.query(O.base("docref"), "SELECT col, count(*) AS n_distinct, round(sum(weight * freq) / sum(freq), 6) AS mean_weight FROM vocab GROUP BY col"))
 def column_defaults_occurrence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC.but(unknown="mean_occurrence")).defaults
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC.but(unknown="mean_occurrence")).defaults
 
 
 @register("unseen_weight", O.query(*_pair_sql(), "SELECT DISTINCT col, token, round(w, 6) AS w FROM iw WHERE NOT EXISTS (SELECT 1 FROM vocab v WHERE v.col = iw.col AND v.token = iw.token)"))
 def unseen_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     weights = W.TokenWeights.build(ref, SPEC)
     rows = weights.attach(X.token_table(inputs_of(ref, "D2"), SPEC, "input_id"))
     return rows.join(weights.vocab.select("col", "token"), ["col", "token"], "left_anti").select("col", "token", "w").distinct()
@@ -120,18 +134,18 @@ COLUMN_WEIGHTS = (0.4, 0.1, 0.1, 0.4)
 
 @register("column_weighted", O.query(O.base("docref", column_weights=COLUMN_WEIGHTS), "SELECT col, token, freq, round(weight, 6) AS weight FROM vocab"))
 def column_weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC.but(column_weights=COLUMN_WEIGHTS)).vocab
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC.but(column_weights=COLUMN_WEIGHTS)).vocab
 
 
 @register("tuple_weight", O.query(*_pair_sql(), "SELECT input_id, round(w_u, 6) AS w_u FROM wu"))
 def tuple_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.Store.build(ref, SPEC, index=False).inputs(inputs_of(ref, "D2")).select("input_id", "w_u")
 
 
 @register("cache_digest", O.query(O.base("docref"), "SELECT col, md5(col || ':' || token) AS token, freq, round(weight, 6) AS weight FROM vocab"))
 def cache_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    v = W.TokenWeights.build(R.docref(spark, sf_dir), SPEC, "digest").vocab
+    v = W.TokenWeights.build(docref(spark, sf_dir), SPEC, "digest").vocab
     return v.select("col", F.lower(F.hex("token")).alias("token"), "freq", "weight")
 
 
@@ -144,12 +158,12 @@ def cache_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
     ),
 )
 def cache_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.TokenWeights.build(R.docref(spark, sf_dir), SPEC, "bounded", 64).vocab
+    return W.TokenWeights.build(docref(spark, sf_dir), SPEC, "bounded", 64).vocab
 
 
 @register("cache_footprint", O.query(O.base("docref"), "n AS (SELECT count(*) AS n FROM vocab)", "SELECT 'exact' AS mode, n AS entries, n * 50 AS bytes FROM n UNION ALL SELECT 'digest', n, n * 24 FROM n UNION ALL SELECT 'bounded', least(n, 64), least(n, 64) * 8 FROM n"))
 def cache_footprint(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return W.cache_footprint(W.TokenWeights.build(R.docref(spark, sf_dir), SPEC).vocab, 64)
+    return W.cache_footprint(W.TokenWeights.build(docref(spark, sf_dir), SPEC).vocab, 64)
 
 
 # --- similarity ----------------------------------------------------------------------
@@ -180,7 +194,7 @@ _similarity_query("full_insertion_pairs", "docref", c_ins=1.0)
 def _edit_query(name: str, value: str, fn: Callable) -> None:
     @register(name, O.query(*_pair_sql(), f"SELECT p.input_id, p.tid, round({value}, 6) AS similarity FROM pairs p JOIN inputs i ON i.input_id = p.input_id JOIN docref r ON r.tid = p.tid"))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        ref = R.docref(spark, sf_dir)
+        ref = docref(spark, sf_dir)
         a = inputs_of(ref, "D2").select("input_id", *(F.col(c).alias(f"__{c}") for c in SPEC.columns))
         both = a.join(ref, F.col("input_id") == F.col("tid"))
         return both.select("input_id", "tid", fn([F.col(f"__{c}") for c in SPEC.columns], [F.col(c) for c in SPEC.columns]).alias("similarity"))
@@ -221,7 +235,7 @@ def explain_matches(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("qgrams", O.query(O.base("docref"), "SELECT DISTINCT token, unnest(CASE WHEN length(token) <= 4 THEN [token] ELSE list_transform(range(1, length(token) - 2), lambda i: substr(token, i, 4)) END) AS gram FROM vocab"))
 def qgrams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = X.token_table(R.docref(spark, sf_dir), SPEC).select("token").distinct()
+    t = X.token_table(docref(spark, sf_dir), SPEC).select("token").distinct()
     return t.select("token", F.explode(X.grams(F.col("token"), SPEC.q)).alias("gram"))
 
 
@@ -246,7 +260,7 @@ def _signature_query(name: str, **changes: object) -> None:
     @register(name, O.query(O.base("docref"), O.signed("rt", "rsig", **sig), "SELECT col, token, coord, gram, round(share, 6) AS share FROM rsig"))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         spec = SPEC.but(**changes)
-        return signatures(X.token_table(R.docref(spark, sf_dir), spec), spec)
+        return signatures(X.token_table(docref(spark, sf_dir), spec), spec)
 
 
 _signature_query("signatures", with_token=False)
@@ -329,29 +343,29 @@ _index_query("gram_index_q3", q=3, h=3)
 
 @register("postings", O.query(O.base("docref"), O.index(), "SELECT gram, coord, col, tid FROM post"))
 def raw_postings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return postings(R.docref(spark, sf_dir), SPEC)
+    return postings(docref(spark, sf_dir), SPEC)
 
 
 @register("index_stats", O.query(O.base("docref"), O.index(50), "SELECT coord, col, count(*) AS entries, sum(freq)::BIGINT AS n_postings, sum((tids IS NULL)::BIGINT)::BIGINT AS stop_grams, max(freq) AS largest FROM idx GROUP BY coord, col"))
 def index_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return GramIndex.build(R.docref(spark, sf_dir), SPEC.but(stop_gram=50)).stats()
+    return GramIndex.build(docref(spark, sf_dir), SPEC.but(stop_gram=50)).stats()
 
 
 @register("index_token_freq", O.query(O.base("docref"), "SELECT col, token, freq FROM vocab"))
 def index_token_freq(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return GramIndex.build(R.docref(spark, sf_dir), SPEC).token_frequencies()
+    return GramIndex.build(docref(spark, sf_dir), SPEC).token_frequencies()
 
 
 @register("io_model", O.query(O.base("docref"), O.index(), "m AS (SELECT count(*) / count(DISTINCT id)::DOUBLE AS m, count(DISTINCT id) AS n FROM rt)", "SELECT count(*) AS entries, sum(freq)::BIGINT AS n_postings, round(any_value(m), 6) AS mean_tokens, round(any_value(m) * 4 * 2 * any_value(n) + count(*) * 16, 6) AS io_cost FROM idx, m"))
 def io_model(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return E.io_model(GramIndex.build(ref, SPEC).rows, X.token_table(ref, SPEC), SPEC)
 
 
 @register("index_append", _index_sql(None))
 def index_append(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The index of one part of the relation with the other part appended: as if built whole."""
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     odd = F.substring("a4", 5, 1).isin("1", "3", "5", "7", "9")
     index = GramIndex.build(ref.filter(~odd), SPEC.but(stop_gram=None)).append(ref.filter(odd))
     return index.rows.withColumn("tids", F.concat_ws(",", F.col("tids").cast("array<string>")))
@@ -359,7 +373,7 @@ def index_append(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("index_delete", O.query(O.REL["docref"].replace("docref AS", "allref AS"), "docref AS (SELECT * FROM allref WHERE a3 <> 'src0')", O.tokens("docref", "rt"), O.vocab("docref"), O.index(None), "SELECT gram, coord, col, freq, array_to_string(tids, ',') AS tids FROM idx"))
 def index_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     index = GramIndex.build(ref, SPEC.but(stop_gram=None)).delete(ref.filter("a3 = 'src0'"))
     return index.rows.withColumn("tids", F.concat_ws(",", F.col("tids").cast("array<string>")))
 
@@ -371,7 +385,7 @@ _CHANGED_STOP = 50
 @register("index_append_stop", _index_sql(_CHANGED_STOP))
 def index_append_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
     """An index with stop grams, saved and read again, to which the other part of the relation is appended: as if built whole."""
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     odd = F.substring("a4", 5, 1).isin("1", "3", "5", "7", "9")
     index = GramIndex.build(ref.filter(~odd), SPEC.but(stop_gram=_CHANGED_STOP)).saved().append(ref.filter(odd)).saved()
     return index.rows.withColumn("tids", F.when(F.col("tids").isNotNull(), F.concat_ws(",", F.col("tids").cast("array<string>"))))
@@ -380,7 +394,7 @@ def index_append_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("index_delete_stop", O.query(O.REL["docref"].replace("docref AS", "allref AS"), "docref AS (SELECT * FROM allref WHERE a3 <> 'src0')", O.tokens("docref", "rt"), O.vocab("docref"), O.index(_CHANGED_STOP), "SELECT gram, coord, col, freq, array_to_string(tids, ',') AS tids FROM idx"))
 def index_delete_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tuples go from an index with stop grams: keys that fall to the threshold get their lists back."""
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     index = GramIndex.build(ref, SPEC.but(stop_gram=_CHANGED_STOP)).saved().delete(ref.filter("a3 = 'src0'")).saved()
     return index.rows.withColumn("tids", F.when(F.col("tids").isNotNull(), F.concat_ws(",", F.col("tids").cast("array<string>"))))
 
@@ -413,14 +427,14 @@ _lookup_query("score_lookup_part_k3", rel="partref", n=FEW_INPUTS, k=3, stop_gra
 
 @register("probes", O.query(*O.score_lookup("docref")[:5], "SELECT input_id, col, token, coord, gram, rnk, round(w, 6) AS w FROM probes"))
 def probe_list(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     store = L.Store.build(ref, SPEC, index=False)
     return L.probes(store.inputs(inputs_of(ref, "D2")), SPEC).select("input_id", "col", "token", "coord", "gram", "rnk", "w")
 
 
 @register("candidate_scores", O.query(*O.score_lookup("docref")[:6], "SELECT input_id, tid, round(score, 6) AS score, first_rnk FROM scores"))
 def candidate_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     store = L.Store.build(ref, SPEC)
     return L.candidate_scores(L.probes(store.inputs(inputs_of(ref, "D2")), SPEC), store.index, SPEC).select("input_id", "tid", "score", "first_rnk")
 
@@ -434,7 +448,7 @@ def candidate_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
   "SELECT t.input_id, t.rnk, round(s_k, 6) AS s_k, round(s_next, 6) AS s_next, round(w_seen, 6) AS w_seen, s_k / w_seen * w_all > s_next + w_all - w_seen + 1e-12 AS fetch FROM two t JOIN seen s ON s.input_id = t.input_id AND s.rnk = t.rnk"))
 def fetch_stop_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What the fetching test sees after each probe."""
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     store = L.Store.build(ref, SPEC)
     p = written(L.probes(store.inputs(inputs_of(ref, "S0", FEW_INPUTS)), SPEC), "probes")
     return L.probe_trace(p, store.index).drop("w_all")
@@ -443,7 +457,7 @@ def fetch_stop_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("rank_agreement")
 def rank_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How often the bound with tokens puts the same candidate first as the bound from grams alone, and as the similarity."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=0.4)
+    ref, spec = docref(spark, sf_dir), SPEC.but(c=0.4)
     store = L.Store.build(ref, spec)
     u = store.inputs(inputs_of(ref, "S0", FEW_INPUTS))
     near = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec).select("input_id", "tid")
@@ -464,7 +478,7 @@ _FLOOR = 0.6
 @register("candidates_floor", O.query(*O.score_lookup("docref")[:6], f"SELECT s.input_id, tid, round(score, 6) AS score FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * {_FLOOR} - 1e-9"))
 def candidates_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """With admission: tuples first met too late are never taken up, and the same candidates come out."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
+    ref, spec = docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
     store = L.Store.build(ref, spec)
     return L.candidates(L.candidate_scores(L.probes(store.inputs(inputs_of(ref, "D2")), spec), store.index, spec, admission=True), spec).select("input_id", "tid", "score")
 
@@ -473,7 +487,7 @@ def candidates_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
   a AS (SELECT s.*, ahead >= w_u * {_FLOOR} - 1e-9 AS admitted FROM scores s JOIN pt ON pt.input_id = s.input_id AND pt.rnk = first_rnk JOIN wu ON wu.input_id = s.input_id)""",
   "SELECT count(*) AS touched, sum(admitted::BIGINT)::BIGINT AS admitted FROM a"))
 def admission(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
+    ref, spec = docref(spark, sf_dir), SPEC.but(c=_FLOOR, adjust="none")
     store = L.Store.build(ref, spec)
     p = L.probes(store.inputs(inputs_of(ref, "D2")), spec)
     count = lambda on: L.candidate_scores(p, store.index, spec, on).agg(F.count(F.lit(1)).alias("n"))
@@ -485,46 +499,46 @@ _SCAN = [O.base("docref"), O.dirty("docref", "S0", str(FEW_INPUTS)), O.prepared(
 
 @register("scan_lookup", O.query(*_SCAN, O.costs("pairs"), O.top(3), _MATCHES))
 def scan_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(k=3)
+    ref, spec = docref(spark, sf_dir), SPEC.but(k=3)
     return L.scan_lookup(inputs_of(ref, "S0", FEW_INPUTS), L.Store.build(ref, spec, index=False))
 
 
 @register("scan_threshold", O.query(*_SCAN, O.costs("pairs"), O.top(None, 0.5), _MATCHES))
 def scan_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All matches of similarity 0.5 or more."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(k=None, c=0.5)
+    ref, spec = docref(spark, sf_dir), SPEC.but(k=None, c=0.5)
     return L.scan_lookup(inputs_of(ref, "S0", FEW_INPUTS), L.Store.build(ref, spec, index=False))
 
 
 @register("scan_lookup_edit", O.query(*_SCAN, f"sims AS (SELECT input_id, r.tid, 1 - levenshtein({_all('i')}, {_all('r')}) / greatest(length({_all('i')}), length({_all('r')}))::DOUBLE AS similarity FROM inputs i, docref r)", O.top(3), _MATCHES))
 def scan_lookup_edit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(k=3)
+    ref, spec = docref(spark, sf_dir), SPEC.but(k=3)
     return L.scan_lookup(inputs_of(ref, "S0", FEW_INPUTS), L.Store.build(ref, spec, index=False), "edit_string")
 
 
 @register("early_stop_lookup", O.query(*O.score_lookup("docref"), O.early_stop(O.DOUBLING), _MATCHES.replace("matches", "answers")))
 def early_stop_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.early_stop_lookup(inputs_of(ref, "D2"), L.Store.build(ref, SPEC).saved())
 
 
 @register("early_stop_safe", O.query(*O.score_lookup("docref", stop=None), _MATCHES))
 def early_stop_safe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """With the safe bound and no stop grams the answers are those of the plain scored lookup."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(bound="safe", stop_gram=None)
+    ref, spec = docref(spark, sf_dir), SPEC.but(bound="safe", stop_gram=None)
     return L.early_stop_lookup(inputs_of(ref, "D2"), L.Store.build(ref, spec).saved())
 
 
 @register("replay_counters", O.query(*O.score_lookup("docref"), O.early_stop(O.EVERY_PROBE), """SELECT c.input_id, a.tid, round(similarity, 6) AS similarity, lookups, tids_processed, tids_admitted, fetched, early AS stopped_early
   FROM counted c LEFT JOIN answers a ON a.input_id = c.input_id WHERE lookups > 0"""))
 def replay_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return replay_lookup(inputs_of(ref, "D2"), L.Store.build(ref, SPEC).saved())
 
 
 @register("token_overlap_lookup", O.query(*O.score_lookup("docref")[:3], "sims AS (SELECT i.id AS input_id, r.id AS tid, sum(i.w) / any_value(w_u) AS similarity FROM iw i JOIN rt r ON r.col = i.col AND r.token = i.token JOIN wu ON wu.input_id = i.id GROUP BY 1, 2)", O.top(1), _MATCHES))
 def token_overlap_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.token_overlap_lookup(inputs_of(ref, "D2"), L.Store.build(ref, SPEC, index=False))
 
 
@@ -533,13 +547,13 @@ _SAME = " AND ".join(f"i.a{i} IS NOT DISTINCT FROM r.a{i}" for i in range(1, 5))
 
 @register("exact_lookup", O.query(O.REL["docref"], O.dirty("docref", "D3", O.half("docref")), f"SELECT input_id, min(tid) AS tid FROM inputs i JOIN docref r ON {_SAME} GROUP BY input_id"))
 def exact_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.exact_lookup(inputs_of(ref, "D3"), ref, SPEC)
 
 
 @register("prefix_lookup", O.query(O.REL["docref"], O.dirty("docref", "D2", O.half("docref")), "SELECT input_id, tid, left(i.a1, 8) AS start FROM inputs i JOIN docref r ON left(lower(i.a1), 8) = left(lower(r.a1), 8)"))
 def prefix_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.prefix_lookup(inputs_of(ref, "D2"), ref, "a1", 8)
 
 
@@ -550,7 +564,7 @@ routes AS (SELECT input_id, 'valid' AS route, tid, 1.0::DOUBLE AS similarity FRO
 
 @register("clean_routes", O.query(*O.score_lookup("docref", "D3"), _ROUTES, "SELECT input_id, route, tid, round(similarity, 6) AS similarity FROM routes"))
 def clean_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ref = R.docref(spark, sf_dir)
+    ref = docref(spark, sf_dir)
     return L.clean(inputs_of(ref, "D3"), L.Store.build(ref, SPEC), 0.75)
 
 
@@ -558,7 +572,7 @@ def clean_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
   "near AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE s.input_id <> s.tid AND score >= 0.6 * w_u - 1e-9)", O.costs("near"), "SELECT input_id, tid, round(similarity, 6) AS similarity FROM sims WHERE round(similarity, 9) >= 0.8"))
 def self_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tuples of the relation that are much alike: the relation looked up in itself, by score 0.6 and similarity 0.8, common words and all."""
-    return near_pairs(R.docref(spark, sf_dir))
+    return near_pairs(docref(spark, sf_dir))
 
 
 def near_pairs(ref: DataFrame) -> DataFrame:
@@ -574,7 +588,7 @@ def near_pairs(ref: DataFrame) -> DataFrame:
 
 @register("seeds", O.query(O.REL["docref"], O.seeds("docref", str(FEW_INPUTS)), "SELECT * FROM seeds"))
 def seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return D.sample_seeds(R.docref(spark, sf_dir), FEW_INPUTS)
+    return D.sample_seeds(docref(spark, sf_dir), FEW_INPUTS)
 
 
 def _dirty_query(name: str, rel: str, profile: str, mode: str = "uniform", only: int | None = None) -> None:
@@ -596,7 +610,7 @@ _dirty_query("dirty_transposed", "partref", "D1", only=6)
 
 @register("error_mix", O.query(O.REL["docref"], O.dirty("docref", "D1", O.half("docref")), "k AS (SELECT c AS col, substr(kinds, c, 1)::BIGINT AS kind FROM inputs, (SELECT unnest(range(1, 5)) AS c))", "SELECT col, kind, count(*) AS n FROM k GROUP BY col, kind"))
 def error_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = inputs_of(R.docref(spark, sf_dir), "D1").select(F.posexplode("kinds").alias("p", "kind"))
+    rows = inputs_of(docref(spark, sf_dir), "D1").select(F.posexplode("kinds").alias("p", "kind"))
     return rows.groupBy((F.col("p") + 1).alias("col"), "kind").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -623,7 +637,7 @@ for _mode, _label in (("uniform", "type1"), ("frequency", "type2")):
 def _strategy_accuracy(name: str, profile: str, changes: dict) -> None:
     @register(name, O.query(*O.score_lookup("docref", profile, **changes), _ACC))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        ref, spec = R.docref(spark, sf_dir), SPEC.but(**changes)
+        ref, spec = docref(spark, sf_dir), SPEC.but(**changes)
         inputs = inputs_of(ref, profile)
         return E.seed_accuracy(L.score_lookup(inputs, L.Store.build(ref, spec)), inputs)
 
@@ -639,7 +653,7 @@ def _size_query(name: str, changes: dict) -> None:
 
     @register(name, sql)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        ref, spec = R.docref(spark, sf_dir), SPEC.but(**changes)
+        ref, spec = docref(spark, sf_dir), SPEC.but(**changes)
         return E.candidate_sizes(inputs_of(ref, "D2"), L.Store.build(ref, spec), spec)
 
 
@@ -649,7 +663,7 @@ def _early_query(name: str, profile: str, changes: dict) -> None:
 
     @register(name, O.query(*O.score_lookup("docref", profile, **changes), O.early_stop(O.DOUBLING), measures))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        ref, spec = R.docref(spark, sf_dir), SPEC.but(**changes)
+        ref, spec = docref(spark, sf_dir), SPEC.but(**changes)
         return E.early_stop_measures(inputs_of(ref, profile), L.Store.build(ref, spec).saved())
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -11,12 +12,16 @@ from refmatch.functions import similarity as S
 from refmatch.functions.kernel import with_costs
 from refmatch.functions.text import signature_rows
 from refmatch.spec import MatchSpec, adjustment, score_floor_factor
-from refmatch.storage import written
+from refmatch.storage import spread, written
 
 from .gram_index import KEY, GramIndex
 from .weights import TokenWeights, prepared
 
 
+#: Inputs up to which a scan sends them all to the reference's partitions at once; more go in blocks of so many.
+BROADCAST_ROWS = 2_000_000
+
+
 @dataclass
 class Store:
     """A reference relation made ready: its tuples with weighted tokens, its weights, and its index."""
@@ -56,8 +61,11 @@ def top_k(scored: DataFrame, spec: MatchSpec) -> DataFrame:
 
 
 def scan_lookup(inputs: DataFrame, store: Store, similarity: str = "transform") -> DataFrame:
-    """Baseline: every input against every reference tuple. The inputs, a stated query set, are sent to the reference's partitions."""
-    spec = store.spec
+    """Baseline: every input against every reference tuple. The inputs, a stated query set, are sent to the reference's partitions, in blocks of BROADCAST_ROWS."""
+    spec, n = store.spec, inputs.count()
+    if n > BROADCAST_ROWS:
+        blocks = -(-n // (BROADCAST_ROWS // 2))
+        return reduce(DataFrame.unionByName, (scan_lookup(inputs.filter(F.pmod(F.xxhash64("input_id"), F.lit(blocks)) == b), store, similarity) for b in range(blocks)))
     u = store.inputs(inputs)
     if similarity in ("transform", "edit_tokens"):
         v = store.tuples.select(F.col("id").alias("tid"), F.col("tokens").alias("v"))
@@ -85,9 +93,13 @@ def probes(u: DataFrame, spec: MatchSpec) -> DataFrame:
 
 
 def hits(p: DataFrame, index: GramIndex) -> DataFrame:
-    """Probes with each tuple of the lists that they find; stop grams find none."""
+    """Probes with each tuple of the lists that they find; stop grams find none.
+
+    Probes are dealt by input first: beside an index small enough to be sent
+    around, scores then add up where the lists are unfolded.
+    """
     found = index.rows.filter("tids is not null").select(*KEY, "tids", "freq")
-    return p.join(found, KEY).select("input_id", "rnk", "w", "w_after", "w_u", "coord", "freq", F.explode("tids").alias("tid"))
+    return p.repartition(spread(p), "input_id").join(found, KEY).select("input_id", "rnk", "w", "w_after", "w_u", "coord", "freq", F.explode("tids").alias("tid"))
 
 
 def candidate_scores(p: DataFrame, index: GramIndex, spec: MatchSpec, admission: bool = False) -> DataFrame:
@@ -129,12 +141,6 @@ def floor_candidates(p: DataFrame, index: GramIndex, spec: MatchSpec) -> DataFra
     return candidates(both.select("input_id", "tid", (F.col("w") + added).alias("score"), "w_u"), spec)
 
 
-def spread(df: DataFrame) -> int:
-    """Partitions for steps that cost much for each byte, which adaptive planning would pack too tightly."""
-    spark = df.sparkSession
-    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism)
-
-
 def verified(pairs: DataFrame, u: DataFrame, store: Store) -> DataFrame:
     """(input_id, tid, similarity): exact similarity of candidate pairs."""
     v = store.tuples.select(F.col("id").alias("__tid"), F.col("tokens").alias("v"))
@@ -142,14 +148,38 @@ def verified(pairs: DataFrame, u: DataFrame, store: Store) -> DataFrame:
     return with_costs(both, store.spec).select("input_id", "tid", "similarity")
 
 
-def score_lookup(inputs: DataFrame, store: Store, admission: bool = True) -> DataFrame:
-    """All probes are looked up, candidates above the floor verified, the best kept."""
-    spec, u = store.spec, store.inputs(inputs)
+def bound_ordered(scores: DataFrame, u: DataFrame, store: Store) -> DataFrame:
+    """(input_id, tid, similarity) of the candidates that can be among the k best: those of the best scores are compared first.
+
+    What a tuple's score allows its similarity to be, like a floor on scores read
+    the other way round, must reach the k-th similarity found among the leaders;
+    all others are left out. With the safe bound, which scores do not give, or
+    k = None all candidates are compared.
+    """
+    spec = store.spec
+    if spec.bound != "printed" or spec.k is None or spec.adjust == "none":
+        return verified(scores, u, store)
+    order = Window.partitionBy("input_id").orderBy(F.round("score", 9).desc(), "tid")
+    limit = F.lit((2.0 if spec.with_token else 1.0) * 2.0 / spec.q) * F.col("score") / F.col("w_u") + adjustment(spec.q)
+    ranked = written(scores.select("input_id", "tid", limit.alias("limit"), F.row_number().over(order).alias("rk")), "ranked")
+    leaders = written(verified(ranked.filter(F.col("rk") <= spec.k), u, store), "leaders")
+    least = leaders.groupBy(F.col("input_id").alias("__in")).agg(F.min("similarity").alias("least"))
+    others = ranked.filter(F.col("rk") > spec.k).join(least, (F.col("input_id") == F.col("__in")) & (F.col("limit") >= F.col("least") - 1e-9))
+    return leaders.unionByName(verified(others, u, store))
+
+
+def score_lookup(inputs: DataFrame, store: Store, admission: bool = True, ordered: bool = True) -> DataFrame:
+    """All probes are looked up, candidates above the floor verified (ordered: in order of what their scores allow), the best kept."""
+    spec, u = store.spec, written(store.inputs(inputs), "inputs")
     if spec.stop_gram is None and score_floor_factor(spec) > 0:
         scores = floor_candidates(probes(u, spec), store.index, spec)
     else:
         scores = candidates(candidate_scores(probes(u, spec), store.index, spec, admission), spec)
-    return top_k(verified(scores, u, store), spec)
+    if not ordered:
+        return top_k(verified(scores, u, store), spec)
+    if "w_u" not in scores.columns:
+        scores = scores.join(u.select(F.col("input_id").alias("__i"), "w_u"), F.col("input_id") == F.col("__i")).drop("__i")
+    return top_k(bound_ordered(scores, u, store), spec)
 
 
 def fetch_test(s_k: Column, s_next: Column, w_seen: Column, w_all: Column) -> Column:
@@ -192,11 +222,12 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
     p = written(probes(u, spec), "probes")
     longest = p.agg(F.max("rnk")).first()[0] or 0
     open_ids, scores, done, log = u.select("input_id", "w_u"), None, [], []
-    totals = p.groupBy("input_id").agg(F.sum("w").alias("w_all"))
+    ends = written(p.groupBy("input_id").agg(F.sum("w").alias("w_all")), "ends")
     for a, b in schedule(longest, kind):
         own = p.filter((F.col("rnk") > a) & (F.col("rnk") <= b)).join(open_ids.select("input_id"), "input_id", "left_semi")
         new = hits(own, store.index).select("input_id", "tid", "w", F.when(F.col("coord") == 0, 0.0).otherwise(F.col("w")).alias("g"))
-        log.append(own.join(store.index.rows.select(*KEY, "freq", F.col("tids").isNotNull().alias("listed")), KEY, "left").groupBy("input_id").agg(F.count(F.lit(1)).alias("lookups"), F.coalesce(F.sum(F.when(F.col("listed"), F.col("freq"))), F.lit(0)).alias("tids_processed")))
+        if counters:
+            log.append(own.join(store.index.rows.select(*KEY, "freq", F.col("tids").isNotNull().alias("listed")), KEY, "left").groupBy("input_id").agg(F.count(F.lit(1)).alias("lookups"), F.coalesce(F.sum(F.when(F.col("listed"), F.col("freq"))), F.lit(0)).alias("tids_processed")))
         if scores is not None:
             new = new.unionByName(scores.join(open_ids.select("input_id"), "input_id", "left_semi"))
         scores = written(new.groupBy("input_id", "tid").agg(F.sum("w").alias("w"), F.sum("g").alias("g")), "scores")
@@ -207,18 +238,22 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         order = Window.partitionBy("input_id").orderBy(F.round("w", 9).desc(), "tid")
         ranked = scores.withColumn("rk", F.row_number().over(order))
         lead = ranked.groupBy("input_id").agg(F.max(F.when(F.col("rk") == k, F.col("w"))).alias("s_k"), F.coalesce(F.max(F.when(F.col("rk") == k + 1, F.col("w"))), F.lit(0.0)).alias("s_next"), F.coalesce(F.max(F.when(F.col("rk") > k, F.col("g"))), F.lit(0.0)).alias("g_next"))
-        grams_open = F.sum(F.when((F.col("rnk") > b) & (F.col("coord") > 0), 1).otherwise(0))
-        per_token = p.groupBy("input_id", "col", "token").agg(grams_open.alias("left"), F.sum("w").alias("tw"))
-        state = p.groupBy("input_id").agg(F.sum(F.when(F.col("rnk") <= b, F.col("w")).otherwise(0.0)).alias("w_seen"))
-        unfinished = per_token.groupBy("input_id").agg(F.sum(F.when(F.col("left") > 0, F.col("tw")).otherwise(0.0)).alias("open_weight"))
-        tested = lead.join(totals, "input_id").join(state, "input_id").join(unfinished, "input_id").join(open_ids, "input_id").filter(fetch_test(F.col("s_k"), F.col("s_next"), F.col("w_seen"), F.col("w_all")))
+        # The weight seen stands in the probe of this rank; an input without one has used all its probes.
+        state = p.filter(F.col("rnk") == b).select(F.col("input_id").alias("__in"), (F.col("w_before") + F.col("w")).alias("seen"))
+        now = lead.join(open_ids, "input_id").join(ends, "input_id").join(state, F.col("input_id") == F.col("__in"), "left").withColumn("w_seen", F.coalesce("seen", "w_all")).drop("__in", "seen").withColumn("open_weight", F.lit(0.0))
+        if spec.bound != "printed":
+            grams_open = F.sum(F.when((F.col("rnk") > b) & (F.col("coord") > 0), 1).otherwise(0))
+            per_token = p.join(open_ids.select("input_id"), "input_id", "left_semi").groupBy("input_id", "col", "token").agg(grams_open.alias("left"), F.sum("w").alias("tw"))
+            unfinished = per_token.groupBy("input_id").agg(F.sum(F.when(F.col("left") > 0, F.col("tw")).otherwise(0.0)).alias("open_weight"))
+            now = now.drop("open_weight").join(unfinished, "input_id")
+        tested = now.filter(fetch_test(F.col("s_k"), F.col("s_next"), F.col("w_seen"), F.col("w_all")))
         limit = outsider_bound(F.col("s_next"), F.col("g_next"), F.col("w_seen"), F.col("w_all"), F.col("open_weight"), F.col("w_u"), spec)
         limits = tested.select("input_id", limit.alias("limit"))
-        leaders = ranked.filter(F.col("rk") <= k).join(limits, "input_id").select("input_id", "tid", "limit")
+        leaders = written(ranked.filter(F.col("rk") <= k).join(limits, "input_id").select("input_id", "tid", "limit"), "tested")
         sims = written(verified(leaders, u, store).join(leaders, ["input_id", "tid"]).select("input_id", "tid", "similarity", "limit"), "fetched")
         closed = sims.groupBy("input_id").agg(F.min(F.col("similarity") - F.col("limit")).alias("room")).filter("room >= -1e-9").select("input_id")
         log.append(sims.groupBy("input_id").agg(F.count(F.lit(1)).alias("fetched")))
-        done.append(written(sims.join(closed, "input_id", "left_semi").select("input_id", "tid", "similarity"), "closed"))
+        done.append(sims.join(closed, "input_id", "left_semi").select("input_id", "tid", "similarity"))
         open_ids = written(open_ids.join(closed, "input_id", "left_anti"), "open")
         if open_ids.isEmpty():
             break
@@ -227,8 +262,9 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         early = d if early is None else early.unionByName(d)
     rest = None
     if scores is not None:
-        left = scores.join(open_ids, "input_id").filter(F.col("w") >= F.col("w_u") * score_floor_factor(spec) - 1e-9).select("input_id", "tid")
-        rest = verified(left, u, store)
+        left = scores.join(open_ids, "input_id").filter(F.col("w") >= F.col("w_u") * score_floor_factor(spec) - 1e-9).select("input_id", "tid", F.col("w").alias("score"), "w_u")
+        # Counters are those of the published procedure, which compares every candidate.
+        rest = None if counters else bound_ordered(left, u, store)
         log.append(left.groupBy("input_id").agg(F.count(F.lit(1)).alias("fetched")))
     if counters:
         total = None

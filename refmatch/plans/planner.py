@@ -6,12 +6,10 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
-from refmatch.operators.lookup import Store, early_stop_lookup, scan_lookup, score_lookup
+from refmatch.operators.lookup import BROADCAST_ROWS, Store, early_stop_lookup, scan_lookup, score_lookup
 
 #: Inputs from which building an index pays against scanning, as a share of what one scan costs.
 BREAK_EVEN_INPUTS = 10
-#: Rows up to which a side may be broadcast.
-BROADCAST_ROWS = 2_000_000
 
 
 @dataclass(frozen=True)

@@ -29,7 +29,7 @@ _MIX = [O.REL["docref"], O.dirty("docref", "D2", O.half("docref")), "k AS (SELEC
 
 
 def _mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = C.inputs_of(R.docref(spark, sf_dir), "D2").select("a3", F.posexplode("kinds").alias("p", "kind"))
+    rows = C.inputs_of(C.docref(spark, sf_dir), "D2").select("a3", F.posexplode("kinds").alias("p", "kind"))
     return rows.select("a3", (F.col("p") + 1).alias("col"), "kind")
 
 
@@ -62,7 +62,7 @@ _TOP3 = [*O.score_lookup("docref", k=3)]
 @register("window_gaps", O.query(*_TOP3, "SELECT input_id, rnk, round(similarity - lead(similarity) OVER (PARTITION BY input_id ORDER BY rnk), 6) AS gap, ntile(4) OVER (ORDER BY similarity, input_id, rnk) AS quartile FROM matches"))
 def window_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How far each match stands above the next: a small gap marks a doubtful answer."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(k=3)
+    ref, spec = C.docref(spark, sf_dir), SPEC.but(k=3)
     m = L.score_lookup(C.inputs_of(ref, "D2"), L.Store.build(ref, spec))
     gap = F.col("similarity") - F.lead("similarity").over(Window.partitionBy("input_id").orderBy("rnk"))
     return m.select("input_id", "rnk", gap.alias("gap"), F.ntile(4).over(Window.orderBy("similarity", "input_id", "rnk")).alias("quartile"))
@@ -72,7 +72,7 @@ def window_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
 def topk_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     from refmatch.operators.weights import token_frequencies
 
-    f = token_frequencies(X.token_table(R.docref(spark, sf_dir), SPEC))
+    f = token_frequencies(X.token_table(C.docref(spark, sf_dir), SPEC))
     return f.withColumn("rk", F.row_number().over(Window.partitionBy("col").orderBy(F.col("freq").desc(), "token"))).filter("rk <= 5")
 
 
@@ -80,7 +80,7 @@ def topk_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
   "SELECT (SELECT count(*) FROM (SELECT * FROM t INTERSECT SELECT * FROM g)) AS in_both, (SELECT count(*) FROM (SELECT * FROM t EXCEPT SELECT * FROM g)) AS score_only, (SELECT count(*) FROM (SELECT * FROM g EXCEPT SELECT * FROM t)) AS token_only"))
 def setops_candidates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Candidates by score against those that share a whole token."""
-    ref = R.docref(spark, sf_dir)
+    ref = C.docref(spark, sf_dir)
     store = L.Store.build(ref, SPEC)
     p = L.probes(store.inputs(C.inputs_of(ref, "D2")), SPEC)
     t = written(L.candidate_scores(p, store.index, SPEC).filter("score >= 2").select("input_id", "tid"), "by-score")
@@ -93,7 +93,7 @@ def setops_candidates(spark: SparkSession, sf_dir: str) -> DataFrame:
 def token_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     from refmatch.operators.weights import TokenWeights
 
-    v = TokenWeights.build(R.docref(spark, sf_dir), SPEC).vocab
+    v = TokenWeights.build(C.docref(spark, sf_dir), SPEC).vocab
     return v.groupBy("col").agg(F.count(F.lit(1)).alias("n"), F.min("weight").alias("low"), F.max("weight").alias("high"), F.sum((F.col("freq") == 1).cast("long")).alias("singletons")).filter("n > 1")
 
 
@@ -165,7 +165,7 @@ def passage_tenths(docs: DataFrame, ref: DataFrame) -> DataFrame:
 @register("lookup_auto", O.query(*O.score_lookup("docref")[:6], "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 2 * (0.8 - 0.75) - 1e-9)", O.costs("kept"), O.top(1, 0.8), C._MATCHES))
 def lookup_auto(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The planner's choice at a floor of 0.8: the plain scored lookup."""
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(c=0.8)
+    ref, spec = C.docref(spark, sf_dir), SPEC.but(c=0.8)
     return lookup(C.inputs_of(ref, "D2"), L.Store.build(ref, spec))
 
 
@@ -189,7 +189,7 @@ def _index_named(name: str, changes: dict) -> str:
 @register("build_cost", O.query(O.base("docref"), *(_index_named(n, c) for n, c in STRATEGIES), " UNION ALL ".join(f"SELECT '{n}' AS strategy, count(*) AS entries, sum(freq)::BIGINT AS n_postings, sum((tids IS NULL)::BIGINT)::BIGINT AS stop_grams FROM idx_{n}" for n, _ in STRATEGIES)))
 def build_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Entries, postings and stop grams of each strategy's index."""
-    ref, out = written(R.docref(spark, sf_dir), "docref"), None
+    ref, out = C.docref(spark, sf_dir), None
     for name, changes in STRATEGIES:
         part = GramIndex.build(ref, SPEC.but(**changes)).rows.agg(F.count(F.lit(1)).alias("entries"), F.sum("freq").alias("n_postings"), F.sum(F.col("tids").isNull().cast("long")).alias("stop_grams")).select(F.lit(name).alias("strategy"), "entries", "n_postings", "stop_grams")
         out = part if out is None else out.unionByName(part)
@@ -202,7 +202,7 @@ _RECALL = " UNION ALL ".join(f"SELECT '{name}' AS method, count(*) AS n, round(a
 @register("recall_against_scan", O.query(*C._SCAN, O.costs("pairs"), O.top().replace("matches AS", "best AS"), O.index(), O.probes(), O.SCORES, "scored AS (SELECT s.* FROM sims s JOIN scores c ON c.input_id = s.input_id AND c.tid = s.tid)", O.top(sims="scored"), O.early_stop(O.DOUBLING), _RECALL))
 def recall_against_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How often the scored and the early stopping lookup give the scan's answer."""
-    ref = R.docref(spark, sf_dir)
+    ref = C.docref(spark, sf_dir)
     inputs, store = C.inputs_of(ref, "S0", C.FEW_INPUTS), L.Store.build(ref, SPEC).saved()
     best, out = written(L.scan_lookup(inputs, store), "best"), None
     for name, m in (("score", L.score_lookup(inputs, store)), ("early_stop", L.early_stop_lookup(inputs, store))):
@@ -218,7 +218,7 @@ def _recall_at(c: float) -> None:
     @register(f"recall_c{round(c * 100)}", O.query(*C._SCAN, O.costs("pairs"), O.top(1, c).replace("matches AS", "best AS"), O.index(), O.probes(), O.SCORES, kept, O.top(1, c, "kept"), lost))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         """How many of the scan's matches of similarity c or more the scored lookup finds under the adjusted floor."""
-        ref, spec = R.docref(spark, sf_dir), SPEC.but(c=c)
+        ref, spec = C.docref(spark, sf_dir), SPEC.but(c=c)
         inputs, store = C.inputs_of(ref, "S0", C.FEW_INPUTS), L.Store.build(ref, spec).saved()
         return E.recall(L.score_lookup(inputs, store), L.scan_lookup(inputs, store))
 
@@ -228,7 +228,7 @@ for _c in (0.5, 0.75, 0.8):
 
 
 def _hits_at(spark: SparkSession, sf_dir: str, k: int) -> DataFrame:
-    ref, spec = R.docref(spark, sf_dir), SPEC.but(k=k)
+    ref, spec = C.docref(spark, sf_dir), SPEC.but(k=k)
     inputs = C.inputs_of(ref, "D2")
     m = L.score_lookup(inputs, L.Store.build(ref, spec)).join(inputs.select(F.col("input_id").alias("__i"), "seed_tid"), F.col("input_id") == F.col("__i"))
     return m.groupBy("input_id").agg(F.max((F.col("tid") == F.col("seed_tid")).cast("int")).alias("hit")).agg(F.sum("hit").alias("hits"))
@@ -260,10 +260,10 @@ def feed_exact_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
     return f.join(valid, F.col("input_id") == F.col("__v"), "left").groupBy(F.year("ts").alias("y"), F.month("ts").alias("m")).agg(F.count(F.lit(1)).alias("n"), F.count("__v").alias("valid"))
 
 
-#: Candidates of the feed must reach half of the record's weight. No token is a stop gram, so a route does not hang on the relation's size.
+#: No token is a stop gram and the floor allows for what grams miss, so a route does not hang on the relation's size or a misspelt name's grams.
 _FEED_SPEC = R.CUST_SPEC.but(c=0.5, stop_gram=None)
 _FEED_ROUTES = [*_FEED, O.tokens("custref", "rt"), O.vocab("custref"), O.prepared(), O.index(None), O.probes(), O.SCORES,
-    "kept AS (SELECT s.* FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= w_u * 0.5 - 1e-9)", O.costs("kept"), O.top(1, 0.5), C._ROUTES.replace("docref", "custref"),
+    O.costs("scores"), O.top(1, 0.5), C._ROUTES.replace("docref", "custref"),
     "routed AS (SELECT f.*, route FROM feed f JOIN routes r ON r.input_id = f.input_id)"]
 
 
