@@ -64,32 +64,43 @@ def frequent_places(seeds: DataFrame, freqs: DataFrame, spec: MatchSpec, seed: i
     return rows.filter(F.col("upto") > F.col("u") * F.col("total")).groupBy("tid", "col").agg((F.min("p") + 1).alias("place"))
 
 
-def _dirty_column(name: str, i: int, p: float, spec: MatchSpec, mode: str, seed: int, only: int | None) -> tuple[Column, Column]:
-    """Value of the column with errors, and the kind of the error."""
-    tokens = tokenize(F.col(name), spec.delimiters, "keep")
-    n = F.size(tokens)
-    place = F.floor(uniform(seed, i, "pos") * n).cast("int") + 1
+DRAWS = ("pos", "kind", "hit", "letter", "char", "op")
+
+
+def _drawn(name: str, i: int, spec: MatchSpec, seed: int) -> dict[str, Column]:
+    """The column's tokens and the numbers drawn for it, as columns: what follows names them many times over."""
+    return {f"__t{i}": tokenize(F.col(name), spec.delimiters, "keep")} | {f"__{what}{i}": uniform(seed, i, what) for what in DRAWS}
+
+
+def _chosen(i: int, p: float, mode: str, only: int | None) -> dict[str, Column]:
+    """Place of the token that an error meets, and the error's kind."""
+    n = F.size(f"__t{i}")
+    place = F.floor(F.col(f"__pos{i}") * n).cast("int") + 1
     if mode == "frequency":
         place = F.coalesce(F.try_element_at(F.col("__places"), F.lit(i)), place)
     kind = F.lit(6)
     for number, end in reversed(cumulative(i == 1)[:-1]):
-        kind = F.when(uniform(seed, i, "kind") < end, F.lit(number)).otherwise(kind)
-    kind = F.lit(only) if only else kind
-    kind = F.when((uniform(seed, i, "hit") < p) & (n > 0), kind).otherwise(0)
-    letter = F.char(F.lit(97) + F.floor(uniform(seed, i, "letter") * 26).cast("int"))
-    plain, chosen, at = F.concat_ws(" ", tokens), F.get(tokens, place - 1), F.least(place, n - 1)
+        kind = F.when(F.col(f"__kind{i}") < end, F.lit(number)).otherwise(kind)
+    kind = F.when((F.col(f"__hit{i}") < p) & (n > 0), F.lit(only) if only else kind).otherwise(0)
+    return {f"__p{i}": place, f"__k{i}": kind}
+
+
+def _value(name: str, i: int) -> Column:
+    """The column with its error."""
+    tokens, place, kind, char = (F.col(f"__{x}{i}") for x in ("t", "p", "k", "char"))
+    n, plain, at, token = F.size(tokens), F.concat_ws(" ", tokens), F.least(place, F.size(tokens) - 1), F.get(tokens, place - 1)
+    letter = F.char(F.lit(97) + F.floor(F.col(f"__letter{i}") * 26).cast("int"))
 
     def one_changed(new: Column) -> Column:
         return F.concat_ws(" ", F.transform(tokens, lambda t, j: F.when(j == place - 1, new).otherwise(t)))
 
-    misspelt = one_changed(_misspelt(chosen, uniform(seed, i, "char"), uniform(seed, i, "op"), letter))
+    misspelt = one_changed(_misspelt(token, char, F.col(f"__op{i}"), letter))
     crossed = F.concat_ws(" ", F.transform(tokens, lambda t, j: F.when(j == at - 1, F.get(tokens, at)).when(j == at, F.get(tokens, at - 1)).otherwise(t)))
-    shorter = F.greatest(F.lit(1), F.length(plain) - 1 - F.floor(uniform(seed, i, "char") * 5).cast("int"))
-    value = (
-        F.when(n == 0, F.col(name)).when(kind == 1, misspelt).when(kind == 2, one_changed(_abbreviated(chosen))).when(kind == 3, F.lit(None).cast("string"))
-        .when(kind == 4, plain.substr(F.lit(1), shorter)).when(kind == 5, F.concat_ws("", tokens)).when(kind == 6, F.when(n > 1, crossed).otherwise(misspelt)).otherwise(plain)
+    shorter = F.greatest(F.lit(1), F.length(plain) - 1 - F.floor(char * 5).cast("int"))
+    return (
+        F.when(n == 0, F.col(name)).when((kind == 1) | ((kind == 6) & (n <= 1)), misspelt).when(kind == 2, one_changed(_abbreviated(token))).when(kind == 3, F.lit(None).cast("string"))
+        .when(kind == 4, plain.substr(F.lit(1), shorter)).when(kind == 5, F.concat_ws("", tokens)).when(kind == 6, crossed).otherwise(plain)
     )
-    return value, kind
 
 
 def inject_errors(seeds: DataFrame, profile: tuple[float, ...], spec: MatchSpec, mode: str = "uniform", seed: int = 0, freqs: DataFrame | None = None, only: int | None = None) -> DataFrame:
@@ -100,6 +111,7 @@ def inject_errors(seeds: DataFrame, profile: tuple[float, ...], spec: MatchSpec,
     if mode == "frequency":
         places = frequent_places(seeds, freqs, spec, seed).groupBy("tid").agg(F.map_from_entries(F.collect_list(F.struct("col", "place"))).alias("__places"))
         seeds = seeds.join(places.withColumnRenamed("tid", "__t"), F.col("tid") == F.col("__t"), "left")
-    out, kinds = zip(*(_dirty_column(name, i, profile[i - 1], spec, mode, seed, only) for i, name in enumerate(spec.columns, start=1)), strict=True)
-    out = [c.alias(name) for c, name in zip(out, spec.columns, strict=True)]
-    return seeds.select(F.col("tid").alias("input_id"), *out, F.col("tid").alias("seed_tid"), F.array(*kinds).alias("kinds"))
+    names = list(enumerate(spec.columns, start=1))
+    for step in (lambda i, c: _drawn(c, i, spec, seed), lambda i, c: _chosen(i, profile[i - 1], mode, only)):
+        seeds = seeds.withColumns({k: v for i, c in names for k, v in step(i, c).items()})
+    return seeds.select(F.col("tid").alias("input_id"), *(_value(c, i).alias(c) for i, c in names), F.col("tid").alias("seed_tid"), F.array(*(F.col(f"__k{i}") for i, _ in names)).alias("kinds"))
