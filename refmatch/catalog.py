@@ -230,6 +230,20 @@ def explain_matches(spark: SparkSession, sf_dir: str) -> DataFrame:
     return explain_match(p, spec)
 
 
+def _explained_query(name: str, rel: str, **changes: object) -> None:
+    @register(name, O.query(*_pair_sql(rel), O.costs("pairs", transposition=changes.get("transposition")), "SELECT input_id, tid, round(cost, 6) AS cost FROM sims WHERE EXISTS (SELECT 1 FROM iw WHERE id = input_id) OR EXISTS (SELECT 1 FROM rw WHERE id = tid)"))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The steps of each edit script add up to the cost of the transformation."""
+        from refmatch.functions.explain import explain_match
+
+        p, spec = _pairs(spark, sf_dir, rel, RELATIONS[rel][1].but(**changes))
+        return explain_match(p, spec).groupBy("input_id", "tid").agg(F.sum("cost").alias("cost"))
+
+
+_explained_query("explain_costs", "docref")
+_explained_query("explain_costs_swaps", "partref", transposition="avg")
+
+
 # --- grams, signatures, bounds -----------------------------------------------------------
 
 
@@ -454,10 +468,16 @@ def fetch_stop_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
     return L.probe_trace(p, store.index).drop("w_all")
 
 
-@register("rank_agreement")
+_AGREE_ALL = _AGREE.replace("SELECT p.input_id, i.col", "SELECT p.input_id, p.tid, i.col")
+_RANKS = """terms AS (SELECT input_id, tid, col, pos, any_value(w) AS w, max(CASE WHEN b IS NOT NULL THEN least(1, 0.5 * agree + 0.75) END) AS g, max(CASE WHEN b IS NOT NULL THEN 0.5 * (0.5 * agree + CASE WHEN a = b THEN 0.5 ELSE 0 END) + 0.75 END) AS t FROM ag GROUP BY input_id, tid, col, pos),
+  bounds AS (SELECT x.input_id, x.tid, sum(w * coalesce(g, 0)) / any_value(w_u) AS g, sum(w * coalesce(t, 0)) / any_value(w_u) AS t FROM terms x JOIN wu ON wu.input_id = x.input_id GROUP BY x.input_id, x.tid),
+  firsts AS (SELECT b.input_id, arg_max(b.tid, (round(g, 9), -b.tid)) AS g, arg_max(b.tid, (round(t, 9), -b.tid)) AS t, arg_max(b.tid, (round(similarity, 9), -b.tid)) AS s FROM bounds b JOIN sims s ON s.input_id = b.input_id AND s.tid = b.tid GROUP BY b.input_id)"""
+
+
+@register("rank_agreement", O.query(*O.score_lookup("docref", "S0", str(FEW_INPUTS))[:6], "pairs AS (SELECT s.input_id, s.tid FROM scores s JOIN wu ON wu.input_id = s.input_id WHERE score >= 0.4 * w_u - 1e-9)", O.costs("pairs"), _ALL_SIG, _AGREE_ALL, _RANKS, "SELECT count(*) AS n, round(avg((g = t)::INT), 6) AS gram_as_token, round(avg((g = s)::INT), 6) AS gram_as_exact, round(avg((t = s)::INT), 6) AS token_as_exact FROM firsts"))
 def rank_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How often the bound with tokens puts the same candidate first as the bound from grams alone, and as the similarity."""
-    ref, spec = docref(spark, sf_dir), SPEC.but(c=0.4)
+    ref, spec = docref(spark, sf_dir), SPEC.but(c=0.4, adjust="none")
     store = L.Store.build(ref, spec)
     u = store.inputs(inputs_of(ref, "S0", FEW_INPUTS))
     near = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec).select("input_id", "tid")

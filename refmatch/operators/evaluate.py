@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import time
 
 from pyspark.sql import DataFrame
@@ -52,14 +53,18 @@ def seconds(df: DataFrame) -> float:
 
 
 def normalized_elapsed(inputs: DataFrame, store: Store, run=early_stop_lookup) -> dict[str, float]:  # noqa: ANN001
-    """Time of a batch by the time of one input's scan, and the number of inputs from which the index pays."""
-    one = inputs.limit(1)
+    """Time of a batch and of building the store by the time of one input's scan, and break_even: the number of inputs from which building and looking up takes less than scanning."""
+    one, n = inputs.limit(1), inputs.count()
     seconds(scan_lookup(one, store))
     unit = seconds(scan_lookup(one, store))
     t = time.perf_counter()
     seconds(run(inputs, store))
     batch = time.perf_counter() - t
-    return {"scan_one": unit, "batch": batch, "normalized": batch / unit}
+    t = time.perf_counter()
+    Store.build(store.ref, store.spec).saved()
+    build = time.perf_counter() - t
+    saved = unit - batch / max(n, 1)
+    return {"scan_one": unit, "batch": batch, "normalized": batch / unit, "build": build, "build_normalized": build / unit, "break_even": math.ceil(build / saved) if saved > 0 else math.inf}
 
 
 def io_model(index_rows: DataFrame, tokens: DataFrame, spec: MatchSpec) -> DataFrame:

@@ -47,7 +47,7 @@ def test_schedules_agree_under_the_safe_bound(spark, inputs):
 
 
 def test_admission_keeps_candidates(store, inputs):
-    spec = MatchSpec(c=0.5)
+    spec = MatchSpec(c=0.5, adjust="none")
     p = L.probes(store.inputs(inputs), spec)
     on, off = (L.candidates(L.candidate_scores(p, store.index, spec, a), spec) for a in (True, False))
     assert rows(on, "input_id", "tid") == rows(off, "input_id", "tid")
@@ -84,8 +84,10 @@ def test_routes_as_a_stream_equal_the_batch(spark, store, tmp_path):
     tally = S.run_to_memory(S.user_tally(stream), "tally", "update")
     want = routes.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("route") == "corrected").cast("long")).alias("corrected"))
     assert rows(tally.groupBy("user_id").agg(F.max("n").alias("n"), F.max("corrected").alias("corrected")), "user_id", "n", "corrected") == rows(want, "user_id", "n", "corrected")
+    total = routes.count()
     for kind in ("tumbling", "sliding", "session"):
-        assert S.run_to_memory(S.windowed_counts(stream, kind), f"w_{kind}", "append").count() >= 0
+        counted = S.run_to_memory(S.windowed_counts(stream, kind), f"w_{kind}", "append").agg(F.sum("n")).first()[0] or 0
+        assert 0 < counted <= total * (1 if kind != "sliding" else 60)
 
 
 def test_repeats_get_the_route_of_their_tuple(spark, store):
@@ -123,7 +125,7 @@ def test_near_pairs_of_common_words(spark):
     words = ["alpha", "bravo", "charlie", "delta"]
     ref = spark.createDataFrame([(i, f"{words[i % 4]} common", words[i // 4 % 4], "web", f"{i % 2:05d}") for i in range(480)] + [(1000 + i, f"rare{i} x{i}", f"y{i}", f"z{i}", f"{i + 7:05d}") for i in range(40)], "tid long, a1 string, a2 string, a3 string, a4 string").cache()
     got = {(r["input_id"], r["tid"]): r["similarity"] for r in C.near_pairs(ref).collect()}
-    spec = MatchSpec(c=0.6, stop_gram=None)
+    spec = MatchSpec(c=0.6, stop_gram=None, adjust="none")
     store = L.Store.build(ref, spec)
     u = store.inputs(ref.withColumnRenamed("tid", "input_id"))
     a = L.candidates(L.candidate_scores(L.probes(u, spec), store.index, spec), spec)
@@ -162,3 +164,39 @@ def test_all_matches_are_not_stopped_early(spark, inputs):
     all_store = L.Store.build(R.docref(spark, DATA), MatchSpec(k=None, c=0.3)).saved()
     got, want = (rows(f(inputs, all_store), "input_id", "rnk", "tid", "similarity") for f in (lookup, L.score_lookup))
     assert got == want and max(r[1] for r in got) > 1
+
+
+def test_changed_index_equals_one_built_anew(spark):
+    """Stop grams that appear, stay and vanish, after saving and loading; keys that no change touches keep their rows."""
+    ref = spark.createDataFrame([(i, f"Boeing plant{i % 3}", "Seattle", "WA", f"{i:05d}") for i in range(30)], "tid long, a1 string, a2 string, a3 string, a4 string")
+    spec = MatchSpec(stop_gram=12)
+    same = lambda x, part: rows(x.rows.withColumn("t", F.array_join("tids", ",")).fillna("-"), "gram", "coord", "col", "freq", "t") == rows(GramIndex.build(part, spec).rows.withColumn("t", F.array_join("tids", ",")).fillna("-"), "gram", "coord", "col", "freq", "t")
+    index = GramIndex.build(ref.filter("tid < 10"), spec).saved()
+    assert index.stops.count() == 0
+    index = index.append(ref.filter("tid >= 10 and tid < 20")).saved()
+    assert same(index, ref.filter("tid < 20"))
+    index = index.append(ref.filter("tid >= 20")).saved()
+    assert same(index, ref)
+    index = index.delete(ref.filter("tid < 20")).saved()
+    assert same(index, ref.filter("tid >= 20")) and index.stops.count() == 0
+    with pytest.raises(ValueError):
+        GramIndex(index.rows, spec).append(ref)
+
+
+def test_bound_order_gives_the_answers_of_all_candidates(store, inputs):
+    for k in (1, 3):
+        own = L.Store(store.ref, store.weights, store.tuples, store.spec.but(k=k), store.index)
+        assert rows(L.score_lookup(inputs, own), "input_id", "rnk", "tid", "similarity") == rows(L.score_lookup(inputs, own, ordered=False), "input_id", "rnk", "tid", "similarity")
+
+
+def test_scan_in_blocks(store, inputs, monkeypatch):
+    want = rows(L.scan_lookup(inputs, store), "input_id", "tid", "similarity")
+    monkeypatch.setattr(L, "BROADCAST_ROWS", 20)
+    assert rows(L.scan_lookup(inputs, store), "input_id", "tid", "similarity") == want
+
+
+def test_measures(store, inputs):
+    from refmatch.operators.evaluate import normalized_elapsed
+
+    got = normalized_elapsed(inputs, store)
+    assert got["normalized"] > 0 and got["build_normalized"] > 0 and got["break_even"] >= 1

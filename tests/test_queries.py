@@ -15,6 +15,6 @@ def test_against_sql(spark, duck, name):
     same(catalog.QUERIES[name](spark, DATA).toPandas(), duck.sql(catalog.ORACLES[name]).df())
 
 
-@pytest.mark.parametrize("name", ["explain_matches", "rank_agreement", "page_lookup"])
+@pytest.mark.parametrize("name", ["explain_matches", "page_lookup"])
 def test_runs(spark, name):
     assert catalog.QUERIES[name](spark, DATA).count() > 0
