@@ -23,6 +23,7 @@ are hits of their own.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,6 +33,7 @@ from pyspark.sql import functions as F
 
 from refmatch.shipping import map_arrow
 
+from .shared import input_bytes
 from .textcore import ALNUM, U64, split_words, steps, text_bytes
 
 K1, B = 1.2, 0.75
@@ -42,6 +44,8 @@ RUN_DOCS, RUN_POSTINGS = 8192, 2_000_000
 #: Terms that this share of a run's documents has count as frequent.
 FREQUENT = 1 / 16
 QUERY_BLOCK = 4096
+#: Bytes of input that a shard is meant for: large ones prune better, and there are as many as the corpus asks for.
+SHARD_BYTES = 32 << 20
 _AT_ONCE = 64
 
 
@@ -244,7 +248,7 @@ def search_block(docs: DataFrame, block: Queries, k: int, shards: int) -> DataFr
 def search(docs: DataFrame, queries: DataFrame, k: int = K, shards: int | None = None, query_block: int = QUERY_BLOCK) -> DataFrame:
     """query_id, rank, doc_id, score: the k best rows of docs (doc_id, text) for each query (query_id, text)."""
     docs = docs.select("doc_id", "text")
-    n = shards or 2 * docs.sparkSession.sparkContext.defaultParallelism
+    n = shards or max(2 * docs.sparkSession.sparkContext.defaultParallelism, math.ceil(input_bytes(docs) / SHARD_BYTES))
     parts, ids, terms = [], [], []
 
     def close() -> None:

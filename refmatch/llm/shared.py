@@ -48,6 +48,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def input_bytes(docs: DataFrame) -> int:
+    """Size of the tables that docs are read from; 0 for those of unknown size, as rows of the driver have."""
+    leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = (int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
+    return sum(n for n in sizes if n < 1 << 60)
+
+
 Fields = list[tuple[str, T.DataType, pa.DataType]]
 
 

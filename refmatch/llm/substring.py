@@ -35,6 +35,7 @@ from pyspark.sql import functions as F
 
 from refmatch.shipping import map_arrow
 
+from .shared import input_bytes
 from .textcore import STEP_BYTES, U64, Words, mix64, split_words, steps, text_bytes, windows
 
 SIZE = 13
@@ -299,17 +300,10 @@ def _kept_side(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64()), pa.array(out[3], pa.string())], names=["doc_id", "n_words", "n_removed", "kept"])
 
 
-def _input_bytes(docs: DataFrame) -> int:
-    """Size of the tables that docs are read from; 0 for those of unknown size, as rows of the driver have."""
-    leaves = docs._jdf.queryExecution().optimizedPlan().collectLeaves()
-    sizes = (int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
-    return sum(n for n in sizes if n < 1 << 60)
-
-
 def remove_repeats(docs: DataFrame, size: int = SIZE, part: int = PART, n_buckets: int | None = None, bucket_windows: int = BUCKET_WINDOWS) -> DataFrame:
     """doc_id, n_words, n_removed and kept (the words that stay, joined by one space) of every row of docs."""
     named = docs.select("doc_id", F.xxhash64("text").bitwiseAND(0x7FFFFFFF).alias("mark"), "text")
-    total = _input_bytes(docs.select("doc_id", "text"))
+    total = input_bytes(docs.select("doc_id", "text"))
     n = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), min(math.ceil(total / PART_BYTES), 1 << 20))
     buckets = n_buckets or n * min(max(1, math.ceil(total / n / BUCKET_BYTES)), 1 << 10)
     blocks = map_arrow(named.filter("doc_id is not null and text is not null"), _map_side(buckets, size, part), "bucket int, block binary")
