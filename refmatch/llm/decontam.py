@@ -200,9 +200,17 @@ def hit_words() -> Column:
     return F.aggregate("hit_spans", F.lit(0).cast("long"), lambda acc, s: acc + s["end"] - s["start"])
 
 
+def longest() -> Column:
+    """The longest of matches, as a struct of n (negative), start and item_id: the first by place, then by item; null without any."""
+    return F.array_min(F.transform("matches", lambda m: F.struct((-m["n"]).alias("n"), m["start"].alias("start"), m["item_id"].alias("item_id"))))
+
+
 def digest(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    out = find(docs.select("doc_id", "text"), benchmark, ["doc_id"]).withColumn("n_hit", hit_words())
-    return out.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+    """The counts and ids, with the words, first word place and item of the longest verbatim match."""
+    out = find(docs.select("doc_id", "text"), benchmark, ["doc_id"], matches=True).withColumn("n_hit", hit_words()).withColumn("__most", longest())
+    counts = [F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")]
+    most = [F.coalesce(-F.col("__most.n"), F.lit(0).cast("long")).alias("longest_match"), F.col("__most.start").alias("longest_start"), F.col("__most.item_id").alias("longest_item")]
+    return out.select("doc_id", "n_words", "n_hit", *counts, *most)
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:

@@ -94,12 +94,17 @@ def op5(window: int = 10) -> str:
     WITH {_items(window)},
     lens AS (SELECT DISTINCT n FROM wins),
     words AS (SELECT doc_id, regexp_extract_all({_lowered('text')}, {_q(ALNUM)}) AS w FROM documents),
-    found AS (SELECT doc_id, i, x.n, item_id FROM (SELECT doc_id, n, i, array_to_string(list_slice(w, i, i + n - 1), ' ') AS g
+    found AS (SELECT doc_id, i, x.n, item_id, x.g FROM (SELECT doc_id, n, i, array_to_string(list_slice(w, i, i + n - 1), ' ') AS g
         FROM (SELECT doc_id, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM words, lens)) x JOIN wins ON wins.n = x.n AND wins.g = x.g),
     hit AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM (SELECT doc_id, unnest(range(i, i + n)) AS p FROM found) GROUP BY doc_id),
-    named AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS x FROM (SELECT DISTINCT doc_id, item_id::VARCHAR AS item FROM found) GROUP BY doc_id)
-    SELECT d.doc_id, len(w) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(x, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
-    FROM words d LEFT JOIN hit USING (doc_id) LEFT JOIN named USING (doc_id)"""
+    named AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS x FROM (SELECT DISTINCT doc_id, item_id::VARCHAR AS item FROM found) GROUP BY doc_id),
+    spots AS (SELECT DISTINCT item_id, i AS q, array_to_string(list_slice(w, i, i + {window - 1}), ' ') AS g FROM (SELECT item_id, w, unnest(range(1, greatest(len(w) - {window} + 1, 1) + 1)) AS i FROM items WHERE len(w) > 0)),
+    lines AS (SELECT doc_id, item, i, n, d, i - row_number() OVER (PARTITION BY doc_id, item, n, d ORDER BY i) AS run FROM (SELECT DISTINCT doc_id, f.item_id::VARCHAR AS item, i, n, i - q AS d FROM found f JOIN spots s ON s.item_id = f.item_id AND s.g = f.g)),
+    runs AS (SELECT doc_id, item, min(i) - 1 AS start, max(i) + any_value(n) - min(i) AS size FROM lines GROUP BY doc_id, item, n, d, run),
+    most AS (SELECT doc_id, size, start, item FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY size DESC, start, item) AS rk FROM runs) WHERE rk = 1)
+    SELECT d.doc_id, len(w) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(x, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated,
+      coalesce(m.size, 0) AS longest_match, m.start AS longest_start, m.item AS longest_item
+    FROM words d LEFT JOIN hit USING (doc_id) LEFT JOIN named USING (doc_id) LEFT JOIN most m USING (doc_id)"""
 
 
 def op7(size: int = 13) -> str:

@@ -208,6 +208,22 @@ def test_mix_targets(spark):
     assert (rows.taken <= 2 * rows["size"]).all()
 
 
+def longest_runs(words, items):
+    """(item, start, item start, words) of the common runs of at least 10 words, or a whole shorter item, that go no further on either side."""
+    out = set()
+    for name, item in items.items():
+        for p in range(len(words)):
+            for q in range(len(item)):
+                if p and q and words[p - 1] == item[q - 1]:
+                    continue
+                n = 0
+                while p + n < len(words) and q + n < len(item) and words[p + n] == item[q + n]:
+                    n += 1
+                if n >= min(10, len(item)):
+                    out.add((name, p, q, n))
+    return out
+
+
 def test_decontamination_brute_force(spark):
     r = random.Random(7)
     words = [f"w{i}" for i in range(30)]
@@ -216,7 +232,7 @@ def test_decontamination_brute_force(spark):
     texts = [" ".join(r.choice(words) for _ in range(60)) for _ in range(60)]
     texts += [" ".join(item[a:b]).upper() + " tail" for a, b in ((0, 25), (3, 13), (4, 13), (10, 25))] + [None, ""]
     docs = table(spark, texts)
-    wins = {}
+    wins, own = {}, {str(x["item_id"]): ALNUM.findall((x["text"] or "").translate(LOWER)) for x in items.collect()}
     for r_ in items.collect():
         w = ALNUM.findall((r_["text"] or "").translate(LOWER))
         for i in range(max(len(w) - 10, 0) + 1 if w else 0):
@@ -232,6 +248,7 @@ def test_decontamination_brute_force(spark):
                         hit |= set(range(p, p + n))
                         named |= wins[k]
             assert (got[i]["n_words"], got[i]["n_hit"], got[i]["items"]) == (len(w), len(hit), sorted(named))
+            assert {(m["item_id"], m["start"], m["item_start"], m["n"]) for m in got[i]["matches"]} == longest_runs(w, own)
     assert max(m["n"] for m in got[60]["matches"]) == 25 and decontam.clean(docs, items).count() == sum(not x["items"] for x in got.values())
 
 
@@ -354,6 +371,38 @@ def test_tokens_equal_the_library(spark):
     assert unicodedata.normalize("NFC", "é") == "é"
 
 
+def test_tokens_of_giant_words():
+    """A word merged alone gives the library's count, by the same rounds as short ones, and in time near its length."""
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    r, library, own = random.Random(19), Tokenizer.from_file(path), tokens.Counter(path)
+    words = ["a" * 20_001, "ab" * 7_000, "aab" * 5_000, "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(40_000)), "é中" * 4_000, "thequickbrownfox" * 900]
+    assert own.count(words) == [len(library.encode(w, add_special_tokens=False).ids) for w in words]
+    for w in words + ["".join(r.choice("etaoin") for _ in range(n)) for n in (1, 2, 3, 50, 400)]:
+        part = w[:700].encode()
+        assert own.merged_alone(part) == own.merged([part])[0]
+
+
+def test_token_query_counts_bytes_tokens_and_limit(spark):
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library = Tokenizer.from_file(path)
+    texts = [None, "", "é 中 x", "1 " * 2048, "1 " * 2049, "1 " * 2049, "y" * 30_000]
+    got = tokens.digest(table(spark, texts, [*range(5), 4, None]), path).collect()
+    want = [(i, len((t or "").encode()), len(library.encode(t or "", add_special_tokens=False).ids)) for i, t in zip([*range(5), 4, None], texts, strict=True)]
+    assert Counter(map(tuple, got)) == Counter((*w, w[2] > 2048) for w in want)
+
+
+def test_other_vocabularies_are_refused(tmp_path):
+    import json
+
+    with open(_tokenizer_assets.path("word_bpe_49k.json"), encoding="utf-8") as f:
+        spec = json.load(f)
+    for change in ({"normalizer": None}, {"pre_tokenizer": {"type": "Whitespace"}}, {"model": spec["model"] | {"ignore_merges": True}}):
+        path = tmp_path / "other.json"
+        path.write_text(json.dumps(spec | change))
+        with pytest.raises(ValueError, match="not supported"):
+            tokens.Counter(str(path))
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline as P
 
