@@ -43,6 +43,8 @@ CHUNK = 256
 #: Classes outside their head's component that are held in memory at once, at least; more in groups of over BLOCK ** 2 / 64 classes.
 BLOCK = 512
 SKETCH_STEP = 1 << 19
+#: A class of copies is large if it has more than one row in this many.
+LARGE = 1000
 
 
 def multipliers(n: int) -> np.ndarray:
@@ -260,10 +262,17 @@ def groups(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100, bands: in
     docs = docs.select("doc_id", "text")
     sketch = written(sketches(docs, k, bands, rows), "sketch")
     label = links(docs, sketch, k, num, den)
-    classes = sketch.filter("n_shingles > 0").groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("__node"))
+    classes = sketch.filter("n_shingles > 0").groupBy("d1", "d2", "n_shingles").agg(F.min("doc_id").alias("__node"), F.count(F.lit(1)).alias("__rows"))
     classes = classes.join(label.withColumnRenamed("node", "__linked"), F.col("__node") == F.col("__linked"), "left").filter("__node is not null")
-    named = classes.select(F.col("d1").alias("__d1"), F.col("d2").alias("__d2"), F.col("n_shingles").alias("__n"), F.coalesce("component", "__node").alias("__comp"))
-    out = sketch.drop("bands").join(named, (F.col("d1") == F.col("__d1")) & (F.col("d2") == F.col("__d2")) & (F.col("n_shingles") == F.col("__n")), "left")
+    named = written(classes.select(F.col("d1").alias("__d1"), F.col("d2").alias("__d2"), F.col("n_shingles").alias("__n"), F.coalesce("component", "__node").alias("__comp"), "__rows"), "classes")
+    # A class of more than a thousandth of all rows does not meet in one task; there are less than a thousand of them.
+    large = F.col("__rows") * LARGE > (named.agg(F.sum("__rows")).first()[0] or 0)
+    hot, rest = F.broadcast(named.filter(large)), named.filter(~large)
+    own = (F.col("d1") == F.col("__d1")) & (F.col("d2") == F.col("__d2")) & (F.col("n_shingles") == F.col("__n"))
+    rows = sketch.drop("bands")
+    plain = F.col("doc_id").isNull() | (F.col("n_shingles") == 0)
+    some = rows.filter(~plain)
+    out = some.join(hot, own).unionByName(some.join(hot, own, "left_anti").join(rest, own, "left")).unionByName(rows.filter(plain), allowMissingColumns=True)
     comp = F.when(F.col("doc_id").isNotNull(), F.coalesce("__comp", "doc_id"))
     return out.select("doc_id", "n_shingles", comp.alias("component_id"), F.col("doc_id").eqNullSafe(comp).alias("kept"))
 
