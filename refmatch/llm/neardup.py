@@ -106,12 +106,22 @@ def full_sets(docs: DataFrame, k: int) -> DataFrame:
     return map_rows(named, ["node"], [("set", T.BinaryType(), pa.binary())], make)
 
 
+def joined(rows: DataFrame, side: DataFrame, key: str, total: int) -> DataFrame:
+    """Rows with the columns of side, which has one row for each key: __key, and __rows, the number of rows that have it (of total).
+
+    A key of more than one row in LARGE does not meet in one task: less than LARGE such keys exist, and they are broadcast.
+    """
+    own, large = F.col(key) == F.col("__key"), F.col("__rows") * LARGE > total
+    hot, rest = F.broadcast(side.filter(large)), side.filter(~large)
+    return rows.join(hot, own).unionByName(rows.join(hot, own, "left_anti").join(rest, own)).drop("__key", "__rows")
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """Those pairs (a, b) whose sets agree: den * intersection >= num * union. A leader's set is sent once a chunk."""
-    sized = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("__n"))
-    dealt = pairs.join(sized, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.ceil(F.col("__n") / CHUNK).cast("int")).cast("int").alias("chunk"))
+    sized = pairs.groupBy(F.col("a").alias("__key")).agg(F.count(F.lit(1)).alias("__rows")).withColumn("chunks", F.ceil(F.col("__rows") / CHUNK).cast("int"))
+    dealt = joined(pairs, sized, "a", pairs.count()).select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int").alias("chunk"))
     members = dealt.join(sets, F.col("b") == F.col("node")).select("a", "chunk", F.lit(1).alias("role"), "b", "set")
-    leaders = dealt.select("a", "chunk").distinct().join(sets, F.col("a") == F.col("node")).select("a", "chunk", F.lit(0).alias("role"), F.col("a").alias("b"), "set")
+    leaders = sized.select(F.col("__key").alias("a"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk")).join(sets, F.col("a") == F.col("node")).select("a", "chunk", F.lit(0).alias("role"), F.col("a").alias("b"), "set")
     rows = leaders.unionByName(members).repartition("a", "chunk").sortWithinPartitions("a", "chunk", "role")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -182,17 +192,19 @@ def left_over(pairs: DataFrame, label: DataFrame, sets: DataFrame, num: int, den
     """Links (a, b) between classes b under one head a of pairs that lie in different components."""
     known = label.select(F.col("node").alias("__node"), F.col("component").alias("__comp"))
     under = pairs.join(known, F.col("b") == F.col("__node"), "left").select("a", "b", F.coalesce("__comp", "b").alias("comp"))
-    under = under.join(known, F.col("a") == F.col("__node"), "left").select("a", "b", "comp", (F.col("comp") != F.coalesce("__comp", "a")).alias("out"))
-    sized = under.groupBy("a").agg(F.sum(F.col("out").cast("long")).alias("__out"), F.count(F.lit(1)).alias("__all")).filter("__out > 0 and __all > 1")
+    heads, total = pairs.groupBy(F.col("a").alias("__key")).agg(F.count(F.lit(1)).alias("__rows")), pairs.count()
+    heads = heads.join(known, F.col("__key") == F.col("__node"), "left").select("__key", "__rows", F.coalesce("__comp", "__key").alias("own"))
+    under = joined(under, heads, "a", total).select("a", "b", "comp", (F.col("comp") != F.col("own")).alias("out"))
+    sized = under.groupBy(F.col("a").alias("__key")).agg(F.sum(F.col("out").cast("long")).alias("__out"), F.count(F.lit(1)).alias("__rows")).filter("__out > 0 and __rows > 1")
     # Held classes in blocks and all classes in pieces of like size: a task has one of each, and no family of copies is one task.
-    size = F.greatest(F.lit(BLOCK), F.ceil(8 * F.sqrt("__all")))
-    sized = sized.select(F.col("a").alias("__a"), F.ceil(F.col("__out") / size).cast("int").alias("blocks"), F.ceil(F.col("__all") / size).cast("int").alias("pieces"))
-    under = written(under.join(sized, F.col("a") == F.col("__a")).select("a", "b", "comp", "out", "blocks", "pieces"), "under")
+    size = F.greatest(F.lit(BLOCK), F.ceil(8 * F.sqrt("__rows")))
+    sized = written(sized.select("__key", "__rows", F.ceil(F.col("__out") / size).cast("int").alias("blocks"), F.ceil(F.col("__rows") / size).cast("int").alias("pieces")), "sized")
+    under = written(joined(under, sized, "a", total).select("a", "b", "comp", "out", "blocks", "pieces"), "under")
     dealt = lambda n, salt: F.pmod(F.xxhash64("b", F.lit(salt)), F.col(n)).cast("int")
     each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     held = under.filter("out").select("a", "b", "comp", "pieces", dealt("blocks", 1).alias("own"), each("pieces").alias("other")).select("a", (F.col("own") * F.col("pieces") + F.col("other")).alias("chunk"), F.lit(1).alias("role"), "b", "comp")
     spread = under.select("a", "b", "comp", "pieces", dealt("pieces", 2).alias("own"), each("blocks").alias("other")).select("a", (F.col("other") * F.col("pieces") + F.col("own")).alias("chunk"), F.lit(2).alias("role"), "b", "comp")
-    heads = sized.select(F.col("__a").alias("a"), F.explode(F.sequence(F.lit(0), F.col("blocks") * F.col("pieces") - 1)).alias("chunk"), F.lit(0).alias("role"), F.col("__a").alias("b"), F.col("__a").alias("comp"))
+    heads = sized.select(F.col("__key").alias("a"), F.explode(F.sequence(F.lit(0), F.col("blocks") * F.col("pieces") - 1)).alias("chunk"), F.lit(0).alias("role"), F.col("__key").alias("b"), F.col("__key").alias("comp"))
     rows = heads.unionByName(held).unionByName(spread).join(sets, F.col("b") == F.col("node")).select("a", "chunk", "role", "b", "comp", "set")
     rows = rows.repartition("a", "chunk").sortWithinPartitions("a", "chunk", "role")
 
@@ -225,13 +237,13 @@ def components(edges: DataFrame) -> DataFrame:
     while True:
         # Larger neighbours of a node are linked to the least of its neighbours and itself.
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("__a"), F.least("a", "m").alias("m"))
-        edges = both.filter("b > a").join(least, F.col("a") == F.col("__a")).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        least = both.groupBy(F.col("a").alias("__key")).agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("__rows")).withColumn("m", F.least("__key", "m"))
+        edges = joined(both.filter("b > a"), least, "a", 2 * edges.count()).select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         # Smaller neighbours of a node, and the node, are linked to the least of them.
         edges = written(edges, "stars")
-        least = edges.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("__a"), "m")
-        small = edges.join(least, F.col("a") == F.col("__a")).select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b")
-        edges = written(small.unionByName(least.select(F.col("__a").alias("a"), F.col("m").alias("b"))).distinct(), "stars")
+        least = edges.groupBy(F.col("a").alias("__key")).agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("__rows"))
+        small = joined(edges, least, "a", edges.count()).select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b")
+        edges = written(small.unionByName(least.select(F.col("__key").alias("a"), F.col("m").alias("b"))).distinct(), "stars")
         now = tuple(edges.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first())
         if now == before:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("component"))
