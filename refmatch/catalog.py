@@ -716,3 +716,4 @@ for _q in (3, 5):
 
 
 from refmatch import workloads as _workloads  # noqa: E402, F401  registers its queries here
+from refmatch import reports as _reports  # noqa: E402, F401, I001  as above, on those of workloads

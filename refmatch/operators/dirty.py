@@ -11,6 +11,8 @@ from refmatch.spec import MatchSpec
 # Kinds of errors with their probabilities in the first and in other columns, and the error profiles.
 KINDS = [(1, "spelling", 0.5, 0.4), (2, "abbreviation", 0.25, 0.25), (3, "missing", 0.0, 0.1), (4, "truncation", 0.1, 0.1), (5, "merge", 0.1, 0.1), (6, "transposition", 0.1, 0.05)]
 PROFILES = {"S0": (0.90, 0.5, 0.5, 0.6), "D1": (0.90, 0.90, 0.90, 0.90), "D2": (0.80, 0.5, 0.5, 0.6), "D3": (0.70, 0.5, 0.5, 0.25)}
+# Own profile: errors of every column but the first, for missing values alone.
+PROFILES["M0"] = (0.0, 0.5, 0.5, 0.6)
 ABBREVIATIONS = {
     "corporation": "corp", "company": "co", "incorporated": "inc", "limited": "ltd", "household": "hhld", "automobile": "auto", "machinery": "mach", "building": "bldg", "furniture": "furn",
     "economy": "econ", "standard": "std", "medium": "med", "large": "lg", "small": "sm", "widget": "wdgt", "america": "amer", "europe": "eur", "middle": "mid",

@@ -37,12 +37,12 @@ def candidate_sizes(inputs: DataFrame, store: Store, spec: MatchSpec) -> DataFra
     return rows.agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("c"), 6).alias("candidates"), F.round(F.avg("t"), 6).alias("tids_processed"), F.round(F.avg("l"), 6).alias("lookups"))
 
 
-def early_stop_measures(inputs: DataFrame, store: Store, kind: str = "geometric") -> DataFrame:
+def early_stop_measures(inputs: DataFrame, store: Store, kind: str = "geometric", early: bool = True) -> DataFrame:
     """Share answered early; tuples fetched by whether that was so; tuples processed and look-ups, all a mean input."""
-    c = early_stop_lookup(inputs, store, kind, counters=True)
+    c = early_stop_lookup(inputs, store, kind, counters=True, early=early)
     mean = lambda cond, x: F.round(F.avg(F.when(cond, F.col(x))), 6)
-    early = F.col("stopped_early")
-    return c.agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(early.cast("int")), 6).alias("early_fraction"), mean(early, "fetched").alias("fetched_early"), mean(~early, "fetched").alias("fetched_late"), F.round(F.avg("tids_processed"), 6).alias("tids_processed"), F.round(F.avg("lookups"), 6).alias("lookups"))
+    stopped = F.col("stopped_early")
+    return c.agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(stopped.cast("int")), 6).alias("early_fraction"), mean(stopped, "fetched").alias("fetched_early"), mean(~stopped, "fetched").alias("fetched_late"), F.round(F.avg("tids_processed"), 6).alias("tids_processed"), F.round(F.avg("lookups"), 6).alias("lookups"))
 
 
 def seconds(df: DataFrame) -> float:

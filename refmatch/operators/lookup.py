@@ -83,10 +83,11 @@ def scan_lookup(inputs: DataFrame, store: Store, similarity: str = "transform")
 
 
 def probes(u: DataFrame, spec: MatchSpec) -> DataFrame:
-    """input_id, col, token, coord, gram, w, rnk, w_before, w_after, w_u: grams to look up, heaviest first. Weightless ones are left out."""
-    rows = u.select("input_id", "w_u", F.explode("u").alias("t")).select("input_id", "w_u", F.col("t.col").alias("col"), F.col("t.token").alias("token"), F.col("t.w").alias("__w"), F.inline(signature_rows(F.col("t.token"), spec)))
+    """input_id, col, token, coord, gram, w, rnk, w_before, w_after, w_u: grams to look up in the order of spec. Weightless ones are left out."""
+    rows = u.select("input_id", "w_u", F.explode("u").alias("t")).select("input_id", "w_u", F.col("t.col").alias("col"), F.col("t.pos").alias("__pos"), F.col("t.token").alias("token"), F.col("t.w").alias("__w"), F.inline(signature_rows(F.col("t.token"), spec)))
     rows = rows.withColumn("w", F.col("__w") * F.col("share")).filter("w > 0").drop("__w", "share")
-    order = Window.partitionBy("input_id").orderBy(F.round("w", 9).desc(), "col", "token", "coord")
+    keys = ("col", "__pos", "coord") if spec.order == "as_is" else (F.round("w", 9).desc(), "col", "token", "coord")
+    order = Window.partitionBy("input_id").orderBy(*keys)
     total = F.sum("w").over(Window.partitionBy("input_id"))
     seen = F.sum("w").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow))
     return rows.select("input_id", "col", "token", "coord", "gram", "w", F.row_number().over(order).alias("rnk"), (seen - F.col("w")).alias("w_before"), (total - seen).alias("w_after"), "w_u")
@@ -206,8 +207,8 @@ def schedule(longest: int, kind: str) -> list[tuple[int, int]]:
     return out
 
 
-def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric", counters: bool = False) -> DataFrame:
-    """Heaviest probes first; an input is answered as soon as its leaders are proved.
+def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric", counters: bool = False, early: bool = True) -> DataFrame:
+    """Heaviest probes first (unless spec orders them otherwise); an input is answered as soon as its leaders are proved.
 
     Each round looks up the next slice of probes of the inputs that are still
     open and adds to their scores. Leaders that pass the fetching test are
@@ -233,7 +234,7 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         scores = written(new.groupBy("input_id", "tid").agg(F.sum("w").alias("w"), F.sum("g").alias("g")), "scores")
         if b >= longest:
             break
-        if spec.k is None:
+        if spec.k is None or not early:
             continue  # all matches are asked for: no leader proves that there are no others
         order = Window.partitionBy("input_id").orderBy(F.round("w", 9).desc(), "tid")
         ranked = scores.withColumn("rk", F.row_number().over(order))
@@ -257,9 +258,9 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         open_ids = written(open_ids.join(closed, "input_id", "left_anti"), "open")
         if open_ids.isEmpty():
             break
-    early = None
+    proved = None
     for d in done:
-        early = d if early is None else early.unionByName(d)
+        proved = d if proved is None else proved.unionByName(d)
     rest = None
     if scores is not None:
         left = scores.join(open_ids, "input_id").filter(F.col("w") >= F.col("w_u") * score_floor_factor(spec) - 1e-9).select("input_id", "tid", F.col("w").alias("score"), "w_u")
@@ -277,7 +278,7 @@ def early_stop_lookup(inputs: DataFrame, store: Store, kind: str = "geometric",
         summed = total.groupBy("input_id").agg(*(F.sum(c).alias(c) for c in ("lookups", "tids_processed", "fetched")))
         still = open_ids.select("input_id", F.lit(False).alias("stopped_early"))
         return u.select("input_id").join(summed, "input_id", "left").join(still, "input_id", "left").select("input_id", *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("lookups", "tids_processed", "fetched")), F.coalesce("stopped_early", F.lit(True)).alias("stopped_early"))
-    scored = early if rest is None else rest if early is None else early.unionByName(rest)
+    scored = proved if rest is None else rest if proved is None else proved.unionByName(rest)
     return top_k(scored if scored is not None else u.select("input_id", F.lit(0).cast("long").alias("tid"), F.lit(-1.0).alias("similarity")).filter("false"), spec)
 
 

@@ -159,9 +159,10 @@ def index(stop: int | None = 10_000, **sig: object) -> str:
     idx AS (SELECT gram, coord, col, count(*) AS freq, {cut} AS tids FROM post GROUP BY gram, coord, col)"""
 
 
-def probes(**sig: object) -> str:
+def probes(order: str = "weight", **sig: object) -> str:
+    keys = "iw.col, iw.pos, coord" if order == "as_is" else "round(w * share, 9) DESC, iw.col, iw.token, coord"
     return f"""{signed('it', 'isig', **sig)},
-    probes AS (SELECT id AS input_id, iw.col, iw.token, coord, gram, w * share AS w, row_number() OVER (PARTITION BY id ORDER BY round(w * share, 9) DESC, iw.col, iw.token, coord) AS rnk
+    probes AS (SELECT id AS input_id, iw.col, iw.token, coord, gram, w * share AS w, row_number() OVER (PARTITION BY id ORDER BY {keys}) AS rnk
       FROM iw JOIN isig s ON s.col = iw.col AND s.token = iw.token WHERE w > 0)"""
 
 
@@ -172,9 +173,9 @@ def query(*parts: str) -> str:
     return "WITH RECURSIVE " + ",\n".join(parts[:-1]) + "\n" + parts[-1]
 
 
-def score_lookup(rel: str, profile: str = "D2", n: str | None = None, k: int | None = 1, c: float = 0.0, stop: int | None = 10_000, most: int = 1655, only: int | None = None, column_weights: tuple[float, ...] | None = None, buckets: int = 0, c_ins: float = 0.5, transposition: str | float | None = None, **sig: object) -> list[str]:
+def score_lookup(rel: str, profile: str = "D2", n: str | None = None, k: int | None = 1, c: float = 0.0, stop: int | None = 10_000, most: int = 1655, only: int | None = None, column_weights: tuple[float, ...] | None = None, buckets: int = 0, c_ins: float = 0.5, transposition: str | float | None = None, order: str = "weight", **sig: object) -> list[str]:
     words = base(rel, column_weights=column_weights, buckets=buckets)
-    return [words, dirty(rel, profile, n or half(rel, most), only=only), prepared(buckets=buckets), index(stop, **sig), probes(**sig), SCORES, costs("scores", c_ins=c_ins, transposition=transposition), top(k, c)]
+    return [words, dirty(rel, profile, n or half(rel, most), only=only), prepared(buckets=buckets), index(stop, **sig), probes(order, **sig), SCORES, costs("scores", c_ins=c_ins, transposition=transposition), top(k, c)]
 
 
 def early_stop(points: str) -> str:

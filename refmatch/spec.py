@@ -16,6 +16,7 @@ class MatchSpec:
     adjust: what a floor on scores allows for edit similarity that grams miss
     ('affine' as published, 'safe' twice that); 'none' takes c for the floor of
     the score itself, which loses matches whose misspelt tokens share no gram.
+    order: probes go heaviest first ('weight') or as the tuple has them ('as_is').
     """
 
     columns: tuple[str, ...] = ("a1", "a2", "a3", "a4")
@@ -33,6 +34,7 @@ class MatchSpec:
     transposition: str | float | None = None
     bound: str = "printed"
     adjust: str = "affine"
+    order: str = "weight"
     hash_family: str = "md5"
     seed: int = 0
 

@@ -311,7 +311,7 @@ def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stream_weeks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Records by week of event time, counted by a stream over files and given whole."""
     counts = _stream(spark, sf_dir).groupBy(F.window("ts", "7 days").alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "n")
-    return S.run_to_memory(counts, f"weeks_{uuid.uuid4().hex[:8]}", "complete")
+    return S.run_to_table(counts, f"{work_folder(spark)}/weeks-{uuid.uuid4().hex[:8]}", "complete")
 
 
 @register("stream_unrepeated", O.query(*_FEED, "SELECT count(*) AS n, count(DISTINCT order_id) AS orders FROM feed"))
@@ -320,5 +320,5 @@ def stream_unrepeated(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = f"{work_folder(spark)}/feed-{uuid.uuid4().hex[:8]}"
     f = dirty_feed(spark, sf_dir)
     f.unionByName(f.filter("input_id % 3 = 0")).repartition(4).write.parquet(path)
-    out = S.run_to_memory(S.unrepeated(S.read_feed(spark, path, 1000)).select("input_id"), f"once_{uuid.uuid4().hex[:8]}")
+    out = S.run_to_table(S.unrepeated(S.read_feed(spark, path, 1000)).select("input_id"), f"{work_folder(spark)}/once-{uuid.uuid4().hex[:8]}")
     return out.agg(F.count(F.lit(1)).alias("n"), F.countDistinct("input_id").alias("orders"))

@@ -81,12 +81,12 @@ def test_routes_as_a_stream_equal_the_batch(spark, store, tmp_path):
     routes = f.join(got.select(F.col("input_id").alias("i"), "route"), F.col("input_id") == F.col("i")).select("input_id", "user_id", "ts", "route")
     routes.write.parquet(f"{tmp_path}/routes")
     stream = spark.readStream.schema(routes.schema).parquet(f"{tmp_path}/routes")
-    tally = S.run_to_memory(S.user_tally(stream), "tally", "update")
+    tally = S.run_to_table(S.user_tally(stream), f"{tmp_path}/tally", "update")
     want = routes.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("route") == "corrected").cast("long")).alias("corrected"))
     assert rows(tally.groupBy("user_id").agg(F.max("n").alias("n"), F.max("corrected").alias("corrected")), "user_id", "n", "corrected") == rows(want, "user_id", "n", "corrected")
     total = routes.count()
     for kind in ("tumbling", "sliding", "session"):
-        counted = S.run_to_memory(S.windowed_counts(stream, kind), f"w_{kind}", "append").agg(F.sum("n")).first()[0] or 0
+        counted = S.run_to_table(S.windowed_counts(stream, kind), f"{tmp_path}/w_{kind}", "append").agg(F.sum("n")).first()[0] or 0
         assert 0 < counted <= total * (1 if kind != "sliding" else 60)
 
 
@@ -200,3 +200,36 @@ def test_measures(store, inputs):
 
     got = normalized_elapsed(inputs, store)
     assert got["normalized"] > 0 and got["build_normalized"] > 0 and got["break_even"] >= 1
+
+
+def test_order_and_early_stop_apart(spark, store):
+    """Without early stop, or with probes as the tuple has them and the safe bound, the answers are those of the scored lookup."""
+    inputs = C.inputs_of(R.docref(spark, DATA), "D2", 20)
+    want = rows(L.score_lookup(inputs, store), "input_id", "similarity")
+    assert rows(L.early_stop_lookup(inputs, store, early=False), "input_id", "similarity") == want
+    p = L.probes(store.inputs(inputs), store.spec.but(order="as_is"))
+    in_order = p.groupBy("input_id").agg(F.array_sort(F.collect_list(F.struct("rnk", "col"))).alias("r")).filter("not forall(sequence(1, size(r) - 1), i -> element_at(r, i).col <= element_at(r, i + 1).col)")
+    assert in_order.isEmpty()
+
+
+def _sound(word):
+    codes = {c: d for d, letters in enumerate(("bfpv", "cgjkqsxz", "dt", "l", "mn", "r"), start=1) for c in letters}
+    out, last = word[0].upper(), codes.get(word[0], 0)
+    for c in word[1:]:
+        if c in "hw":
+            continue
+        if codes.get(c, 0) not in (0, last):
+            out += str(codes[c])
+        last = codes.get(c, 0)
+    return (out + "000")[:4]
+
+
+def test_sound_codes(spark):
+    """The phonetic ablation against sound codes worked out word by word."""
+    ref = C.docref(spark, DATA)
+    clean = {r.tid: r.a1.split(" ")[0] for r in ref.collect()}
+    dirty = {r.input_id: r.a1.split(" ")[0] for r in C.inputs_of(ref, "D2", only=1).collect()}
+    both = [(a.lower(), clean[i].lower()) for i, a in dirty.items() if a.lower() != clean[i].lower()]
+    both = [(a, b) for a, b in both if (a[:1] + b[:1]).isalpha()]
+    got = C.QUERIES["soundex_share"](spark, DATA).first()
+    assert got["n"] == len(both) and got["same_sound"] == pytest.approx(sum(_sound(a) == _sound(b) for a, b in both) / len(both), abs=1e-6)
