@@ -17,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .shared import written
+
 # Weights that repeat over the sources, share of all sizes, most copies of a word.
 WEIGHTS = (3, 1, 2)
 SHARE_NUM, SHARE_DEN = 3, 2
@@ -59,7 +61,8 @@ def copies(docs: DataFrame, keep: list[str], doc_id: str = "doc_id", text: str =
     """Columns keep with size, source_size, target and copies (long) of every document."""
     df = docs.select(*(F.col(c) for c in keep), F.col(source).alias("__source"), word_count(text).alias("__size"), F.col(doc_id).alias("__id"))
     df = df.withColumn("__hash", F.md5(F.coalesce(F.col("__id").cast("string"), F.lit("")).cast("binary"))).withColumn("__slice", F.substring("__hash", 1, SLICE_DIGITS))
-    cells = df.groupBy("__source", "__size", "__slice").agg(F.count(F.lit(1)).alias("__n"))
+    # Written, since three steps read them: the texts are counted once for the cells and once for the rows.
+    cells = written(df.groupBy("__source", "__size", "__slice").agg(F.count(F.lit(1)).alias("__n")), "cells")
     # Ranks before each cell: over sizes of a source, then over slices of a size.
     by_size = cells.groupBy("__source", "__size").agg(F.sum("__n").alias("__m"))
     size_before = F.coalesce(F.sum("__m").over(Window.partitionBy("__source").orderBy("__size").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
