@@ -30,7 +30,7 @@ from pyspark.sql import types as T
 
 from refmatch.shipping import map_arrow
 
-from .shared import map_rows
+from .shared import hash_share, map_rows
 from .textcore import segment_sums, steps, text_bytes
 
 ORDER = 3
@@ -166,7 +166,7 @@ def train(docs: DataFrame, per_lang: int = SAMPLE_PER_LANG) -> Trees | None:
     share = F.lit(0.0)
     for lang, n in sizes.items():
         share = F.when(F.col("lang") == lang, F.lit(min(1.0, per_lang / n))).otherwise(share)
-    picked = known.filter(F.pmod(F.xxhash64(F.col("doc_id")), F.lit(1 << 20)) < share * (1 << 20))
+    picked = known.filter(hash_share(F.col("doc_id")) < share)
     return build_trees([tuple(r) for r in gram_counts(picked).collect()])
 
 

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shared import map_rows
+from .shared import hash_share, map_rows
 from .textcore import U64, mix64, split_words, steps, text_bytes
 
 SAMPLE_ROWS = 8_000
@@ -158,7 +158,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Forest
     if not n:
         return None
     share = min(1.0, rows / n)
-    picked = known.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < share * (1 << 20)).select(F.col("doc_id").alias("__id"), "quality")
+    picked = known.filter(hash_share(F.col("doc_id")) < share).select(F.col("doc_id").alias("__id"), "quality")
     both = docs.select("doc_id", F.col("text").alias("__text")).join(F.broadcast(picked), F.col("doc_id") == F.col("__id")).select("doc_id", "quality", "__text")
     sample = sorted(tuple(r) for r in _with_features(both, ["doc_id", "quality"]).collect())
     if not sample:

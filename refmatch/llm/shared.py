@@ -9,7 +9,8 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from refmatch.shipping import map_arrow
@@ -55,6 +56,12 @@ def input_bytes(docs: DataFrame) -> int:
     return sum(n for n in sizes if n < 1 << 60)
 
 
+def hash_share(key: Column) -> Column:
+    """A number from 0 to 1 by a hash of key, fine enough to pick a bounded sample of any number of rows."""
+    h = F.xxhash64(key)
+    return (F.pmod(h, F.lit(1 << 20)) + F.pmod(F.shiftright(h, 20), F.lit(1 << 32)) / F.lit(float(1 << 32))) / F.lit(float(1 << 20))
+
+
 Fields = list[tuple[str, T.DataType, pa.DataType]]
 
 

@@ -16,6 +16,7 @@ from tokenizers import Tokenizer
 
 from refmatch.llm import decontam, langid, mixing, neardup, quality, search, secrets, substring, textcore, tokens, warczip
 from refmatch.llm.queries import ORACLES, QUERIES
+from refmatch.llm.shared import hash_share
 from tests.conftest import DATA, same
 
 SPACED = re.compile("[^\x20\x09-\x0d]+")
@@ -285,6 +286,45 @@ def test_flat_trees_follow_their_rule():
         assert forest.score(x[i : i + 1])[0] == pytest.approx(1 / (1 + math.exp(-total)))
 
 
+def test_grown_splits_are_the_best_ones():
+    """Every split and leaf of a tree against a search through all features and cuts, row by row."""
+    r = np.random.default_rng(5)
+    x = np.stack([r.normal(size=300), r.integers(0, 4, size=300).astype(float), np.zeros(300)], axis=1)
+    y = ((x[:, 0] > 0.2) | (x[:, 1] == 2)).astype(float)
+    forest = quality.grow(x, y, trees=2)
+    total = np.full(300, forest.base)
+    for t in range(2):
+        p = 1 / (1 + np.exp(-total))
+        g, h = y - p, p * (1 - p)
+        rows = {0: np.arange(300)}
+        for node in range(2**quality.DEPTH - 1):
+            own = rows[node]
+            part = lambda i: g[i].sum() ** 2 / (h[i].sum() + quality.RIDGE)  # noqa: B023, E731
+            split = lambda f, c: (own[x[own, f] <= c], own[x[own, f] > c])  # noqa: B023, E731
+            gains = [0.0]
+            for f in range(3):
+                for c in np.unique(np.quantile(x[:, f], np.linspace(0, 1, quality.BINS + 1)[1:-1])):
+                    low, high = split(f, c)
+                    if h[low].sum() >= 1 and h[high].sum() >= 1:
+                        gains.append(part(low) + part(high) - part(own))
+            low, high = split(forest.feature[t, node], forest.cut[t, node])
+            taken = part(low) + part(high) - part(own) if np.isfinite(forest.cut[t, node]) else 0.0
+            assert taken == pytest.approx(max(gains), abs=1e-7)
+            rows[2 * node + 1], rows[2 * node + 2] = low, high
+        for leaf in range(2**quality.DEPTH):
+            own = rows[leaf + 2**quality.DEPTH - 1]
+            value = quality.RATE * g[own].sum() / (h[own].sum() + quality.RIDGE)
+            assert forest.leaf[t, leaf] == pytest.approx(value)
+            total[own] += value
+
+
+def test_samples_keep_their_share(spark):
+    """Samples follow the share down to shares far below one in a million; all rows are taken at a share of one."""
+    ids = spark.range(4_000_000).select(hash_share(F.col("id")).alias("u"))
+    got = ids.agg(*(F.sum((F.col("u") < s).cast("long")) for s in (1.0, 0.25, 2.5e-6)), F.min("u"), F.countDistinct("u")).first()
+    assert got[0] == 4_000_000 and abs(got[1] - 1e6) < 5e3 and 1 <= got[2] <= 25 and 0 <= got[3] < 2e-6 and got[4] > 3_990_000
+
+
 @pytest.mark.parametrize("most", [2_000_000, 50])
 def test_substrings_brute_force(spark, most):
     r = random.Random(11)
