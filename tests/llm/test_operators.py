@@ -400,6 +400,57 @@ def test_search_brute_force(spark):
         assert [x[2] for x in sorted(got.get(q, []))] == pytest.approx([x[2] for x in want], abs=2e-6)
 
 
+def test_search_splits_texts_once_for_all_blocks_of_queries(spark, tmp_path):
+    """A block of queries reads the stored index, not the documents: its work doesn't grow with their number."""
+    path = str(tmp_path / "documents")
+    table(spark, [f"a{i} b{i % 7} c{i % 3}" for i in range(60)]).write.parquet(path)
+    docs = spark.read.parquet(path)
+    found = search.search(docs, docs.select(F.col("doc_id").alias("query_id"), "text"), k=3, shards=2, query_block=25)
+    assert found.inputFiles() and all("search-index" in f for f in found.inputFiles())
+    assert [r["doc_id"] for r in found.filter("rank = 1").orderBy("query_id").collect()] == list(range(60))
+
+
+def _piece(sets, ids):
+    tf = [Counter(s) for s in sets]
+    doc = np.array([i for i, c in enumerate(tf) for _ in c], dtype=np.int32)
+    term = np.array([t for c in tf for t in sorted(c)], dtype=np.int32)
+    return ids, np.array([len(s) for s in sets]), doc, term, np.array([c[t] for c in tf for t in sorted(c)], dtype=np.int32)
+
+
+def test_search_pieces_against_scores_of_all_documents():
+    """Two languages, long and short texts, many copies, null ids and several pieces: the hits are those of all scores, blocks are left out."""
+    r, n_terms, mean = random.Random(5), 6000, 60.0
+    draw = lambda lang, n: [lang * 3000 + min(2999, int(r.expovariate(1 / 250))) for _ in range(n)]
+    pieces, idf = [], 1 + np.log1p(np.arange(n_terms) % 3000)
+    for p in range(3):
+        sets = [draw(i % 2, r.choice((1, 5, 40, 90, 300))) for i in range(1500)]
+        sets[100:160] = [sets[7]] * 60
+        sets[500:520] = [[]] * 20
+        ids = np.array(r.sample(range(10_000 * p, 10_000 * p + 9000), 1500))
+        ids[700:703] = search._NO_ID
+        pieces.append(_piece(sets, ids))
+    asked = [np.array(sorted(set(draw(q % 2, r.choice((1, 3, 30, 200)))))) for q in range(80)]
+    queries = search.Queries(list(range(80)), [x.astype(np.uint64) for x in asked])
+    number = {int(t): i for i, t in enumerate(queries.terms)}
+    best, read, blocks = search.Best(80, 10), 0, 0
+    want = [[] for _ in asked]
+    for ids, lens, doc, term, tf in pieces:
+        known = np.array([int(t) in number for t in term])
+        own = np.array([number[int(t)] for t in term[known]], dtype=np.int32)
+        read += search.search_piece(ids, lens, doc[known], own, tf[known], idf[queries.terms.astype(int)], mean, queries, best)
+        weight = idf[term] * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * lens[doc] / mean))
+        for q, terms in enumerate(asked):
+            score = np.bincount(doc, np.where(np.isin(term, terms), weight, 0.0), len(ids))
+            want[q] += [(-round(float(score[i]), 6), int(ids[i])) for i in np.flatnonzero(score > 0)]
+    for q in range(80):
+        expected = sorted(want[q])[:10]
+        n = len(expected)
+        assert best.ids[q][:n].tolist() == [i for _, i in expected] and (best.score[q][n:] == -np.inf).all()
+        assert best.score[q][:n] == pytest.approx([-s for s, _ in expected], abs=2e-6)
+    # Each piece is two blocks at least, one a language: less than every block of every piece was read.
+    assert 80 <= read < 80 * 3 * 2
+
+
 def test_tokens_equal_the_library(spark):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     r = random.Random(17)
