@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shared import map_rows, written
+from .shared import map_rows, with_text, written
 from .textcore import ALNUM, split_words, steps, text_bytes
 
 WINDOW = 10
@@ -117,15 +117,15 @@ MATCHES = T.ArrayType(T.StructType([T.StructField(n, t) for n, t in (("item_id",
 _MATCHES = pa.list_(pa.struct([("item_id", pa.string()), ("start", pa.int64()), ("item_start", pa.int64()), ("n", pa.int64())]))
 
 
-def _scan_block(docs: DataFrame, keep: list[str], block: TestItems, matches: bool) -> DataFrame:
+def _scan_block(docs: DataFrame, text: str, keep: list[str], block: TestItems, matches: bool) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(block)
 
     def make() -> Callable:
         items = shared.value
 
         def step(batch: pa.RecordBatch) -> Iterator[tuple[pa.RecordBatch, list]]:
-            for part in steps(batch, "__text"):
-                bounds, place, number = items.occurrences(text_bytes(part.column(part.schema.get_field_index("__text"))))
+            for part in steps(batch, text):
+                bounds, place, number = items.occurrences(text_bytes(part.column(part.schema.get_field_index(text))))
                 n_words = np.diff(bounds)
                 spans: list[list] = [[] for _ in n_words]
                 found: list[list] = [[] for _ in n_words]
@@ -166,7 +166,7 @@ def items_matches(items: TestItems, place: np.ndarray, number: np.ndarray) -> li
 
 def find(docs: DataFrame, benchmark: DataFrame, keep: list[str], matches: bool = False, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """Columns keep of each row of docs with n_words, hit_spans (united word ranges), items (ids, sorted as strings), and on wish matches."""
-    named = docs.select(*keep, F.col("text").alias("__text"))
+    named, text = with_text(docs, keep)
     blocks, ids, texts, size = [], [], [], 0
     for r in benchmark.select("item_id", "text").toLocalIterator():
         ids.append(r["item_id"])
@@ -178,10 +178,10 @@ def find(docs: DataFrame, benchmark: DataFrame, keep: list[str], matches: bool =
     if ids or not blocks:
         blocks.append(TestItems(ids, texts, window))
     if len(blocks) == 1:
-        return _scan_block(named, keep, blocks[0], matches)
+        return _scan_block(named, text, keep, blocks[0], matches)
     # The number is written with the row: worked out again for each block, it could name another one.
     named = written(named.withColumn("__row", F.monotonically_increasing_id()), "numbered")
-    both = reduce(DataFrame.unionByName, (_scan_block(named, ["__row"], b, matches) for b in blocks)).groupBy("__row", "n_words")
+    both = reduce(DataFrame.unionByName, (_scan_block(named.select("__row", text), text, ["__row"], b, matches) for b in blocks)).groupBy("__row", "n_words")
     lists = {c: F.flatten(F.collect_list(c)).alias(c) for c in ("hit_spans", "items", *(["matches"] if matches else []))}
     out = both.agg(*lists.values())
     start = F.expr("named_struct('out', cast(array() as array<struct<start:bigint,end:bigint>>), 'at', cast(null as struct<start:bigint,end:bigint>))")
@@ -215,9 +215,8 @@ def digest(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
 def clean(docs: DataFrame, benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """docs without the rows that hold a window of an item; all columns stay."""
-    names = docs.columns
-    plain = docs.select(*(F.col(c).alias(f"__c{i}") for i, c in enumerate(names)), F.col("text"))
-    out = find(plain, benchmark, [f"__c{i}" for i in range(len(names))], block_bytes=block_bytes)
-    return out.filter(F.size("hit_spans") == 0).select(*(F.col(f"__c{i}").alias(c) for i, c in enumerate(names)))
-
-
+    # Other names than those that find() adds.
+    names = {c: c if c == "text" else f"__c{i}" for i, c in enumerate(docs.columns)}
+    plain = docs.select(*(F.col(c).alias(own) for c, own in names.items()), *([] if "text" in names else [F.col("text")]))
+    out = find(plain, benchmark, list(names.values()), block_bytes=block_bytes)
+    return out.filter(F.size("hit_spans") == 0).select(*(F.col(own).alias(c) for c, own in names.items()))

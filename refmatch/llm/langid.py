@@ -30,7 +30,7 @@ from pyspark.sql import types as T
 
 from refmatch.shipping import map_arrow
 
-from .shared import hash_share, map_rows
+from .shared import hash_share, map_rows, with_text
 from .textcore import segment_sums, steps, text_bytes
 
 ORDER = 3
@@ -175,14 +175,14 @@ def predict(docs: DataFrame, trees: Trees | None, keep: list[str], pred: str = "
     if trees is None:
         return docs.select(*keep, F.lit(UNKNOWN).alias(pred), F.lit(0.0).alias(score))
     shared = docs.sparkSession.sparkContext.broadcast(trees)
-    named = docs.select(*keep, F.col("text").alias("__text"), F.coalesce(F.col("text").rlike("\\p{L}"), F.lit(False)).alias("__letter"))
+    named, text = with_text(docs, keep, F.coalesce(F.col("text").rlike("\\p{L}"), F.lit(False)).alias("__letter"))
 
     def make() -> Callable:
         model = shared.value
 
         def step(batch: pa.RecordBatch) -> Iterator[tuple[pa.RecordBatch, list]]:
-            for part in steps(batch, "__text"):
-                texts = text_bytes(part.column(part.schema.get_field_index("__text")))
+            for part in steps(batch, text):
+                texts = text_bytes(part.column(part.schema.get_field_index(text)))
                 ok = part.column(part.schema.get_field_index("__letter")).to_numpy(zero_copy_only=False)
                 bits = model.bits(texts)
                 first = bits.argmin(axis=1)

@@ -62,6 +62,13 @@ def hash_share(key: Column) -> Column:
     return (F.pmod(h, F.lit(1 << 20)) + F.pmod(F.shiftright(h, 20), F.lit(1 << 32)) / F.lit(float(1 << 32))) / F.lit(float(1 << 20))
 
 
+def with_text(docs: DataFrame, keep: list[str], *more: Column) -> tuple[DataFrame, str]:
+    """Columns keep of docs with the text, and its name there: a text that is kept anyway goes to Python once."""
+    if "text" in keep:
+        return docs.select(*keep, *more), "text"
+    return docs.select(*keep, F.col("text").alias("__text"), *more), "__text"
+
+
 Fields = list[tuple[str, T.DataType, pa.DataType]]
 
 

@@ -14,7 +14,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from refmatch.llm import decontam, langid, mixing, neardup, quality, search, secrets, substring, textcore, tokens, warczip
+from refmatch.llm import decontam, langid, mixing, neardup, quality, search, secrets, shared, substring, textcore, tokens, warczip
 from refmatch.llm.queries import ORACLES, QUERIES
 from refmatch.llm.shared import hash_share
 from tests.conftest import DATA, same
@@ -263,6 +263,27 @@ def test_decontamination_keeps_rows_apart(spark):
     assert kept[0] == kept[1] == Counter({(1, "q q q q"): 1, (None, "q r s t"): 2, (None, None): 2})
 
 
+def test_a_kept_text_goes_to_python_once(spark, monkeypatch):
+    """Stages that keep all columns send each text once to Python, and scans by block of items send no other column."""
+    sent, real = [], shared.map_arrow
+    monkeypatch.setattr(shared, "map_arrow", lambda df, run, schema: sent.append(df) or real(df, run, schema))
+    items = spark.createDataFrame([(1, "a b c"), (2, "d e f")], "item_id long, text string")
+    texts = ["a b c q", "q r s t", "q r s t"]
+    docs = table(spark, texts)
+    once = lambda df: all(sum(x in texts for x in r) == 1 for r in df.collect())
+    for blocks, scans in ((1 << 20, 1), (1, 2)):
+        sent.clear()
+        out = decontam.clean(docs, items, block_bytes=blocks)
+        assert out.columns == docs.columns and Counter(out.collect()) == Counter(docs.filter("doc_id > 0").collect())
+        assert len(sent) == scans and all(once(df) for df in sent)
+        assert scans == 1 or all(len(df.columns) == 2 for df in sent)
+    sent.clear()
+    out = langid.predict(docs, langid.train(docs), docs.columns, "__lang", "__score")
+    assert Counter(out.select(*docs.columns).collect()) == Counter(docs.collect())
+    assert len(sent) == 1 and once(sent[0])
+    assert decontam.clean(docs.withColumnRenamed("text", "Text"), items).columns[1] == "Text"
+
+
 def test_quality_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     out = quality.digest(docs, labels).join(labels, "doc_id").filter("held_out").toPandas()
