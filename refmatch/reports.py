@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -15,9 +16,10 @@ from refmatch.operators import dirty as D
 from refmatch.operators import evaluate as E
 from refmatch.operators import lookup as L
 from refmatch.operators.gram_index import GramIndex
+from refmatch.operators.strategies import strategy_accuracy
 from refmatch.operators.weights import token_frequencies
 from refmatch.sources import relations as R
-from refmatch.storage import work_folder
+from refmatch.storage import work_folder, written
 from refmatch.streaming import feed as S
 
 register, SPEC = C.register, C.SPEC
@@ -187,15 +189,13 @@ def token_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("accuracy_matrix", O.query(*(f"{name}_{p} AS ({sql})" for name, p, sql in ((n, p, C.ORACLES[f"accuracy_{n}_{p}"]) for n, _ in C.STRATEGIES for p in ("d1", "d2", "d3"))),
   " UNION ALL ".join(f"SELECT '{n}' AS strategy, (SELECT accuracy FROM {n}_d1) AS d1, (SELECT accuracy FROM {n}_d2) AS d2, (SELECT accuracy FROM {n}_d3) AS d3" for n, _ in C.STRATEGIES)))
 def accuracy_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Accuracy of each strategy (rows) under each profile (columns); relation and inputs are shared by all."""
-    ref, out = C.docref(spark, sf_dir), None
-    inputs = {p: C.inputs_of(ref, p.upper()) for p in ("d1", "d2", "d3")}
-    for name, changes in C.STRATEGIES:
-        store = L.Store.build(ref, SPEC.but(**changes)).saved()
-        for p, rows in inputs.items():
-            cell = E.seed_accuracy(L.score_lookup(rows, store), rows).select(F.lit(name).alias("strategy"), F.lit(p).alias("profile"), "accuracy")
-            out = cell if out is None else out.unionByName(cell)
-    return out.groupBy("strategy").pivot("profile", list(inputs)).agg(F.first("accuracy"))
+    """Accuracy of each strategy (rows) under each profile (columns); relation, seeds and index are shared by all."""
+    ref, profiles = C.docref(spark, sf_dir), ("d1", "d2", "d3")
+    seeds = written(D.sample_seeds(ref, min(C.MOST_INPUTS, ref.count() // 2)), "seeds")
+    rows = [D.inject_errors(seeds, D.PROFILES[p.upper()], SPEC).withColumn("profile", F.lit(p)) for p in profiles]
+    cells = strategy_accuracy(ref, reduce(DataFrame.unionByName, rows), C.STRATEGIES, SPEC)
+    names = spark.createDataFrame([(name,) for name, _ in C.STRATEGIES], "strategy string")
+    return names.join(cells.groupBy("strategy").pivot("profile", list(profiles)).agg(F.first("accuracy")), "strategy", "left")
 
 
 @register("soundex_share")

@@ -233,3 +233,73 @@ def test_sound_codes(spark):
     both = [(a, b) for a, b in both if (a[:1] + b[:1]).isalpha()]
     got = C.QUERIES["soundex_share"](spark, DATA).first()
     assert got["n"] == len(both) and got["same_sound"] == pytest.approx(sum(_sound(a) == _sound(b) for a, b in both) / len(both), abs=1e-6)
+
+
+def test_strategies_together_equal_each_alone(spark):
+    from refmatch.operators.evaluate import seed_accuracy
+    from refmatch.operators.strategies import strategy_accuracy
+    from refmatch.spec import STRATEGIES
+    from refmatch.storage import written
+
+    ref = R.docref(spark, DATA)
+    spec = MatchSpec(stop_gram=5)
+    inputs = written(C.inputs_of(ref, "D2").withColumn("profile", F.lit("d2")), "both")
+    got = {r["strategy"]: r["accuracy"] for r in strategy_accuracy(ref, inputs, STRATEGIES, spec).collect()}
+    assert set(got) == {n for n, _ in STRATEGIES}
+    for name, changes in (x for x in STRATEGIES if x[0] in ("q3", "qt0")):
+        alone = seed_accuracy(L.score_lookup(inputs, L.Store.build(ref, spec.but(**changes)).saved(), ordered=False), inputs).first()["accuracy"]
+        assert got[name] == alone, name
+
+
+def test_strategies_of_odd_tuples(spark):
+    """Ties go to the least id, a similarity of 0 too; inputs without tokens or shared keys find nothing; giant and repeated words."""
+    from refmatch.operators.evaluate import seed_accuracy
+    from refmatch.operators.strategies import strategy_accuracy
+    from refmatch.spec import STRATEGIES
+    from refmatch.storage import written
+
+    long = "x" * 5000
+    tuples = [(1, "alpha beta", "rome", "de", None), (2, "alpha beta", "rome", "de", None), (3, "alpha gamma delta epsilon", "oslo", "fr", "7"), (4, long, None, "de", "é\U0001f600"), (5, None, None, None, None), (6, "beta", "rome", "", "00012")]
+    ref = written(spark.createDataFrame(tuples, "tid long, a1 string, a2 string, a3 string, a4 string"), "odd")
+    dirty = [(1, "alpha beta", "rome", "de", None, 1), (2, "alpha beta", "rome", "de", None, 2), (3, "alphagammadeltaepsilon", "oslo", "fr", "7", 3), (4, long + "y", None, "de", "é", 4), (5, None, None, None, None, 5), (6, "zzz", None, None, None, 6), (7, "alphagammadeltaepsilon", "", "", "", 3), (8, "beta alpha alpha", "rome", "fr", "7", 3)]
+    inputs = written(spark.createDataFrame(dirty, "input_id long, a1 string, a2 string, a3 string, a4 string, seed_tid long").withColumn("profile", F.lit("p")), "dirty")
+    for changes in ({"c_ins": 1.0}, {"stop_gram": 0}):
+        spec = MatchSpec(**changes)
+        got = {r["strategy"]: r["accuracy"] for r in strategy_accuracy(ref, inputs, STRATEGIES, spec).collect()}
+        for name, strategy in (x for x in STRATEGIES if x[0] in ("q2", "qt0")):
+            alone = seed_accuracy(L.score_lookup(inputs, L.Store.build(ref, spec.but(**strategy)).saved(), ordered=False), inputs).first()["accuracy"]
+            assert got[name] == alone, (changes, name)
+
+
+def test_cost_floor_is_none_too_high():
+    import numpy as np
+    import pyarrow as pa
+    import random
+
+    from refmatch.functions.kernel import pair_costs
+    from refmatch.operators.strategies import Queries, Shard
+
+    draw = random.Random(1)
+    word = lambda: "".join(draw.choice("abcm0é\U0001f600") for _ in range(draw.randint(1, 9)))
+    spec, kind = MatchSpec(h=1), pa.list_(pa.struct([("col", pa.int32()), ("pos", pa.int32()), ("token", pa.string()), ("w", pa.float64()), ("sig", pa.list_(pa.string()))]))
+    tuples = lambda n: pa.array([[{"col": c, "pos": p, "token": t, "w": draw.random() * 5, "sig": [t[:4]]} for c in (1, 2, 3, 4) for p, t in enumerate(dict.fromkeys(word() for _ in range(draw.randint(c == 1, 4))))] for _ in range(n)], kind)
+    u, v = tuples(60), tuples(200)
+    weight = [sum(t["w"] for t in x) for x in u.to_pylist()]
+    q = Queries(pa.table({"no": range(60), "seed_tid": range(60), "w_u": weight, "tokens": u}), v.slice(0, 60), set(), [3], spec)
+    shard = Shard(pa.table({"id": range(200), "tokens": v}), q)
+    floor = np.concatenate([shard.cost_floor(columns) for *_, columns in q.blocks])
+    exact = pair_costs(u.take(pa.array(np.repeat(np.arange(60), 200))), v.take(pa.array(np.tile(np.arange(200), 60))), spec).reshape(60, 200)
+    assert (floor <= exact + 1e-4).all() and floor.mean() > exact.mean() / 3
+
+
+def test_accuracy_matrix_is_one_pass(spark):
+    """Seven strategies under three profiles were 21 lookups in one plan of hundreds of exchanges."""
+    got = C.QUERIES["accuracy_matrix"](spark, DATA)
+    assert got._jdf.queryExecution().executedPlan().toString().count("MapInArrow") <= 1
+    assert got.count() == 7
+
+
+def test_accuracy_matrix_of_nothing(spark, tmp_path):
+    spark.read.parquet(f"{DATA}/documents.parquet").filter("false").write.parquet(f"{tmp_path}/documents.parquet")
+    got = C.QUERIES["accuracy_matrix"](spark, str(tmp_path)).collect()
+    assert len(got) == 7 and all(r["d1"] is None for r in got)
